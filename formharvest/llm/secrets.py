@@ -1,0 +1,202 @@
+"""Secret scan in DataFrame functions only: fixed patterns, and a battery of randomness tests for unlabelled strings.
+
+Candidates are runs of 16 or more key-like characters. For each the encoding is inferred (hex, base 32, upper-case
+base 36, base 64) and three tests look for departures from uniformly drawn characters: chi-squared over the alphabet,
+Wald-Wolfowitz runs about the alphabet's middle, and lag-one serial correlation of alphabet positions. A string that any
+test rejects (Bonferroni) isn't random. What passes must also be unlike ordinary long words: its chi-squared is compared
+with that of all-letter candidates of its length class over the whole corpus, and a false-discovery rule per length class
+(Benjamini-Hochberg on a fixed grid of the statistic) sets the cut-off, so that the share of ordinary words among what is
+reported stays bounded at every length.
+
+Null text counts as empty; ties can't occur between spans of one kind; repeated rows are scanned each.
+"""
+
+from __future__ import annotations
+
+import math
+
+from pyspark.sql import Column, DataFrame
+from pyspark.sql import functions as F
+
+from .common import text_of
+
+# Patterns of the base kinds, in the order that breaks ties.
+ASSIGN = r"""([Pp][Aa][Ss][Ss][Ww][Oo][Rr][Dd]|[Pp][Aa][Ss][Ss][Ww][Dd]|[Ss][Ee][Cc][Rr][Ee][Tt]|[Tt][Oo][Kk][Ee][Nn]|[Aa][Pp][Ii]_?[Kk][Ee][Yy])["']?\x20*[:=]\x20*["']?([A-Za-z0-9+/_.=-]+)"""
+ACCESS = r"AKIA[A-Z0-9]{12,}"
+HEX = r"[0-9a-f]{32,}"
+KINDS = ("assign", "access", "hex", "random")
+
+CANDIDATE = r"(?<![\p{L}\p{N}+/_-])[A-Za-z0-9+/_-]{16,}(?![\p{L}\p{N}+/_-])"
+LENGTHS = (16, 20, 24, 32, 48, 64)
+ALPHABETS = {
+    "hex": (r"^([0-9a-f]+|[0-9A-F]+)$", "0123456789abcdef"),
+    "base32": (r"^[A-Z2-7]+$", "ABCDEFGHIJKLMNOPQRSTUVWXYZ234567"),
+    "base36": (r"^[A-Z0-9]+$", "ABCDEFGHIJKLMNOPQRSTUVWXYZ0123456789"),
+    "base64": (r"^[A-Za-z0-9+/_-]+$", "ABCDEFGHIJKLMNOPQRSTUVWXYZabcdefghijklmnopqrstuvwxyz0123456789+/"),
+}
+ALPHA, FALSE_DISCOVERIES = 0.001, 0.01
+
+
+def _spans(text: Column, pattern: str, kind: int, group: int | None = None) -> Column:
+    """array<struct<start,kind,stop,word>> of the leftmost non-overlapping matches, places in code points.
+
+    The pieces between matches give the places: both come from one regex, cut and extracted.
+    """
+    match = F.regexp_extract_all(text, F.lit(pattern), F.lit(0))
+    value = match if group is None else F.regexp_extract_all(text, F.lit(pattern), F.lit(group))
+    gaps = F.split(text, pattern, -1)
+    rows = F.transform(F.arrays_zip(gaps.alias("g"), match.alias("m"), value.alias("v")), lambda x: F.struct(F.length(x["g"]).alias("g"), F.length(x["m"]).alias("m"), x["v"].alias("v")))
+    start = F.struct(F.lit(0).alias("at"), F.array().cast("array<struct<start:int,kind:int,stop:int,word:string>>").alias("out"))
+
+    def step(acc, x):
+        lo = acc["at"] + x["g"]
+        hi = lo + x["m"]
+        span = F.struct(lo.alias("start"), F.lit(kind).alias("kind"), hi.alias("stop"), x["v"].alias("word"))
+        return F.struct(hi.alias("at"), F.concat(acc["out"], F.array(span)).alias("out"))
+
+    return F.aggregate(F.filter(rows, lambda x: x["m"].isNotNull()), start, step, lambda acc: acc["out"])
+
+
+_NONE = "array<struct<start:int,kind:int,stop:int,word:string>>"
+
+
+def _found(text: Column, pattern: str, kind: int, group: int | None = None) -> Column:
+    """Spans where the pattern occurs; the costly part runs for those texts only."""
+    return F.when(text.rlike(pattern), _spans(text, pattern, kind, group)).otherwise(F.array().cast(_NONE))
+
+
+def base_spans(text: Column) -> Column:
+    assign = F.filter(_found(text, ASSIGN, 0, 2), lambda s: F.length(s["word"]) >= 8)
+    return F.concat(assign, _found(text, ACCESS, 1), _found(text, HEX, 2))
+
+
+def candidates(text: Column) -> Column:
+    return _found(text, CANDIDATE, 3)
+
+
+# ---------------------------------------------------------------- battery
+
+
+def normal_tail(z: Column) -> Column:
+    """Upper tail of the normal distribution for z >= 0, by the rational form of Abramowitz and Stegun 26.2.17."""
+    t = F.lit(1.0) / (1 + 0.2316419 * z)
+    poly = t * (0.319381530 + t * (-0.356563782 + t * (1.781477937 + t * (-1.821255978 + t * 1.330274429))))
+    return F.exp(-z * z / 2) / math.sqrt(2 * math.pi) * poly
+
+
+def battery(word: Column) -> Column:
+    """struct(encoding, n, z_chi, z_runs, z_serial) of a candidate."""
+    out = None
+    for name, (pattern, alphabet) in reversed(ALPHABETS.items()):
+        m = len(alphabet)
+        w = F.lower(word) if name == "hex" else F.translate(word, "-_", "+/") if name == "base64" else word
+        n = F.length(w).cast("double")
+        at = F.transform(F.split(w, ""), lambda c: F.instr(F.lit(alphabet), c) - 1)
+        squares = F.aggregate(F.array(*[F.lit(c) for c in alphabet]), F.lit(0.0), lambda acc, c: acc + F.pow(F.length(w) - F.length(F.replace(w, c, F.lit(""))), F.lit(2.0)))
+        chi = (F.lit(float(m)) / n * squares - n - (m - 1)) / F.sqrt(2 * (m - 1) * (n - 1) / n)
+        pairs = F.zip_with(F.slice(at, F.lit(1), F.size(at) - 1), F.slice(at, F.lit(2), F.size(at) - 1), lambda a, b: F.struct(a.alias("a"), b.alias("b")))
+        high = F.size(F.filter(at, lambda v: v >= m / 2)).cast("double")
+        low = n - high
+        runs = 1 + F.size(F.filter(pairs, lambda p: (p["a"] >= m / 2) != (p["b"] >= m / 2)))
+        mean = 1 + 2 * high * low / n
+        var = (mean - 1) * (mean - 2) / (n - 1)
+        z_runs = F.when(var > 0, (runs - mean) / F.sqrt(F.greatest(var, F.lit(1e-9)))).otherwise(F.lit(9.0))
+        centre, spread = (m - 1) / 2, (m * m - 1) / 12
+        serial = F.aggregate(pairs, F.lit(0.0), lambda acc, p: acc + (p["a"] - centre) * (p["b"] - centre)) / (spread * F.sqrt(n - 1))
+        tests = F.struct(F.lit(name).alias("encoding"), n.alias("n"), chi.alias("z_chi"), z_runs.alias("z_runs"), serial.alias("z_serial"))
+        out = F.when(word.rlike(pattern), tests) if out is None else F.when(word.rlike(pattern), tests).otherwise(out)
+    return out
+
+
+def uniform_p(b: Column) -> Column:
+    """p of the hypothesis that the characters are drawn uniformly: the least of three tests, times three."""
+    two = lambda z: 2 * normal_tail(F.abs(z))
+    chi = F.when(b["z_chi"] > 0, normal_tail(F.abs(b["z_chi"]))).otherwise(F.lit(1.0))
+    return F.least(F.lit(1.0), 3 * F.least(chi, two(b["z_runs"]), two(b["z_serial"])))
+
+
+def length_class(n: Column) -> Column:
+    out = F.lit(0)
+    for k, least in enumerate(LENGTHS):
+        out = F.when(n >= least, k).otherwise(out)
+    return out
+
+
+def _is_word(word: Column) -> Column:
+    """The reference population: letters only, at most the first a capital, or capitals throughout."""
+    return word.rlike("^([A-Z]?[a-z]+|[A-Z]+)$")
+
+
+def thresholds(docs: DataFrame, text: str = "text") -> dict[int, tuple[float, float, float]]:
+    """Per length class: mean and spread of ordinary words' chi z, and the largest chi z to report.
+
+    One pass over all texts; what reaches the driver is bounded by length classes times grid steps.
+    """
+    t = text_of(f"`{text}`")
+    words = docs.filter(t.rlike(CANDIDATE)).select(F.explode(candidates(t)).alias("s")).select(F.col("s.word").alias("word"))
+    tested = words.select(_is_word(F.col("word")).alias("plain"), battery(F.col("word")).alias("b")).withColumn("k", length_class(F.col("b.n")))
+    # the spread of ordinary words and the histogram of what isn't one, in steps of z, from the same pass
+    step = F.greatest(F.lit(-100), F.least(F.lit(1000), F.floor(F.col("b.z_chi") * 10)))
+    rows = tested.groupBy("k", "plain", step.alias("z"), (uniform_p(F.col("b")) >= ALPHA).alias("random")).agg(F.count(F.lit(1)).alias("n"), F.sum("b.z_chi").alias("s"), F.sum(F.col("b.z_chi") * F.col("b.z_chi")).alias("ss")).collect()
+    out = {}
+    for k in range(len(LENGTHS)):
+        n, s, ss = (sum(r[c] for r in rows if r["k"] == k and r["plain"]) for c in ("n", "s", "ss"))
+        mean = s / n if n >= 30 else 4.0 + k
+        spread = max(1.0, math.sqrt(max(0.0, ss / n - mean * mean))) if n >= 30 else 2.0
+        tail = lambda z: 0.5 * math.erfc((mean - z) / spread / math.sqrt(2))
+        total, seen, cut = sum(r["n"] for r in rows if r["k"] == k), 0, -math.inf
+        for z in sorted({r["z"] for r in rows if r["k"] == k}):
+            seen += sum(r["n"] for r in rows if r["k"] == k and r["z"] == z and r["random"] and not r["plain"])
+            if tail((z + 1) / 10) * total <= FALSE_DISCOVERIES * seen:
+                cut = (z + 1) / 10
+        out[k] = (mean, spread, cut)
+    return out
+
+
+def random_spans(text: Column, limits: dict[int, tuple[float, float, float]], base: Column) -> Column:
+    """Candidates that the battery and the cut-offs report, without those that touch a base span."""
+
+    def keep(s):
+        b = battery(s["word"])
+        cut = F.lit(-math.inf)
+        for k, v in limits.items():
+            cut = F.when(length_class(b["n"]) == k, F.lit(float(v[2]))).otherwise(cut)
+        return ~_is_word(s["word"]) & ~s["word"].rlike("^[0-9]+$") & (b["z_chi"] < cut) & (uniform_p(b) >= ALPHA) & ~F.exists(base, lambda o: (o["start"] < s["stop"]) & (s["start"] < o["stop"]))
+
+    return F.filter(candidates(text), keep)
+
+
+def scan(docs: DataFrame, text: str = "text") -> DataFrame:
+    """Columns `row` (the input row), `base` and `spans`: arrays of (start, kind, stop, word) in order."""
+    limits = thresholds(docs, text)
+    df = docs.select(F.struct(*[F.col(f"`{c}`") for c in docs.columns]).alias("row"), text_of(f"`{text}`").alias("t"))
+    df = df.withColumn("base", F.sort_array(base_spans(F.col("t"))))
+    return df.withColumn("spans", F.when(F.col("t").rlike(CANDIDATE), F.sort_array(F.concat("base", random_spans(F.col("t"), limits, F.col("base"))))).otherwise(F.col("base")))
+
+
+def _listed(spans: Column) -> Column:
+    kinds = F.array(*[F.lit(k) for k in KINDS])
+    return F.array_join(F.transform(spans, lambda s: F.concat_ws(":", F.element_at(kinds, s["kind"] + 1), s["start"], s["stop"])), ",")
+
+
+def op2(docs: DataFrame) -> DataFrame:
+    df = scan(docs.select("doc_id", "text"))
+    count = lambda kind: F.size(F.filter("base", lambda s: s["kind"] == kind)).cast("long")
+    return df.select("row.doc_id", count(0).alias("n_assign"), count(1).alias("n_access"), count(2).alias("n_hex"), F.sha2(_listed(F.col("base")), 256).alias("base_sha256"), _listed(F.col("spans")).alias("spans"))
+
+
+def stage(docs: DataFrame, text: str = "text", mark: str = "[SECRET]") -> DataFrame:
+    """docs with every span replaced by a mark; all rows and columns stay (n_chars follows the text)."""
+    df = scan(docs, text)
+    start = F.struct(F.lit(0).alias("at"), F.lit("").alias("out"))
+
+    def step(acc, s):
+        fresh = s["start"] >= acc["at"]
+        piece = F.concat(acc["out"], F.substring(F.col("t"), acc["at"] + 1, s["start"] - acc["at"]), F.lit(mark))
+        return F.struct(F.greatest(acc["at"], s["stop"]).alias("at"), F.when(fresh, piece).otherwise(acc["out"]).alias("out"))
+
+    clean = F.aggregate("spans", start, step, lambda acc: F.concat(acc["out"], F.substring(F.col("t"), acc["at"] + 1, F.length("t"))))
+    hit = F.size("spans") > 0
+    df = df.withColumn("clean", F.when(hit, clean).otherwise(F.col(f"row.`{text}`")))
+    shown = {text: F.col("clean")} | ({"n_chars": F.when(hit, F.length("clean").cast("long")).otherwise(F.col("row.n_chars"))} if "n_chars" in docs.columns else {})
+    return df.select(*[shown.get(c, F.col(f"row.`{c}`")).alias(c) for c in docs.columns])
