@@ -4,13 +4,13 @@ from __future__ import annotations
 
 from pyspark.sql import DataFrame, SparkSession
 
-from formharvest.llm import mixing, near_duplicates, packing, quality_rules, secrets
+from formharvest.llm import mixing, near_duplicates, packing, quality_rules, secret_scan
 from formharvest.llm.common import materialise, table
 
 STAGES = [
     ("quality rules", lambda spark, docs, sf_dir: quality_rules.stage(docs)),
     ("near duplicates", lambda spark, docs, sf_dir: near_duplicates.stage(docs)),
-    ("secret scan", lambda spark, docs, sf_dir: secrets.stage(docs)),
+    ("secret scan", lambda spark, docs, sf_dir: secret_scan.stage(docs)),
     ("source mix", lambda spark, docs, sf_dir: mixing.stage(docs)),
     ("packing", lambda spark, docs, sf_dir: packing.stage(docs)),
 ]

@@ -2,7 +2,7 @@
 
 from __future__ import annotations
 
-from . import mixing, near_duplicates, packing, quality_rules, secrets, tokens
+from . import licences, mixing, near_duplicates, packing, quality_rules, repeats, secret_scan, tokens, toxicity, vectors
 from .common import table
 
 
@@ -12,11 +12,15 @@ def _docs(operator):
 
 def queries() -> dict:
     return {
-        "op2_secret_scan": _docs(secrets.op2),
+        "op1_toxicity": lambda spark, d: toxicity.op1(table(spark, d, "documents"), table(spark, d, "labels")),
+        "op2_secret_scan": _docs(secret_scan.op2),
         "op3_source_mix": _docs(mixing.op3),
         "op4_quality_rules": _docs(quality_rules.op4),
         "op5_token_counts": _docs(tokens.op5),
         "op6_minhash_dedup": _docs(near_duplicates.op6),
+        "op7_licence_scan": _docs(licences.op7),
+        "op8_repeated_passages": _docs(repeats.op8),
+        "op9_vector_neighbours": lambda spark, d: vectors.op9(table(spark, d, "embeddings")),
         "op10_packing": _docs(packing.op10),
     }
 
