@@ -1,8 +1,9 @@
 """Toxicity by maximum-scoring segments over token log-odds.
 
-Learning, from a bounded sample of labelled rows of the training folds: for each token the log-odds between toxic and
-clean documents under an informative Dirichlet prior (the pooled counts, scaled), kept where its z-score is clear, and a
-small negative score for all other tokens, so that random text has negative drift. Scoring: a linear scan finds every
+Learning, from a bounded sample of labelled rows of the training folds, each text once: for each term (a word, or a stem
+of its first letters) the log-odds between toxic and clean documents under an informative Dirichlet prior (a share of
+the pooled counts). Terms that clearly mark toxic text keep their log-odds, a word scores as its best term, and all
+other words score a little below zero, so that random text has negative drift. Scoring: a linear scan finds every
 maximal-scoring segment. Over random text the best segment of n tokens follows an extreme-value law whose rate is the
 positive root of E[exp(rate * score)] = 1 under the background; a segment's excess is rate * score - log(K n). Documents
 are scored from the largest excess and the sum of the significant ones by a logistic fit on the same sample.
@@ -26,9 +27,13 @@ from .common import batches, materialise, text_of
 #: Bounds of what is learnt from: labelled rows of each class, and tokens kept in the model.
 SAMPLE_ROWS = 20_000
 MODEL_TOKENS = 20_000
-PRIOR_TOKENS = 500.0
-LEAST_Z = 4.0
+#: A worker's memo of scored words starts anew beyond this.
+MODEL_WORDS = 500_000
+PRIOR_SHARE = 0.02
+LEAST_Z = 5.0
+LEAST_ODDS = 2.5
 DRIFT = -0.08
+STEMS = (4, 5)
 FOLDS = 5
 
 _TOKEN = re.compile(r"[^\W\d_]+")
@@ -38,6 +43,10 @@ def tokens(text: str) -> list[str]:
     return _TOKEN.findall(text.lower())
 
 
+def terms(word: str) -> list[str]:
+    return [word, *(f"{word[:n]}*" for n in STEMS if len(word) > n)]
+
+
 def fold(doc_id: str = "doc_id"):
     return F.crc32(F.coalesce(F.col(doc_id).cast("string"), F.lit("")).cast("binary")) % FOLDS
 
@@ -79,14 +88,20 @@ class Model:
 
     def __init__(self, scores: dict[str, float], rate: float, k: float) -> None:
         self.scores, self.rate, self.k = scores, rate, k
+        self.words: dict[str, float] = {}
         self.weights = np.zeros(3)
 
     def passages(self, words: list[str]) -> list[tuple[int, int, float]]:
         """Significant passages: (first word, stop, excess over what random text of this length gives)."""
         if not words:
             return []
-        get = self.scores.get
-        s = np.fromiter((get(w, DRIFT) for w in words), np.float64, len(words))
+        known = self.words
+        for w in set(words):
+            if w not in known:
+                known[w] = max(self.scores.get(t, DRIFT) for t in terms(w))
+        s = np.fromiter(map(known.__getitem__, words), np.float64, len(words))
+        if len(known) > MODEL_WORDS:
+            known.clear()
         floor = math.log(self.k * len(words) + 1.0)
         return [(a, b, e) for a, b, x in maximal_segments(s) if (e := self.rate * x - floor) > 0]
 
@@ -137,32 +152,36 @@ def sample(docs: DataFrame, labels: DataFrame) -> DataFrame:
 
 
 def fit(docs: DataFrame, labels: DataFrame) -> Model:
-    rows = materialise(sample(docs, labels), tag="labelled")
+    rows = sample(docs, labels).groupBy(F.md5("t").alias("key")).agg(F.first("t").alias("t"), F.max("toxic").cast("int").alias("toxic")).drop("key")
+    rows = materialise(rows, tag="labelled")
 
     def count(frames):
         for pdf in frames:
             seen: dict[str, list[int]] = {}
             for t, y in zip(pdf["t"], pdf["toxic"]):
-                for w in tokens(t):
+                for w in {x for w in set(tokens(t)) for x in terms(w)}:
                     seen.setdefault(w, [0, 0])[y] += 1
             yield pd.DataFrame([(w, *n) for w, n in seen.items()], columns=["w", "clean", "toxic"])
 
     words = materialise(rows.mapInPandas(count, "w string, clean long, toxic long").groupBy("w").agg(F.sum("clean").alias("c"), F.sum("toxic").alias("t")), tag="counts")
-    clean, toxic, kinds = words.agg(F.coalesce(F.sum("c"), F.lit(0)), F.coalesce(F.sum("t"), F.lit(0)), F.count(F.lit(1))).first()
+    clean, toxic = rows.agg(F.count_if(F.col("toxic") == 0), F.count_if(F.col("toxic") == 1)).first()
     if not clean or not toxic:
         model = Model({}, 1.0, 1.0)
         model.weights = np.array([-0.04, 0.0, 0.0])
         return model
-    prior = (F.col("c") + F.col("t")) * F.lit(PRIOR_TOKENS / (clean + toxic))
-    odds = lambda n, total: F.log((F.col(n) + prior) / (F.lit(total + PRIOR_TOKENS) - F.col(n) - prior))
-    delta = odds("t", toxic) - odds("c", clean)
+    # rates per document of each class, smoothed towards the pooled rate
+    prior = (F.col("c") + F.col("t")) * F.lit(PRIOR_SHARE)
+    rate_of = lambda n, total: (F.col(n) + prior) / F.lit(total * (1 + PRIOR_SHARE))
+    delta = F.log(rate_of("t", toxic) / rate_of("c", clean))
     z = delta / F.sqrt(1 / (F.col("t") + prior) + 1 / (F.col("c") + prior))
-    kept = words.select("w", "c", delta.alias("delta"), z.alias("z")).filter(F.abs("z") >= LEAST_Z).orderBy(F.abs("z").desc(), "w").limit(MODEL_TOKENS).toPandas()
-    values = np.append(np.clip(kept["delta"].to_numpy(), -4, 6) + DRIFT, DRIFT)
-    shares = np.append(kept["c"].to_numpy(dtype=float), 0.0) / clean
-    shares[-1] = 1 - shares.sum()
+    clear = words.select("w", "c", "t", delta.alias("delta"), z.alias("z")).filter((F.col("z") >= LEAST_Z) & (F.col("delta") >= LEAST_ODDS))
+    kept = clear.orderBy(F.col("z").desc(), "w").limit(MODEL_TOKENS).toPandas()
+    values = np.append(np.minimum(kept["delta"].to_numpy(dtype=float), 6.0), DRIFT)
+    lengths = words.filter(~F.col("w").endswith("*")).agg(F.coalesce(F.sum("c"), F.lit(0))).first()[0]
+    shares = np.append((kept["c"].to_numpy(dtype=float) + 0.5) / max(1, lengths), 0.0)
+    shares[-1] = max(0.0, 1 - shares.sum())
     rate = _rate(values, shares)
-    model = Model(dict(zip(kept["w"], values.tolist())), rate, float((shares[values > 0]).sum()) or 1.0 / clean)
+    model = Model(dict(zip(kept["w"], values.tolist())), rate, max(float(shares[values > 0].sum()), 1e-6))
 
     def describe(frames):
         for pdf in frames:
