@@ -21,7 +21,8 @@ def canonical(url: Column) -> Column:
 
 def extract_links(pages: DataFrame) -> DataFrame:
     """(page_id, url, href, target): anchors in order of nothing, targets absolute and canonical."""
-    p = pages.select("page_id", "url", F.explode(F.regexp_extract_all("html", F.lit(HREF), F.lit(1))).alias("href"))
+    ids = [c for c in ("page_id",) if c in pages.columns]
+    p = pages.select(*ids, "url", F.explode(F.regexp_extract_all("html", F.lit(HREF), F.lit(1))).alias("href"))
     base = F.regexp_extract("url", "^(https?://[^/?#]+)", 1)
     full = F.when(F.col("href").rlike("^https?://"), F.col("href")).when(F.col("href").startswith("/"), F.concat(base, "href")).otherwise(F.concat(base, F.lit("/"), "href"))
     return p.withColumn("target", canonical(full))

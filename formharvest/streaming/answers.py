@@ -10,7 +10,7 @@ from pyspark.sql.streaming import StatefulProcessor
 OUT = "form_id long, seq long, core_hash string, by_hash boolean"
 
 
-def source(spark: SparkSession, folder: str, schema: str, per_trigger: int = 1) -> DataFrame:
+def source(spark: SparkSession, folder: str, schema, per_trigger: int = 1) -> DataFrame:
     """A file stream; event time must be TIMESTAMP, which watermarks need."""
     return spark.readStream.schema(schema).option("maxFilesPerTrigger", per_trigger).parquet(folder)
 
