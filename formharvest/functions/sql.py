@@ -5,6 +5,7 @@ from __future__ import annotations
 import pandas as pd
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
+from pyspark.sql.types import DoubleType, MapType, StringType
 
 from ..html import dom
 from ..html.forms import describe
@@ -30,17 +31,17 @@ class FormElements:
                 yield no, e["idx"], e["kind"], e["name"], e["label_raw"], e["domain_kind"], len(e["domain"])
 
 
-@F.pandas_udf("string")
+@F.pandas_udf(StringType())
 def porter_stem(words: pd.Series) -> pd.Series:
     return words.map(lambda w: None if w is None else stem(w))
 
 
-@F.pandas_udf("double")
+@F.pandas_udf(DoubleType())
 def block_distance(a: pd.Series, b: pd.Series) -> pd.Series:
     return pd.Series([None if x is None or y is None else distance(x, y) for x, y in zip(a, b)], dtype="float64")
 
 
-@F.pandas_udf("map<string,double>")
+@F.pandas_udf(MapType(StringType(), DoubleType()))
 def fuzzy_union_agg(values: pd.Series, weights: pd.Series) -> dict:
     """Union of graded values in one group, for comparison with the built-in aggregation."""
     out: dict[str, float] = {}

@@ -6,6 +6,7 @@ from functools import lru_cache
 
 import pandas as pd
 from pyspark.sql import functions as F
+from pyspark.sql.types import DoubleType
 
 MOST_WORDS = 7
 
@@ -110,7 +111,7 @@ def distance(a: str, b: str, model: str = "word_block", norm: str = "words", mov
 def distance_udf(model: str = "word_block", norm: str = "words", move_cost: float = 0.25):
     """Arrow-batched distance of two text columns."""
 
-    @F.pandas_udf("double")
+    @F.pandas_udf(DoubleType())
     def run(a: pd.Series, b: pd.Series) -> pd.Series:
         return pd.Series([None if x is None or y is None else distance(x, y, model, norm, move_cost) for x, y in zip(a, b)], dtype="float64")
 

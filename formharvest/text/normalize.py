@@ -5,6 +5,7 @@ from __future__ import annotations
 import pandas as pd
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
+from pyspark.sql.types import StringType
 
 from .porter import stem
 
@@ -37,7 +38,7 @@ def without_stop_words(c: Column, lang: str = "en") -> Column:
     return F.array_join(F.filter(words_of(c), lambda w: ~F.array_contains(stop, w)), " ")
 
 
-@F.pandas_udf("string")
+@F.pandas_udf(StringType())
 def stem_words(texts: pd.Series) -> pd.Series:
     """Stems of blank-separated words; each distinct word is stemmed once a worker."""
     return texts.map(lambda t: None if t is None else " ".join(stem(w) for w in t.split()))
