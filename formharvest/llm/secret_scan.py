@@ -84,28 +84,45 @@ def normal_tail(z: Column) -> Column:
     return F.exp(-z * z / 2) / math.sqrt(2 * math.pi) * poly
 
 
+def let(value: Column, f) -> Column:
+    """f(value) with the value computed once: a lambda binds it, which keeps the plan small."""
+    return F.transform(F.array(value), f)[0]
+
+
 def battery(word: Column) -> Column:
-    """struct(encoding, n, z_chi, z_runs, z_serial) of a candidate."""
-    out = None
-    for name, (pattern, alphabet) in reversed(ALPHABETS.items()):
-        m = len(alphabet)
-        w = F.lower(word) if name == "hex" else F.translate(word, "-_", "+/") if name == "base64" else word
-        n = F.length(w).cast("double")
-        at = F.transform(F.split(w, ""), lambda c: F.instr(F.lit(alphabet), c) - 1)
-        squares = F.aggregate(F.array(*[F.lit(c) for c in alphabet]), F.lit(0.0), lambda acc, c: acc + F.pow(F.length(w) - F.length(F.replace(w, c, F.lit(""))), F.lit(2.0)))
-        chi = (F.lit(float(m)) / n * squares - n - (m - 1)) / F.sqrt(2 * (m - 1) * (n - 1) / n)
+    """struct(encoding, n, z_chi, z_runs, z_serial) of a candidate; null where no encoding fits."""
+    name = alphabet = shown = None
+    for key, (pattern, letters) in reversed(ALPHABETS.items()):
+        w = F.lower(word) if key == "hex" else F.translate(word, "-_", "+/") if key == "base64" else word
+        fits = word.rlike(pattern)
+        name = F.when(fits, F.lit(key)) if name is None else F.when(fits, F.lit(key)).otherwise(name)
+        alphabet = F.when(fits, F.lit(letters)) if alphabet is None else F.when(fits, F.lit(letters)).otherwise(alphabet)
+        shown = F.when(fits, w) if shown is None else F.when(fits, w).otherwise(shown)
+
+    def places(s):
+        at = F.transform(F.split(s["w"], ""), lambda c: F.instr(s["alphabet"], c) - 1)
+        return F.struct(s["name"].alias("name"), F.length(s["alphabet"]).cast("double").alias("m"), at.alias("at"))
+
+    def counted(s):
+        at, half = s["at"], s["m"] / 2
         pairs = F.zip_with(F.slice(at, F.lit(1), F.size(at) - 1), F.slice(at, F.lit(2), F.size(at) - 1), lambda a, b: F.struct(a.alias("a"), b.alias("b")))
-        high = F.size(F.filter(at, lambda v: v >= m / 2)).cast("double")
-        low = n - high
-        runs = 1 + F.size(F.filter(pairs, lambda p: (p["a"] >= m / 2) != (p["b"] >= m / 2)))
-        mean = 1 + 2 * high * low / n
+        squares = F.aggregate(F.sequence(F.lit(0), s["m"].cast("int") - 1), F.lit(0.0), lambda acc, k: acc + F.pow(F.size(F.filter(at, lambda v: v == k)).cast("double"), F.lit(2.0)))
+        runs = 1 + F.size(F.filter(pairs, lambda p: (p["a"] >= half) != (p["b"] >= half)))
+        serial = F.aggregate(pairs, F.lit(0.0), lambda acc, p: acc + (p["a"] - (s["m"] - 1) / 2) * (p["b"] - (s["m"] - 1) / 2))
+        high = F.size(F.filter(at, lambda v: v >= half)).cast("double")
+        return F.struct(s["name"].alias("name"), s["m"].alias("m"), F.size(at).cast("double").alias("n"), squares.alias("squares"), runs.cast("double").alias("runs"), serial.alias("serial"), high.alias("high"))
+
+    def tested(s):
+        m, n = s["m"], s["n"]
+        chi = (m / n * s["squares"] - n - (m - 1)) / F.sqrt(2 * (m - 1) * (n - 1) / n)
+        mean = 1 + 2 * s["high"] * (n - s["high"]) / n
         var = (mean - 1) * (mean - 2) / (n - 1)
-        z_runs = F.when(var > 0, (runs - mean) / F.sqrt(F.greatest(var, F.lit(1e-9)))).otherwise(F.lit(9.0))
-        centre, spread = (m - 1) / 2, (m * m - 1) / 12
-        serial = F.aggregate(pairs, F.lit(0.0), lambda acc, p: acc + (p["a"] - centre) * (p["b"] - centre)) / (spread * F.sqrt(n - 1))
-        tests = F.struct(F.lit(name).alias("encoding"), n.alias("n"), chi.alias("z_chi"), z_runs.alias("z_runs"), serial.alias("z_serial"))
-        out = F.when(word.rlike(pattern), tests) if out is None else F.when(word.rlike(pattern), tests).otherwise(out)
-    return out
+        z_runs = F.when(var > 0, (s["runs"] - mean) / F.sqrt(F.greatest(var, F.lit(1e-9)))).otherwise(F.lit(9.0))
+        z_serial = s["serial"] / ((m * m - 1) / 12 * F.sqrt(n - 1))
+        return F.struct(s["name"].alias("encoding"), n.alias("n"), chi.alias("z_chi"), z_runs.alias("z_runs"), z_serial.alias("z_serial"))
+
+    first = F.struct(name.alias("name"), alphabet.alias("alphabet"), shown.alias("w"))
+    return let(let(let(first, places), counted), tested)
 
 
 def uniform_p(b: Column) -> Column:
@@ -156,14 +173,11 @@ def thresholds(docs: DataFrame, text: str = "text") -> dict[int, tuple[float, fl
 def random_spans(text: Column, limits: dict[int, tuple[float, float, float]], base: Column) -> Column:
     """Candidates that the battery and the cut-offs report, without those that touch a base span."""
 
-    def keep(s):
-        b = battery(s["word"])
-        cut = F.lit(-math.inf)
-        for k, v in limits.items():
-            cut = F.when(length_class(b["n"]) == k, F.lit(float(v[2]))).otherwise(cut)
-        return ~_is_word(s["word"]) & ~s["word"].rlike("^[0-9]+$") & (b["z_chi"] < cut) & (uniform_p(b) >= ALPHA) & ~F.exists(base, lambda o: (o["start"] < s["stop"]) & (s["start"] < o["stop"]))
-
-    return F.filter(candidates(text), keep)
+    cuts = F.array(*[F.lit(float(limits[k][2])) for k in range(len(LENGTHS))])
+    fresh = F.filter(candidates(text), lambda s: ~_is_word(s["word"]) & ~s["word"].rlike("^[0-9]+$") & ~F.exists(base, lambda o: (o["start"] < s["stop"]) & (s["start"] < o["stop"])))
+    tested = F.transform(fresh, lambda s: F.struct(s.alias("s"), battery(s["word"]).alias("b")))
+    good = F.filter(tested, lambda x: (x["b"]["z_chi"] < F.element_at(cuts, length_class(x["b"]["n"]) + 1)) & (uniform_p(x["b"]) >= ALPHA))
+    return F.transform(good, lambda x: x["s"])
 
 
 def scan(docs: DataFrame, text: str = "text") -> DataFrame:
