@@ -154,7 +154,7 @@ def _explicit(s, d):
 
 QUERIES = {
     "recent_orders": (_recent, "SELECT o_orderpriority, count(*) AS n FROM orders WHERE o_orderdate >= (SELECT CAST(max(o_orderdate) AS DATE) FROM orders) - INTERVAL 24 MONTH GROUP BY 1"),
-    "shipdate_range_join": (_range_join, "SELECT CAST(m AS BIGINT) AS m, count(*) AS n FROM lineitem, range(12) t(m) WHERE l_shipdate >= TIMESTAMP '1998-01-01' + to_years(CAST(m AS INT)) AND l_shipdate < TIMESTAMP '1998-01-01' + to_years(CAST(m AS INT)) + INTERVAL 1 MONTH GROUP BY 1"),
+    "shipdate_range_join": (_range_join, "SELECT CAST(m AS BIGINT) AS m, count(*) AS n FROM lineitem, range(12) t(m) WHERE l_shipdate >= TIMESTAMP '1998-01-01' + to_months(CAST(m AS INT)) AND l_shipdate < TIMESTAMP '1998-01-01' + to_months(CAST(m AS INT)) + INTERVAL 1 MONTH GROUP BY 1"),
     "props_json": (lambda s, d: load(s, d, "events").select("event_type", F.from_json("props", "k int")["k"].alias("k")).groupBy("event_type").agg(F.sum("k").alias("k_sum"), F.max("k").alias("k_max")), "SELECT event_type, sum(CAST(json_extract(props, '$.k') AS INT))::BIGINT AS k_sum, max(CAST(json_extract(props, '$.k') AS INT)) AS k_max FROM events GROUP BY 1"),
     "picks_json": (lambda s, d: load(s, d, "part").limit(10_000_000).select("p_partkey", F.to_json(F.struct("p_brand", "p_type")).alias("j")), "SELECT p_partkey, '{\"p_brand\":\"' || p_brand || '\",\"p_type\":\"' || p_type || '\"}' AS j FROM part"),
     "answer_size_quantiles": (lambda s, d: load(s, d, "orders").groupBy("o_custkey").agg(F.count(F.lit(1)).alias("n")).agg(F.expr("percentile(n, 0.5)").alias("p50"), F.expr("percentile(n, 0.9)").alias("p90"), F.max("n").alias("most")), "WITH c AS (SELECT count(*) AS n FROM orders GROUP BY o_custkey) SELECT quantile_cont(n, 0.5) AS p50, quantile_cont(n, 0.9) AS p90, max(n) AS most FROM c"),
