@@ -82,23 +82,41 @@ def _powers(n: int) -> np.ndarray:
     return _POW
 
 
+#: Bytes hashed at once; the working arrays take some thirty times as much.
+SEGMENT = 1_000_000
+
+
 def hash_words(texts: list[str]) -> tuple[np.ndarray, np.ndarray]:
     """64-bit hashes of all words of the texts in order, and n+1 offsets of each text's words among them."""
     raw = [t.encode("utf-8", "surrogatepass") for t in texts]
     data = np.frombuffer(b" ".join(raw) + b" ", np.uint8)
     ends = np.cumsum(np.fromiter((len(r) + 1 for r in raw), np.int64, len(raw)))
+    starts, hashes, lo = [], [], 0
+    while lo < len(data):
+        hi = min(lo + SEGMENT, len(data))
+        while hi < len(data) and not _IS_SPACE[data[hi - 1]]:  # a segment ends with white space
+            ahead = np.flatnonzero(_IS_SPACE[data[hi : hi + SEGMENT]])
+            hi = hi + int(ahead[0]) + 1 if len(ahead) else min(hi + SEGMENT, len(data))
+        at, h = _hash_segment(data[lo:hi])
+        starts.append(at + lo)
+        hashes.append(h)
+        lo = hi
+    offsets = np.concatenate([[0], np.searchsorted(np.concatenate(starts), ends)]) if starts else np.zeros(len(raw) + 1)
+    return np.concatenate(hashes) if hashes else np.zeros(0, np.uint64), offsets.astype(np.int64)
+
+
+def _hash_segment(data: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+    """Starts and hashes of the words of some bytes that end with white space."""
     inside = ~_IS_SPACE[data]
-    starts = np.flatnonzero(inside & ~np.concatenate([[False], inside[:-1]]))
-    offsets = np.concatenate([[0], np.searchsorted(starts, ends)]).astype(np.int64)
+    before = np.concatenate([[False], inside[:-1]])
+    starts, stops = np.flatnonzero(inside & ~before), np.flatnonzero(~inside & before)
     if not len(starts):
-        return np.zeros(0, np.uint64), offsets
-    stops = np.flatnonzero(~inside & np.concatenate([[False], inside[:-1]]))
+        return starts, np.zeros(0, np.uint64)
     lengths = stops - starts
+    first = np.cumsum(lengths) - lengths
     at = np.flatnonzero(inside)
-    within = np.arange(len(at)) - np.repeat(np.cumsum(lengths) - lengths, lengths)
-    parts = _BYTE[data[at]] * _powers(int(lengths.max()) + 1)[within]
-    sums = np.add.reduceat(parts, np.cumsum(lengths) - lengths)
-    return mix(sums ^ (lengths.astype(np.uint64) << np.uint64(56))), offsets
+    parts = _BYTE[data[at]] * _powers(int(lengths.max()) + 1)[np.arange(len(at)) - np.repeat(first, lengths)]
+    return starts, mix(np.add.reduceat(parts, first) ^ (lengths.astype(np.uint64) << np.uint64(56)))
 
 
 _LANES = mix(np.arange(101, 101 + 64, dtype=np.uint64) * np.uint64(0xD1B54A32D192ED03)) | np.uint64(1)

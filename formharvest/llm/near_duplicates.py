@@ -6,9 +6,10 @@ alone; each dart also names a coordinate, and the earliest dart of a coordinate
 below a rank that leaves few coordinates empty are thrown, so a signature costs one hash per column plus t log t darts,
 whatever the number t of coordinates; empty coordinates let the rank bound double.
 
-Bands of entries are joined. Exact copies are collapsed first. Within a bucket members meet a leader, verified pairs
-form classes, and members of different classes in a bucket meet again until no pair between classes is untested, so no
-link is lost though a group of copies never expands into its pairs.
+Bands of entries are joined. Exact copies are collapsed first. Within a bucket members meet a leader, chosen anew in
+each band; pairs whose signatures agree enough are candidates, and connect candidate components. Verified pairs form
+classes. A candidate component that is one class is settled, however large; in one that holds several classes all
+members are compared exactly, tile by tile, so no link is lost and no list of pairs is ever made.
 
 Texts of one to four words are one shingle; texts without words (or null) link with nothing; equal texts are one class;
 repeated rows give a row each; a null doc_id stays in its class and never names one if another id can.
@@ -27,6 +28,8 @@ SHINGLE = 5
 THRESHOLD = 0.8
 BANDS, ROWS = 24, 4
 COORDINATES = BANDS * ROWS
+#: Most members and characters of a tile.
+TILE, TILE_CHARS = 256, 8_000_000
 #: Pairs whose signatures agree in fewer entries than this are over six standard deviations below the threshold.
 LEAST_AGREEMENT = 0.55
 
@@ -37,37 +40,46 @@ def _uniform(h: np.ndarray) -> np.ndarray:
     return ((h >> np.uint64(11)).astype(np.float64) + 0.5) * 2.0**-53
 
 
+def dart_minhash_many(columns: np.ndarray, widths: np.ndarray, owner: np.ndarray, n: int, t: int = COORDINATES) -> np.ndarray:
+    """Signatures of n weighted sets at once, an n x t array of 32-bit names; each set needs a positive weight.
+
+    columns: seeds of the unit columns; widths: how much of each its element fills; owner: the set of each column.
+    """
+    most = t * (np.log(t) + 3.0) / np.maximum(np.bincount(owner, widths, n), 1e-12)
+    names, rank = columns.copy(), -np.log(_uniform(columns))  # the first dart of each column
+    key, ranks, marks = [], [], []
+    look, narrow = np.arange(len(columns)), bool((widths < 1).any())
+    while True:
+        while len(look := look[rank[look] <= most[owner[look]]]):
+            dart = mix(names[look] + _ONE)
+            hit, seed = (look, dart) if not narrow else (look[ok := _uniform(mix(dart ^ np.uint64(0xA5A5A5A5))) <= widths[look]], dart[ok])
+            key.append(owner[hit] * t + (seed % np.uint64(t)).astype(np.int64))
+            ranks.append(rank[hit])
+            marks.append((seed >> np.uint64(32)).astype(np.uint32))
+            names[look] = mix(dart ^ np.uint64(0x5BF03635))
+            rank[look] -= np.log(_uniform(names[look]))
+        k, r, m = np.concatenate(key), np.concatenate(ranks), np.concatenate(marks)
+        order = np.lexsort((r, k))
+        k, r, m = k[order], r[order], m[order]
+        first = np.concatenate([[True], k[1:] != k[:-1]])
+        k, r, m = k[first], r[first], m[first]
+        short = np.bincount(k // t, minlength=n) < t
+        if not short.any():
+            return m.reshape(n, t)
+        key, ranks, marks = [k], [r], [m]
+        most[short] *= 2
+        look = np.flatnonzero(short[owner])
+
+
 def dart_minhash(elements: np.ndarray, weights: np.ndarray | None = None, t: int = COORDINATES, seed: int = 0) -> np.ndarray:
-    """Signature of one weighted set: t entries of 32 bits, the names of the earliest darts; needs a positive weight."""
-    elements = elements.astype(np.uint64)
+    """Signature of one weighted set."""
+    base = mix(elements.astype(np.uint64) ^ mix(np.array([seed], np.uint64)))
     if weights is None:
-        cols, part = mix(elements ^ mix(np.array([seed], np.uint64))), np.ones(len(elements))
-    else:
-        n = np.ceil(weights).astype(np.int64)
-        j = np.arange(n.sum()) - np.repeat(np.cumsum(n) - n, n)
-        cols = mix(mix(np.repeat(elements, n) ^ mix(np.array([seed], np.uint64))) + j.astype(np.uint64))
-        part = np.minimum(1.0, np.repeat(weights, n) - j)
-    greatest = t * (np.log(t) + 3.0) / max(part.sum(), 1e-12)
-    rank, names = -np.log(_uniform(cols)), cols  # the first dart of each column
-    ranks, coords, marks = [], [], []
-    while True:
-        while (hit := rank <= greatest).any():
-            dart = mix(names[hit] + _ONE)
-            inside = _uniform(mix(dart ^ np.uint64(0xA5A5A5A5))) <= part[hit]
-            ranks.append(rank[hit][inside])
-            coords.append((dart[inside] % np.uint64(t)).astype(np.int64))
-            marks.append((dart[inside] >> np.uint64(32)).astype(np.uint32))
-            names, rank = names.copy(), rank.copy()
-            names[hit] = mix(dart ^ np.uint64(0x5BF03635))
-            rank[hit] -= np.log(_uniform(names[hit]))
-        c = np.concatenate(coords)
-        if len(np.unique(c)) == t:
-            break
-        greatest *= 2
-    r, m = np.concatenate(ranks), np.concatenate(marks)
-    order = np.lexsort((r, c))
-    first = np.concatenate([[True], c[order][1:] != c[order][:-1]])
-    return m[order][first]
+        return dart_minhash_many(base, np.ones(len(base)), np.zeros(len(base), np.int64), 1, t)[0]
+    n = np.ceil(weights).astype(np.int64)
+    j = np.arange(n.sum()) - np.repeat(np.cumsum(n) - n, n)
+    cols = np.where(j > 0, mix(np.repeat(base, n) + j.astype(np.uint64)), np.repeat(base, n))
+    return dart_minhash_many(cols, np.minimum(1.0, np.repeat(weights, n) - j), np.zeros(len(cols), np.int64), 1, t)[0]
 
 
 def shingles(words: np.ndarray, k: int = SHINGLE) -> np.ndarray:
@@ -76,14 +88,19 @@ def shingles(words: np.ndarray, k: int = SHINGLE) -> np.ndarray:
 
 
 def signatures(texts: list[str], t: int = COORDINATES, weighted: bool = False) -> list[np.ndarray | None]:
+    """One signature a text, None where it has no words."""
     hashed, at = hash_words(texts)
-    out = []
-    for a, b in zip(at[:-1], at[1:]):
-        if a == b:
-            out.append(None)
-            continue
-        found, n = np.unique(shingles(hashed[a:b]), return_counts=True)
-        out.append(dart_minhash(found, n.astype(float) if weighted else None, t))
+    out: list[np.ndarray | None] = [None] * len(texts)
+    some = [k for k in range(len(texts)) if at[k + 1] > at[k]]
+    sets = [np.unique(shingles(hashed[at[k] : at[k + 1]]), return_counts=weighted) for k in some]
+    if weighted:
+        for k, (found, n) in zip(some, sets):
+            out[k] = dart_minhash(found, n.astype(float), t)
+    elif some:
+        cols = mix(np.concatenate(sets) ^ mix(np.zeros(1, np.uint64)))
+        owner = np.repeat(np.arange(len(some)), [len(x) for x in sets])
+        for k, s in zip(some, dart_minhash_many(cols, np.ones(len(cols)), owner, len(some), t)):
+            out[k] = s
     return out
 
 
@@ -156,13 +173,11 @@ def classes(docs: DataFrame, threshold: float = THRESHOLD, weighted: bool = Fals
     one = one.groupBy("v").agg(F.max(F.struct("n", "a", "b")).alias("x")).select("x.a", "x.b").distinct()
     links = materialise(_verify(one, texts, threshold, weighted), tag="links")
     roots = materialise(components(links), tag="roots")
-    todo = tested.select("a", "b").join(one, ["a", "b"], "left_anti")
-    while True:
-        links, roots, more = _settle(todo, links, roots, texts, threshold, weighted)
-        tested = materialise(tested.select("a", "b").unionByName(more).distinct(), tag="tested")
-        todo = _between(keys, roots, tested, sig)
-        if not todo.head(1):
-            break
+    rest = tested.select("a", "b").join(one, ["a", "b"], "left_anti")
+    links = materialise(links.unionByName(_verify(materialise(_across(rest, roots), tag="pairs"), texts, threshold, weighted)), tag="links")
+    roots = materialise(components(links), tag="roots")
+    links = links.unionByName(_within(materialise(components(tested), tag="supers"), roots, texts, threshold, weighted))
+    roots = materialise(components(links), tag="roots")
 
     tids = src.select("doc_id", "tid").join(roots.select(F.col("v").alias("tid"), "root"), "tid", "left").withColumn("root", F.coalesce("root", "tid"))
     empty = F.unhex(F.md5(F.lit("")))
@@ -171,14 +186,6 @@ def classes(docs: DataFrame, threshold: float = THRESHOLD, weighted: bool = Fals
     return rows.join(names, "root").select("doc_id", "tid", "class_id", "class_size")
 
 
-def _settle(pairs, links, roots, texts, threshold, weighted):
-    """Tests the pairs that lie between classes; returns links, roots and the pairs."""
-    pairs = materialise(_across(pairs, roots), tag="pairs")
-    new = _verify(pairs, texts, threshold, weighted)
-    links = materialise(links.unionByName(new), tag="links")
-    return links, materialise(components(links), tag="roots"), pairs.select("a", "b")
-
-
 def _with_root(df: DataFrame, roots: DataFrame, col: str) -> DataFrame:
     return df.join(roots.select(F.col("v").alias(col), F.col("root").alias(f"r_{col}")), col, "left").withColumn(f"r_{col}", F.coalesce(f"r_{col}", col))
 
@@ -187,19 +194,66 @@ def _across(pairs: DataFrame, roots: DataFrame) -> DataFrame:
     return _with_root(_with_root(pairs, roots, "a"), roots, "b").filter("r_a <> r_b").select("a", "b")
 
 
-def _between(keys: DataFrame, roots: DataFrame, tested: DataFrame, sig: DataFrame) -> DataFrame:
-    """Untested pairs of bucket members in different classes.
+def _within(supers: DataFrame, roots: DataFrame, texts: DataFrame, threshold: float, weighted: bool) -> DataFrame:
+    """Links between classes of one candidate component, by exact comparison of all its members.
 
-    In each bucket the members of one class, then of the next, meet all members outside their class; buckets within one
-    class, that is those of the large groups of copies, give nothing.
+    Candidate components that are one class already, as those of large groups of copies are, take no part. The members of
+    the others are dealt in tiles; each pair of tiles is one task that returns a spanning forest of the links it finds.
     """
-    at = _with_root(keys.select("key", F.col("tid").alias("a")), roots, "a")
-    mixed = at.groupBy("key").agg(F.min("r_a").alias("lo"), F.max("r_a").alias("hi")).filter("lo <> hi").select("key")
-    at = at.join(mixed, "key", "left_semi")
-    other = at.select("key", F.col("a").alias("b"), F.col("r_a").alias("r_b"))
-    pairs = at.join(other, "key").filter("r_a < r_b").select(*_ordered(F.col("a"), F.col("b"))).distinct()
-    pairs = pairs.join(tested, ["a", "b"], "left_anti")
-    return materialise(_agree(pairs, sig).select("a", "b"), tag="between")
+    at = _with_root(supers.select(F.col("v").alias("a"), F.col("root").alias("super")), roots, "a")
+    mixed = at.groupBy("super").agg(F.min("r_a").alias("lo"), F.max("r_a").alias("hi")).filter("lo <> hi").select("super")
+    at = materialise(at.join(mixed, "super").join(texts.select(F.col("tid").alias("a"), "t"), "a"), tag="mixed")
+    size = at.groupBy("super").agg(F.count(F.lit(1)).alias("m"), F.sum(F.length("t")).alias("chars"))
+    at = at.join(size.select("super", F.ceil(F.greatest(F.col("m") / TILE, F.col("chars") / TILE_CHARS)).cast("int").alias("tiles")), "super")
+    at = at.withColumn("tile", F.pmod(F.xxhash64("a"), F.col("tiles")).cast("int")).withColumn("other", F.explode(F.sequence(F.lit(0), F.col("tiles") - 1)))
+    at = at.select("super", F.least("tile", "other").alias("i"), F.greatest("tile", "other").alias("j"), "tile", "a", F.col("r_a").alias("root"), "t")
+
+    def meet(pdf: pd.DataFrame) -> pd.DataFrame:
+        pdf = pdf.sort_values("a").reset_index(drop=True)
+        near = similarities(pdf["t"].tolist(), weighted) >= threshold - 1e-12
+        tile, same = pdf["tile"].to_numpy(), pd.factorize(pdf["root"])[0]
+        if pdf["i"].iloc[0] != pdf["j"].iloc[0]:
+            near &= tile[:, None] != tile[None]
+        x, y = np.nonzero(np.triu(near & (same[:, None] != same[None]), 1))
+        up = list(range(same.max() + 1))
+
+        def top(k):
+            while up[k] != k:
+                up[k] = up[up[k]]
+                k = up[k]
+            return k
+
+        keep = []
+        for p, q in zip(x.tolist(), y.tolist()):
+            u, v = top(same[p]), top(same[q])
+            if u != v:
+                up[v] = u
+                keep.append((pdf["a"].iloc[p], pdf["a"].iloc[q]))
+        return pd.DataFrame(keep, columns=["a", "b"])
+
+    return materialise(at.groupBy("super", "i", "j").applyInPandas(meet, "a binary, b binary"), tag="met")
+
+
+def similarities(texts: list[str], weighted: bool = False) -> np.ndarray:
+    """All similarities among some texts: products of their incidence with the shingles that two or more of them share."""
+    hashed, at = hash_words(texts)
+    sets = [np.unique(shingles(hashed[a:b]), return_counts=True) for a, b in zip(at[:-1], at[1:])]
+    size = np.array([c.sum() if weighted else len(h) for h, c in sets], float)
+    every, where, n = np.unique(np.concatenate([h for h, _ in sets]), return_inverse=True, return_counts=True)
+    shared = np.cumsum(n > 1) - 1
+    rows = np.repeat(np.arange(len(sets)), [len(h) for h, _ in sets])
+    counts = np.concatenate([c for _, c in sets])
+    use = n[where] > 1
+    rows, cols, counts = rows[use], shared[where[use]], counts[use]
+    both = np.zeros((len(sets), len(sets)))
+    for level in range(1, int(counts.max(initial=0)) + 1 if weighted else 2):  # the smaller count is a sum over levels
+        r, c = rows[counts >= level], cols[counts >= level]
+        for lo in range(0, int(c.max(initial=-1)) + 1, 20_000):
+            part = (c >= lo) & (c < lo + 20_000)
+            grid = np.zeros((len(sets), min(20_000, int(c.max()) + 1 - lo)), np.float32)
+            grid[r[part], c[part] - lo] = 1
+            both += grid @ grid.T
+    return both / np.maximum(1, size[:, None] + size[None] - both)
 
 
 def op6(docs: DataFrame) -> DataFrame:
