@@ -41,7 +41,7 @@ TEMPLATES = (
     ("isc", "permission to use copy modify and or distribute this software for any purpose with or without fee is hereby granted", "with or without fee is hereby granted"),
     ("reserved", "copyright all rights reserved", "all rights reserved"),
 )
-RAREST = 6
+RAREST = 12
 LEAST_SHARE = 0.6
 
 _WORD = re.compile(rb"[0-9a-z\x80-\xff]+")
