@@ -106,7 +106,7 @@ def synthesize(spark: SparkSession, sf_dir: str, profile: str = "mini", seed: in
     values = domains(spark, sf_dir, seed)
     url = F.regexp_extract("url", "https?://([^/]+)", 1)
     hosts = [r[0] for r in load(spark, sf_dir, "pages").groupBy(url.alias("host")).agg(F.count(F.lit(1)).alias("n")).orderBy(F.desc("n"), "host").limit(50).collect()]
-    bank = sorted({(c, l, k, t) for t, (_, es) in TEMPLATES.items() for c, l, k in es if l})
+    bank = sorted({(c, l, k, t) for t, (_, es) in TEMPLATES.items() if t != "box" for c, l, k in es})
     finite = [e for e in bank if e[2] != "text"]
     free = [e for e in bank if e[2] == "text"]
     html, truth, doms, dbs = [], [], [], []
@@ -116,7 +116,7 @@ def synthesize(spark: SparkSession, sf_dir: str, profile: str = "mini", seed: in
             elements = [(c, l, k) for c, l, k, _ in take(finite, n_finite, "f") + take(free, size - n_finite, "i")]
         else:
             elements = list(TEMPLATES[template][1])
-        look = style or ("missing" if template == "box" else STYLES[_roll(seed, no, "style") % (len(STYLES) if profile == "w1" else len(STYLES) - 1)])
+        look = style or (STYLES[_roll(seed, no, "style") % (len(STYLES) if profile == "w1" else len(STYLES) - 1)])
         host = hosts[no % (45 if profile == "w1" else 50) % len(hosts)]
         form_id = f"{no}:0"
         rows = []

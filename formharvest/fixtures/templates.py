@@ -20,7 +20,7 @@ TEMPLATES = {
     "docs": ("docs", (("lang", "Language", "radio"), ("source", "Document Source", "select"), ("quality", "Quality", "checkbox"))),
     "docs_source": ("docs", (("lang", "Language", "select"), ("source", "Document Source", "text"), ("quality", "Quality", "radio"))),
     "chat": ("chat", (("role", "Speaker Role", "radio"), ("turn", "Turn Number", "select"))),
-    "box": ("benchmark", (("item", None, "text"),)),
+    "box": ("benchmark", (("item", "Search Name", "text"),)),
     "wide": ("wide", (("o_orderstatus", "Order Status", "select"), ("o_orderpriority", "Order Priority", "select"), ("c_mktsegment", "Market Segment", "select"), ("n_name", "Nation", "text"), ("r_name", "Region", "select"), ("l_returnflag", "Return Flag", "select"), ("l_linestatus", "Line Status", "select"), ("l_linenumber", "Line Number", "select"), ("p_brand", "Brand", "select"), ("p_type", "Product Type", "select"), ("p_name", "Part Name", "text"), ("l_year", "Ship Year", "select"))),
 }
 
