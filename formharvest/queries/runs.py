@@ -17,4 +17,5 @@ QUERIES = {
     "w13_grid": (suite.w13, None),
     "w14_repository": (lambda s, d: suite.w14(s, d), None),
     "reach_of_crawlers": (suite.w_reach, None),
+    "w16_scale": (lambda s, d: suite.w16(s, d), None),
 }
