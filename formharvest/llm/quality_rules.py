@@ -115,5 +115,10 @@ def op4(docs: DataFrame) -> DataFrame:
 
 
 def stage(docs: DataFrame) -> DataFrame:
-    """The rows of docs that pass, with the columns of docs."""
-    return apply_rules(docs).filter("quality.kept").select("row.*")
+    """The rows of docs that pass, with the columns of docs.
+
+    A row is repeated as often as it is kept (once or not at all): a filter would be pushed below the projection, which
+    would then be worked out twice, as one expression of great size.
+    """
+    df = apply_rules(docs).select("row", F.explode(F.array_repeat(F.lit(0), F.col("quality.kept").cast("int"))).alias("kept"))
+    return df.select("row.*")

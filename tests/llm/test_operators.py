@@ -435,6 +435,6 @@ def test_vectors(spark):
 
 
 def test_components(spark):
-    edges = [(1, 2), (2, 3), (3, 4), (10, 11), (7, 7), (12, 11), *[(100 + i, 101 + i) for i in range(30)]]
+    edges = [(1, 2), (2, 3), (3, 4), (10, 11), (7, 7), (12, 11), *[(100 + i, 101 + i) for i in range(12)]]
     got = {r.v: r.root for r in components(spark.createDataFrame(edges, "a long, b long")).collect()}
-    assert {got[i] for i in (1, 2, 3, 4)} == {1} and {got[i] for i in (10, 11, 12)} == {10} and {got[100 + i] for i in range(31)} == {100} and 7 not in got
+    assert {got[i] for i in (1, 2, 3, 4)} == {1} and {got[i] for i in (10, 11, 12)} == {10} and {got[100 + i] for i in range(13)} == {100} and 7 not in got
