@@ -18,12 +18,15 @@ import numpy as np
 import pandas as pd
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
+from pyspark.sql.types import BooleanType
 
-from .common import batches, hash_windows, hash_words, materialise, mix, text_of
+from .common import batches, discard, hash_windows, hash_words, materialise, mix, text_of
 
 LEAST = 50
 HEAD = 16
 SPAN = LEAST - HEAD + 1
+#: Bits of the filter that keeps rows without repeats out of the shuffle.
+SCREEN = 1 << 22
 
 
 def minimisers(heads: np.ndarray, span: int = SPAN) -> np.ndarray:
@@ -98,14 +101,33 @@ def _alignments(docs: DataFrame) -> DataFrame:
     return docs.select("rid", "t", "heads").mapInPandas(run, "rid long, place int, h long")
 
 
+def _screened(src: DataFrame, per_row: DataFrame) -> DataFrame:
+    """src without most rows that per_row doesn't hold: a bit for each residue of their ids, a filter of fixed size.
+
+    It only saves shuffling texts; rows that pass by chance go in the join.
+    """
+    held = np.zeros(SCREEN, bool)
+    held[per_row.select(F.pmod("rid", F.lit(SCREEN)).cast("int").alias("k")).distinct().toPandas()["k"].to_numpy(dtype=np.int64)] = True
+    bits = np.packbits(held)
+
+    @F.pandas_udf(BooleanType())
+    def may_hold(rid: pd.Series) -> pd.Series:
+        k = rid.to_numpy() % SCREEN
+        return pd.Series((bits[k >> 3] >> (7 - (k & 7)).astype(np.uint8) & 1).astype(bool))
+
+    return src.filter(may_hold("rid"))
+
+
 def passages(docs: DataFrame, text: str = "text") -> DataFrame:
     """doc_id, start_word and n_words of every maximal repeated passage of every document."""
     src = docs.select(F.col("doc_id").cast("long").alias("doc_id"), text_of(f"`{text}`").alias("t"))
     src = src.withColumn("rid", F.xxhash64("doc_id", "t"))  # equal rows share it and repeat each other
     kept = materialise(suffixes(src), tag="heads")
     repeated = kept.groupBy("head").agg(F.count(F.lit(1)).alias("n")).filter("n > 1").select("head")
-    per_row = kept.join(repeated, "head", "left_semi").groupBy("rid").agg(F.collect_set("head").alias("heads"))
-    found = materialise(_alignments(src.join(per_row, "rid")), tag="aligned")
+    per_row = materialise(kept.join(repeated, "head", "left_semi").groupBy("rid").agg(F.collect_set("head").alias("heads")), tag="per-row")
+    discard(kept)
+    found = materialise(_alignments(_screened(src, per_row).join(per_row, "rid")), tag="aligned")
+    discard(per_row)
     twice = found.groupBy("h").agg(F.count(F.lit(1)).alias("n")).filter("n > 1").select("h")
     hits = found.join(twice, "h", "left_semi").select("rid", "place").distinct()
     along = Window.partitionBy("rid").orderBy("place")
