@@ -7,8 +7,9 @@ below a rank that leaves few coordinates empty are thrown, so a signature costs
 whatever the number t of coordinates; empty coordinates let the rank bound double.
 
 Bands of entries are joined. Exact copies are collapsed first. Within a bucket members meet a leader, chosen anew in
-each band; pairs whose signatures agree enough are candidates, and connect candidate components. Verified pairs form
-classes. A candidate component that is one class is settled, however large; in one that holds several classes all
+each band; pairs whose signatures agree enough are candidates, and connect candidate components. In a bucket whose
+members are still in several components, signatures of different components are all compared, tile by tile, so that
+every two members whose signatures agree enough end in one component, whoever leads. Verified pairs form classes. A candidate component that is one class is settled, however large; in one that holds several classes all
 members are compared exactly, tile by tile, so no link is lost and no list of pairs is ever made.
 
 Texts of one to four words are one shingle; texts without words (or null) link with nothing; equal texts are one class;
@@ -30,6 +31,8 @@ BANDS, ROWS = 24, 4
 COORDINATES = BANDS * ROWS
 #: Most members and characters of a tile.
 TILE, TILE_CHARS = 256, 8_000_000
+#: Most members of a tile of signatures.
+SIG_TILE = 1024
 #: Pairs whose signatures agree in fewer entries than this are over six standard deviations below the threshold.
 LEAST_AGREEMENT = 0.55
 
@@ -160,7 +163,7 @@ def classes(docs: DataFrame, threshold: float = THRESHOLD, weighted: bool = Fals
     bands = F.transform(F.sequence(F.lit(0), F.lit(BANDS - 1)), lambda b: F.xxhash64(b, F.slice("sig", b * ROWS + 1, F.lit(ROWS))))
     keys = sig.select("tid", F.explode(bands).alias("key"))
     shared = keys.groupBy("key").agg(F.count(F.lit(1)).alias("m"), F.min_by("tid", F.xxhash64("tid", "key")).alias("leader")).filter("m > 1")
-    keys = materialise(keys.join(shared.select("key", "leader"), "key"), tag="keys")
+    keys = materialise(keys.join(shared, "key"), tag="keys")
     star = _agree(keys.filter("tid <> leader").select(*_ordered(F.col("tid"), F.col("leader"))).distinct(), sig)
     tested = materialise(star, tag="star")
 
@@ -176,7 +179,9 @@ def classes(docs: DataFrame, threshold: float = THRESHOLD, weighted: bool = Fals
     rest = tested.select("a", "b").join(one, ["a", "b"], "left_anti")
     links = materialise(links.unionByName(_verify(materialise(_across(rest, roots), tag="pairs"), texts, threshold, weighted)), tag="links")
     roots = materialise(components(links), tag="roots")
-    links = links.unionByName(_within(materialise(components(tested), tag="supers"), roots, texts, threshold, weighted))
+    supers = materialise(components(tested), tag="supers")
+    supers = materialise(components(tested.select("a", "b").unionByName(_meetings(keys, sig, supers))), tag="supers")
+    links = links.unionByName(_within(supers, roots, texts, threshold, weighted))
     roots = materialise(components(links), tag="roots")
 
     tids = src.select("doc_id", "tid").join(roots.select(F.col("v").alias("tid"), "root"), "tid", "left").withColumn("root", F.coalesce("root", "tid"))
@@ -194,6 +199,76 @@ def _across(pairs: DataFrame, roots: DataFrame) -> DataFrame:
     return _with_root(_with_root(pairs, roots, "a"), roots, "b").filter("r_a <> r_b").select("a", "b")
 
 
+def _meetings(keys: DataFrame, sig: DataFrame, supers: DataFrame) -> DataFrame:
+    """Edges between candidate components with members of one bucket whose signatures agree enough.
+
+    Only buckets of several components take part, and no two members of one component are compared. The bucket's
+    commonest component is dealt apart from the rest: the rest meets itself and the commonest, in pairs of tiles, so
+    that a large group of near copies costs its size times the few strangers in its bucket.
+    """
+    at = keys.filter("m > 2").select("key", F.col("tid").alias("a"))  # a pair has met: one of it leads
+    at = at.join(supers.select(F.col("v").alias("a"), "root"), "a", "left").withColumn("root", F.coalesce("root", "a"))
+    per = at.groupBy("key", "root").agg(F.count(F.lit(1)).alias("m"))
+    size = per.groupBy("key").agg(F.max(F.struct("m", "root")).alias("x"), F.sum("m").alias("m")).filter("x.m < m")
+    tiles = lambda n: F.ceil(n / SIG_TILE).cast("int")
+    size = size.select("key", F.col("x.root").alias("most"), tiles(F.col("x.m")).alias("n_common"), tiles(F.col("m") - F.col("x.m")).alias("n_rest"), (F.col("m") <= SIG_TILE).alias("small"))
+    at = materialise(at.join(size, "key").join(sig.select(F.col("tid").alias("a"), "sig"), "a"), tag="mixed")
+    cell = lambda i, j: F.struct(i.cast("int").alias("i"), j.cast("int").alias("j"))
+    own = F.pmod(F.xxhash64("a"), F.when(F.col("root") == F.col("most"), F.col("n_common")).otherwise(F.col("n_rest"))).cast("int")
+    rest, common = F.sequence(F.lit(0), F.col("n_rest") - 1), F.sequence(F.lit(0), F.col("n_common") - 1)
+    ahead = F.transform(rest, lambda y: cell(-1 - own, y))  # a tile of the commonest component against each of the rest
+    among = F.concat(F.transform(rest, lambda y: cell(F.least(own, y), F.greatest(own, y))), F.transform(common, lambda x: cell(-1 - x, own)))
+    cells = F.when(F.col("small"), F.array(cell(F.lit(0), F.lit(0)))).when(F.col("root") == F.col("most"), ahead).otherwise(among)
+    at = at.select("key", "small", "root", "sig", own.alias("tile"), (F.col("root") == F.col("most")).alias("common"), F.explode(cells).alias("x")).select("*", "x.i", "x.j").drop("x")
+    # small buckets share a task
+    at = at.withColumn("lot", F.when(F.col("small"), F.shiftright("key", 48)).otherwise(F.col("key")))
+
+    def meet(pdf: pd.DataFrame) -> pd.DataFrame:
+        keep = []
+        for _, part in pdf.groupby("key", sort=False):
+            entries, (root, names) = np.stack(part["sig"].to_numpy()), pd.factorize(part["root"])
+            i, j, tile, common = part["i"].iloc[0], part["j"].iloc[0], part["tile"].to_numpy(), part["common"].to_numpy()
+            left, right = np.flatnonzero(~common), np.arange(len(part))
+            if i < 0:
+                right = np.flatnonzero(common)
+            elif i != j:
+                left, right = np.flatnonzero(tile == i), np.flatnonzero(tile == j)
+            x, y = root[left], root[right]
+            near = (agreement(entries[left], entries[right]) >= LEAST_AGREEMENT * COORDINATES) & (x[:, None] != y[None])
+            p, q = np.nonzero(near)
+            pairs = np.unique(np.minimum(x[p], y[q]) * len(names) + np.maximum(x[p], y[q]))
+            keep += [(names[k // len(names)], names[k % len(names)]) for k in forest(pairs, len(names))]
+        return pd.DataFrame(keep, columns=["a", "b"])
+
+    return materialise(at.groupBy("lot", "small", "i", "j").applyInPandas(meet, "a binary, b binary"), tag="meetings")
+
+
+def agreement(a: np.ndarray, b: np.ndarray) -> np.ndarray:
+    """Equal entries of each signature of a with each of b."""
+    out = np.zeros((len(a), len(b)), np.uint8)
+    for c in range(a.shape[1]):
+        out += a[:, c, None] == b[None, :, c]
+    return out
+
+
+def forest(pairs: np.ndarray, n: int) -> list[int]:
+    """Of pairs u * n + v of n vertices those that connect what the ones before don't."""
+    up, keep = list(range(n)), []
+
+    def top(k):
+        while up[k] != k:
+            up[k] = up[up[k]]
+            k = up[k]
+        return k
+
+    for k in pairs.tolist():
+        u, v = top(k // n), top(k % n)
+        if u != v:
+            up[v] = u
+            keep.append(k)
+    return keep
+
+
 def _within(supers: DataFrame, roots: DataFrame, texts: DataFrame, threshold: float, weighted: bool) -> DataFrame:
     """Links between classes of one candidate component, by exact comparison of all its members.
 

@@ -283,6 +283,41 @@ def test_near_duplicates(spark, docs):
     assert all(r.kept == (r.doc_id == r.class_id) for r in got)
 
 
+def test_near_duplicates_among_many_that_share_a_passage(spark):
+    rng = random.Random(3)
+    own = lambda n: [f"w{rng.randint(0, 10**9)}" for _ in range(n)]
+    rows, pairs = [], []
+    for g in range(3):  # similarity 100 / 122 of the two, 100 / 231 of either and another
+        passage = own(104)
+        rows += [(10**4 * g + i, " ".join(passage + own(120))) for i in range(1000)]
+        pairs.append((10**4 * g + 5000, 10**4 * g + 5001))
+        rows += [(k, " ".join(passage + own(11))) for k in pairs[-1]]
+    got = {r.doc_id: r.class_id for r in near_duplicates.op6(spark.createDataFrame(rows, "doc_id long, text string")).collect()}
+    assert got == {k: k for k, _ in rows} | {b: a for a, b in pairs}
+
+
+def test_members_of_a_bucket_meet_in_tiles(spark, monkeypatch):
+    monkeypatch.setattr(near_duplicates, "SIG_TILE", 4)
+    rng = np.random.default_rng(1)
+    fresh = lambda: rng.integers(-(2**31), 2**31, near_duplicates.COORDINATES).astype(np.int32)
+    sigs, root = [], {}
+    for size in (11, 1, 1, 1, 3, 2, 1, 1, 1, 1, 1):  # groups of equal signatures, one of them the bucket's commonest
+        s = fresh()
+        sigs += [s.copy() for _ in range(size)]
+    for a, b in ((0, 12), (11, 13), (14, 18)):  # groups that should be connected
+        sigs[b] = np.where(np.arange(near_duplicates.COORDINATES) < 60, sigs[a], fresh()).astype(np.int32)
+    tid = [bytes([i + 1]) for i in range(len(sigs))]
+    for lo, hi in ((0, 11), (14, 17), (17, 19)):
+        root |= {tid[i]: tid[lo] for i in range(lo, hi)}
+    keys = spark.createDataFrame([(k, t, len(tid)) for k in (7, 1 << 50) for t in tid], "key long, tid binary, m long")
+    sig = spark.createDataFrame([(t, s.tolist()) for t, s in zip(tid, sigs)], "tid binary, sig array<int>")
+    supers = spark.createDataFrame(list(root.items()), "v binary, root binary")
+    got = {frozenset((bytes(r.a), bytes(r.b))) for r in near_duplicates._meetings(keys, sig, supers).collect()}
+    top = [root.get(t, t) for t in tid]
+    want = {frozenset((top[i], top[j])) for i in range(len(tid)) for j in range(i) if top[i] != top[j] and (sigs[i] == sigs[j]).sum() >= 53}
+    assert got == want and len(want) == 3
+
+
 def test_all_similarities_agree_with_pairs():
     texts = ["a b c d e f g h", "a b c d e f g x", "a b", "", "q r s t u v q r s t u v", "a b c d e f g h"]
     for weighted in (False, True):
