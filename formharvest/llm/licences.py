@@ -1,9 +1,10 @@
 """Licence scan by a positional index of rare template words.
 
 Templates are short licence notices. Document frequencies of the templates' words are counted over the whole corpus
-(a bounded vocabulary). For each file the licence words it holds with the highest inverse frequency are looked up in the
-templates' postings; a template is proposed at the relative position on which most of its postings meet, is then read
-word by word at that position, and counts only if its mandatory phrase stands there. Base phrases are found exactly.
+(a bounded vocabulary). A template counts only where its mandatory phrase stands, so each template looks up its own
+rarest mandatory word in the file; around every phrase found, the words vote by the template's postings for its relative
+positions that cover the phrase, and the share of inverse frequency that meets decides. No template's lookup depends on
+which other notices or words the file holds. Base phrases are found exactly.
 
 Words are runs of ASCII letters and digits and of all characters beyond ASCII, after lower-casing A-Z only. Null text
 counts as empty: no places, empty labels, score 0. Repeated rows are scanned each; long texts are scanned whole.
@@ -41,7 +42,6 @@ TEMPLATES = (
     ("isc", "permission to use copy modify and or distribute this software for any purpose with or without fee is hereby granted", "with or without fee is hereby granted"),
     ("reserved", "copyright all rights reserved", "all rights reserved"),
 )
-RAREST = 12
 LEAST_SHARE = 0.6
 
 _WORD = re.compile(rb"[0-9a-z\x80-\xff]+")
@@ -78,14 +78,19 @@ class Scanner:
 
     def __init__(self, n_docs: int, df: dict[bytes, int], templates=TEMPLATES) -> None:
         self.templates = [(label, body.encode().split(), key.encode().split()) for label, body, key in templates]
-        self.postings: dict[bytes, list[tuple[int, int]]] = {}
-        for t, (_, body, _) in enumerate(self.templates):
+        self.own: list[dict[bytes, list[int]]] = []  # each template's postings
+        for _, body, _ in self.templates:
+            self.own.append({})
             for p, w in enumerate(body):
-                self.postings.setdefault(w, []).append((t, p))
-        self.idf = {w: math.log((n_docs + 1) / (df.get(w, 0) + 1)) + 1 for w in self.postings}
+                self.own[-1].setdefault(w, []).append(p)
+        self.idf = {w: math.log((n_docs + 1) / (df.get(w, 0) + 1)) + 1 for _, body, _ in self.templates for w in body}
+        self.whole = [sum(self.idf[w] for w in body) for _, body, _ in self.templates]
+        # the rarest word of each mandatory phrase, and where it first stands there
+        rare = [max(key, key=lambda w: (self.idf[w], w)) for _, _, key in self.templates]
+        self.keys = [(w, key.index(w)) for w, (_, _, key) in zip(rare, self.templates)]
         self.base = [(phrase.encode().split(), label) for phrase, label in BASE]
-        # each template needs one word of its own to be looked at: the rarest of its mandatory phrase
-        self.gates = sorted({max(key, key=lambda w: (self.idf[w], w)) for _, _, key in self.templates} | {b"license", b"reserved", b"cc"})
+        # each template needs one word of its own to be looked at
+        self.gates = sorted({*rare} | {b"license", b"reserved", b"cc"})
 
     def scan(self, text: str) -> tuple:
         """n_words, n_base, first, last, base labels, labels, score."""
@@ -96,7 +101,7 @@ class Scanner:
             return n_words, 0, None, None, "", "", 0.0
         words = _WORD.findall(raw)
         where: dict[bytes, list[int]] = {}
-        wanted = self.postings
+        wanted = self.idf
         for i, w in enumerate(words):
             if w in wanted:
                 where.setdefault(w, []).append(i)
@@ -107,22 +112,22 @@ class Scanner:
                     places.append(i)
                     base.add(label)
         labels, score = set(base), 1.0 if base else 0.0
-        rare = sorted((w for w in where), key=lambda w: (-self.idf[w], w))[: max(RAREST, 1)]
-        votes: dict[tuple[int, int], float] = {}
-        for w in rare:
-            for i in where[w]:
-                for t, p in wanted[w]:
-                    votes[t, i - p] = votes.get((t, i - p), 0.0) + self.idf[w]
-        for (t, at), _ in votes.items():
-            label, body, key = self.templates[t]
-            if label in labels and score == 1.0:
-                continue
-            lo, hi = max(0, at), min(len(words), at + len(body))
-            got = sum(self.idf[body[i - at]] for i in range(lo, hi) if words[i] == body[i - at])
-            share = got / sum(self.idf[w] for w in body)
-            if share >= LEAST_SHARE and any(words[i : i + len(key)] == key for i in range(lo, hi)):
-                labels.add(label)
-                score = max(score, min(1.0, share))
+        for (label, body, key), (rare, at), places_of, whole in zip(self.templates, self.keys, self.own, self.whole):
+            for i in where.get(rare, ()):
+                if label in labels and score == 1.0:
+                    break
+                k = i - at
+                if k < 0 or words[k : k + len(key)] != key:
+                    continue
+                votes: dict[int, float] = {}  # of positions of the template at which the phrase begins within it
+                for j in range(max(0, k - len(body) + 1), min(len(words), k + len(body))):
+                    for p in places_of.get(words[j], ()):
+                        if k - len(body) < j - p <= k:
+                            votes[j - p] = votes.get(j - p, 0.0) + self.idf[words[j]]
+                share = max(votes.values(), default=0.0) / whole
+                if share >= LEAST_SHARE:
+                    labels.add(label)
+                    score = max(score, min(1.0, share))
         show = lambda s: ",".join(sorted(s))
         return n_words, len(places), min(places, default=None), max(places, default=None), show(base), show(labels), float(score)
 

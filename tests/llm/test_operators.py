@@ -399,6 +399,19 @@ def test_licence_places(docs, odd, spark):
 # ---------------------------------------------------------------- 1
 
 
+def test_licences_of_a_file_with_all_notices(spark):
+    bodies = [body for _, body, _ in licences.TEMPLATES]
+    every = {label for label, _, _ in licences.TEMPLATES}
+    filler = " ".join(["the software is under version 2 of the and to any"] * 50)
+    rows = [(1, ". ".join(bodies)), (2, f" {filler}\n".join(reversed(bodies)))]
+    rows += [(10 + k, f"{licences.TEMPLATES[3][1]}; {b}") for k, b in enumerate(bodies)]
+    rows += [(100 + k, "licensed under the apache license, the mit license, cc by nc 4.0") for k in range(60)]  # these words are not the rarest
+    got = {r.doc_id: set(r.labels.split(",")) for r in licences.op7(spark.createDataFrame(rows, "doc_id long, text string")).collect()}
+    assert got[1] >= every and got[2] >= every
+    for k, (label, _, _) in enumerate(licences.TEMPLATES):
+        assert {"bsd", label} <= got[10 + k]
+
+
 def test_segments_against_brute_force():
     """Each maximal segment can't be made better by growing or shrinking, and the best one is the best of all."""
     rng = np.random.default_rng(6)
