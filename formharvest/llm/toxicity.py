@@ -1,12 +1,13 @@
 """Toxicity by maximum-scoring segments over token log-odds.
 
 Learning, from a bounded sample of labelled rows of the training folds, each text once: for each term (a word, or a stem
-of its first letters) the log-odds between toxic and clean documents under an informative Dirichlet prior (a share of
-the pooled counts). Terms that clearly mark toxic text keep their log-odds, a word scores as its best term, and all
+of its first letters) the log-odds between toxic and clean documents under a prior of one document a term, split by class
+size. Terms that clearly mark toxic text keep their log-odds; how clearly is chosen on texts of the training folds that
+are set aside, which also give the logistic fit. A word scores as its best term, and all
 other words score a little below zero, so that random text has negative drift. Scoring: a linear scan finds every
 maximal-scoring segment. Over random text the best segment of n tokens follows an extreme-value law whose rate is the
 positive root of E[exp(rate * score)] = 1 under the background; a segment's excess is rate * score - log(K n). Documents
-are scored from the largest excess and the sum of the significant ones by a logistic fit on the same sample.
+are scored from the largest excess and the sum of the significant ones by that fit.
 
 Labels, language, source and id never enter a score. Null text counts as empty and gets the score of no evidence; rows
 repeated are scored each; without labelled rows of both kinds every score is the prior 0.5 rounded down to 0.49.
@@ -29,8 +30,12 @@ SAMPLE_ROWS = 20_000
 MODEL_TOKENS = 20_000
 #: A worker's memo of scored words starts anew beyond this.
 MODEL_WORDS = 500_000
-PRIOR_SHARE = 0.02
-LEAST_Z = 5.0
+PRIOR_DOCS = 1.0
+#: Cut-offs of z to choose from, and the one where too few texts can be set aside to choose.
+LEAST_Z = (1.5, 2.0, 2.5, 3.0, 4.0, 5.0)
+USUAL_Z = 2.0
+#: One labelled text in so many is set aside, and the fewest of a class to choose by.
+ASIDE, LEAST_ASIDE = 4, 5
 LEAST_ODDS = 2.5
 DRIFT = -0.08
 STEMS = (4, 5)
@@ -90,6 +95,7 @@ class Model:
         self.scores, self.rate, self.k = scores, rate, k
         self.words: dict[str, float] = {}
         self.weights = np.zeros(3)
+        self.least_z = USUAL_Z
 
     def passages(self, words: list[str]) -> list[tuple[int, int, float]]:
         """Significant passages: (first word, stop, excess over what random text of this length gives)."""
@@ -151,45 +157,77 @@ def sample(docs: DataFrame, labels: DataFrame) -> DataFrame:
     return docs.select(F.col("doc_id").cast("long").alias("doc_id"), text_of().alias("t")).join(pick, "doc_id").select("t", "toxic")
 
 
+def _clear(words: DataFrame, c: str, t: str, clean: int, toxic: int) -> pd.DataFrame:
+    """The terms that mark toxic text at the lowest cut-off, clearest first: w, c, delta and z."""
+    # rates per document of each class, smoothed towards the pooled rate
+    prior = {t: PRIOR_DOCS * toxic / (clean + toxic), c: PRIOR_DOCS * clean / (clean + toxic)}
+    count = lambda n: F.col(n) + F.lit(prior[n])
+    delta = F.log(count(t) / F.lit(toxic + prior[t])) - F.log(count(c) / F.lit(clean + prior[c]))
+    z = delta / F.sqrt(1 / count(t) + 1 / count(c))
+    found = words.select("w", F.col(c).alias("c"), delta.alias("delta"), z.alias("z")).filter((F.col("z") >= min(LEAST_Z)) & (F.col("delta") >= LEAST_ODDS))
+    return found.orderBy(F.col("z").desc(), "w").limit(MODEL_TOKENS).toPandas()
+
+
+def _model(clear: pd.DataFrame, least_z: float, length: int) -> Model:
+    """The model of the terms from a cut-off on; length: words (once a text) of the clean texts."""
+    kept = clear[clear["z"] >= least_z]
+    values = np.append(np.minimum(kept["delta"].to_numpy(dtype=float), 6.0), DRIFT)
+    shares = np.append((kept["c"].to_numpy(dtype=float) + 0.5) / max(1, length), 0.0)
+    shares[-1] = max(0.0, 1 - shares.sum())
+    return Model(dict(zip(kept["w"], values.tolist())), _rate(values, shares), max(float(shares[values > 0].sum()), 1e-6))
+
+
+def _described(rows: DataFrame, models: list[Model]) -> tuple[list[np.ndarray], np.ndarray]:
+    """Features of the rows under each model, and the labels."""
+
+    def describe(frames):
+        for pdf in frames:
+            words = [tokens(t) for t in pdf["t"]]
+            x = {f"{c}{k}": v for k, m in enumerate(models) for c, v in zip("ab", np.array([m.features(w) for w in words]).reshape(-1, 2).T)}
+            yield pd.DataFrame(x | {"y": pdf["toxic"].to_numpy()})
+
+    got = rows.mapInPandas(describe, ", ".join(f"a{k} double, b{k} double" for k in range(len(models))) + ", y int").toPandas()
+    return [got[[f"a{k}", f"b{k}"]].to_numpy(dtype=float) for k in range(len(models))], got["y"].to_numpy(dtype=float)
+
+
 def fit(docs: DataFrame, labels: DataFrame) -> Model:
-    rows = sample(docs, labels).groupBy(F.md5("t").alias("key")).agg(F.first("t").alias("t"), F.max("toxic").cast("int").alias("toxic")).drop("key")
-    rows = materialise(rows, tag="labelled")
+    rows = sample(docs, labels).groupBy(F.md5("t").alias("key")).agg(F.first("t").alias("t"), F.max("toxic").cast("int").alias("toxic"))
+    rows = materialise(rows.withColumn("aside", F.crc32("key") % ASIDE == 0).drop("key"), tag="labelled")
 
     def count(frames):
         for pdf in frames:
             seen: dict[str, list[int]] = {}
-            for t, y in zip(pdf["t"], pdf["toxic"]):
+            for t, y, aside in zip(pdf["t"], pdf["toxic"], pdf["aside"]):
                 for w in {x for w in set(tokens(t)) for x in terms(w)}:
-                    seen.setdefault(w, [0, 0])[y] += 1
-            yield pd.DataFrame([(w, *n) for w, n in seen.items()], columns=["w", "clean", "toxic"])
-
-    words = materialise(rows.mapInPandas(count, "w string, clean long, toxic long").groupBy("w").agg(F.sum("clean").alias("c"), F.sum("toxic").alias("t")), tag="counts")
-    clean, toxic = rows.agg(F.count_if(F.col("toxic") == 0), F.count_if(F.col("toxic") == 1)).first()
+                    n = seen.setdefault(w, [0, 0, 0, 0])
+                    n[y] += 1
+                    n[y + 2] += not aside
+            yield pd.DataFrame([(w, *n) for w, n in seen.items()], columns=["w", "c", "t", "c0", "t0"])
+
+    counts = ("c", "t", "c0", "t0")
+    words = materialise(rows.mapInPandas(count, "w string, c long, t long, c0 long, t0 long").groupBy("w").agg(*[F.sum(n).alias(n) for n in counts]), tag="counts")
+    n = {(r["toxic"], r["aside"]): r["n"] for r in rows.groupBy("toxic", "aside").agg(F.count(F.lit(1)).alias("n")).collect()}
+    inner, aside = ([n.get((y, k), 0) for y in (0, 1)] for k in (False, True))
+    clean, toxic = inner[0] + aside[0], inner[1] + aside[1]
     if not clean or not toxic:
         model = Model({}, 1.0, 1.0)
         model.weights = np.array([-0.04, 0.0, 0.0])
         return model
-    # rates per document of each class, smoothed towards the pooled rate
-    prior = (F.col("c") + F.col("t")) * F.lit(PRIOR_SHARE)
-    rate_of = lambda n, total: (F.col(n) + prior) / F.lit(total * (1 + PRIOR_SHARE))
-    delta = F.log(rate_of("t", toxic) / rate_of("c", clean))
-    z = delta / F.sqrt(1 / (F.col("t") + prior) + 1 / (F.col("c") + prior))
-    clear = words.select("w", "c", "t", delta.alias("delta"), z.alias("z")).filter((F.col("z") >= LEAST_Z) & (F.col("delta") >= LEAST_ODDS))
-    kept = clear.orderBy(F.col("z").desc(), "w").limit(MODEL_TOKENS).toPandas()
-    values = np.append(np.minimum(kept["delta"].to_numpy(dtype=float), 6.0), DRIFT)
-    lengths = words.filter(~F.col("w").endswith("*")).agg(F.coalesce(F.sum("c"), F.lit(0))).first()[0]
-    shares = np.append((kept["c"].to_numpy(dtype=float) + 0.5) / max(1, lengths), 0.0)
-    shares[-1] = max(0.0, 1 - shares.sum())
-    rate = _rate(values, shares)
-    model = Model(dict(zip(kept["w"], values.tolist())), rate, max(float(shares[values > 0].sum()), 1e-6))
-
-    def describe(frames):
-        for pdf in frames:
-            x = [model.features(tokens(t)) for t in pdf["t"]]
-            yield pd.DataFrame(x, columns=["a", "b"]).assign(y=pdf["toxic"].to_numpy())
-
-    got = rows.mapInPandas(describe, "a double, b double, y int").toPandas()
-    model.weights = _logistic(got[["a", "b"]].to_numpy(), got["y"].to_numpy(dtype=float))
+    length = words.filter(~F.col("w").endswith("*")).agg(F.coalesce(F.sum("c"), F.lit(0)), F.coalesce(F.sum("c0"), F.lit(0))).first()
+    least_z, weights = USUAL_Z, None
+    if min(inner + aside) >= LEAST_ASIDE:
+        clear = _clear(words, "c0", "t0", *inner)
+        xs, y = _described(rows.filter("aside"), [_model(clear, z, length[1]) for z in LEAST_Z])
+        fits = [_logistic(x, y) for x in xs]
+        losses = [float(np.logaddexp(0, np.where(y > 0, -1, 1) * (w[0] + x @ w[1:])).sum()) for x, w in zip(xs, fits)]
+        best = int(np.argmin(losses))
+        least_z, weights = LEAST_Z[best], fits[best]
+    model = _model(_clear(words, "c", "t", clean, toxic), least_z, length[0])
+    model.least_z = least_z
+    if weights is None:
+        (x,), y = _described(rows, [model])
+        weights = _logistic(x, y)
+    model.weights = weights
     return model
 
 

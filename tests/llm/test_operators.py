@@ -448,6 +448,25 @@ def test_toxicity_on_planted_words(spark):
     assert all(0 <= r.score <= 1 and r.predicted == int(r.score >= 0.5) for r in out)
 
 
+def test_toxicity_in_languages_with_few_toxic_texts(spark):
+    rng = random.Random(4)
+    rows, labels = [], []
+    for i in range(700):
+        lang = "abc"[i % 3]
+        toxic = i % 21 < 3  # a hundred texts in three languages of different words
+        words = [f"{lang}{rng.choice(string.ascii_lowercase)}{rng.choice(string.ascii_lowercase)}" for _ in range(60)]
+        if toxic:
+            words[20:26] = rng.sample([f"{lang}{x}" for x in ("qworu", "xilmep", "zoctan", "vubrid", "jenfos", "kypgar", "hadlus", "womtik")], 6)
+        rows.append((i, " ".join(words), lang))
+        labels.append((i, int(toxic)))
+    d = spark.createDataFrame(rows, "doc_id long, text string, lang string")
+    got = {r.doc_id: r for r in toxicity.op1(d, spark.createDataFrame(labels, "doc_id long, toxic int")).collect()}
+    for lang in "abc":
+        found = [got[i].predicted for (i, y), r in zip(labels, rows) if r[2] == lang and y and got[i].held_out]
+        assert found and np.mean(found) >= 0.8
+    assert np.mean([got[i].predicted for i, y in labels if not y and got[i].held_out]) <= 0.05
+
+
 def test_toxicity_without_labels(spark, odd):
     none = spark.createDataFrame([], "doc_id long, quality int, toxic int")
     assert {r.predicted for r in toxicity.op1(odd, none).collect()} == {0}
