@@ -2,6 +2,8 @@
 
 from __future__ import annotations
 
+from itertools import count
+
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
@@ -9,16 +11,17 @@ from ..session import stored
 from .links import canonical, extract_links, host_of
 
 
-def link_only(pages: DataFrame, seeds: DataFrame, max_levels: int = 10) -> DataFrame:
+def link_only(pages: DataFrame, seeds: DataFrame, max_levels: int | None = None) -> DataFrame:
     """(url, level) of the pages that links alone reach from the seeds; forms are passed by.
 
-    One join a level over the link table, each level written to shared storage; ends when a level brings nothing new.
+    One join a level over the link table, each level written to shared storage; ends when a level brings nothing new, or at
+    max_levels if given.
     """
     known = pages.select(canonical(F.col("url")).alias("url")).distinct()
     links = stored(extract_links(pages).select(canonical(F.col("url")).alias("src"), "target").distinct(), "links")
     level = seeds.select(canonical(F.col("url")).alias("url")).distinct().join(known, "url", "left_semi")
     seen = stored(level.withColumn("level", F.lit(0)), "reach")
-    for n in range(1, max_levels + 1):
+    for n in count(1) if max_levels is None else range(1, max_levels + 1):
         now = seen.filter(F.col("level") == n - 1)
         new = links.join(now, F.col("src") == F.col("url"), "left_semi").select(F.col("target").alias("url")).distinct().join(known, "url", "left_semi").join(seen, "url", "left_anti")
         new = stored(new.withColumn("level", F.lit(n)), "reach")

@@ -107,7 +107,7 @@ def _roundtrip(s, d):
 
 def _html_files(s, d):
     path = _tmp(s, "html")
-    load(s, d, "pages").filter("page_id < 5").select("html").repartition(5, "html").write.text(path)
+    load(s, d, "pages").select("html").write.option("maxRecordsPerFile", 1).text(path)  # a file a page
     return s.read.text(path, wholetext=True).select(F.length("value").alias("n")).filter("n > 0").agg(F.sum("n").alias("chars"))
 
 

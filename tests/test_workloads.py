@@ -1,5 +1,9 @@
 """The workloads' relations on the smallest tables."""
 
+from pyspark.sql import functions as F
+
+from formharvest.crawl import baseline
+from formharvest.queries import registry
 from formharvest.workloads import suite
 
 
@@ -35,3 +39,15 @@ def test_answer_analysis(spark, sf):
     missed = lambda m: n[m].get(("results", "error"), 0)
     assert false("phrase, core") == 0 < false("phrase, page")
     assert missed("both") <= min(missed("phrase, core"), missed("hash"))
+
+
+def test_links_are_followed_until_nothing_is_new(spark):
+    pages = spark.createDataFrame([(f"http://s/p{k}", f'<a href="/p{k + 1}">on</a>') for k in range(13)], "url string, html string")
+    got = {r.url: r.level for r in baseline.link_only(pages, pages.filter("url = 'http://s/p0'").select("url")).collect()}
+    assert sorted(got.values()) == list(range(13))
+
+
+def test_html_files_hold_all_pages(spark, sf):
+    pages = spark.read.parquet(f"{sf}/pages.parquet")
+    want = pages.filter("html <> ''").agg(F.sum(F.length("html") + 1)).first()[0]  # each file ends with a line feed
+    assert registry()["src_html_files"][0](spark, sf).first().chars == want
