@@ -24,9 +24,14 @@ def text_of(col: str = "text"):
 
 
 def work_dir(spark: SparkSession) -> str:
-    """The shared folder that the cluster names; a temporary one only where none is set (tests, local mode)."""
+    """The shared folder that the cluster names in spark.checkpoint.dir; without one a job on a cluster stops here.
+
+    Only a local master, whose driver and executors are one process, gets a folder of its own.
+    """
     found = spark.sparkContext.getConf().get("spark.checkpoint.dir") or spark.conf.get("spark.checkpoint.dir", None)
     if not found:
+        if not spark.sparkContext.master.startswith("local"):
+            raise RuntimeError("spark.checkpoint.dir must name a folder that all executors share")
         found = tempfile.mkdtemp(prefix="formharvest-")
         spark.conf.set("spark.checkpoint.dir", found)
     return found.rstrip("/")
@@ -51,6 +56,62 @@ def discard(df: DataFrame) -> None:
         p.getFileSystem(spark.sparkContext._jsc.hadoopConfiguration()).delete(p, True)
 
 
+class Scratch:
+    """The tables that one operator writes between its steps; all but its result go at its end."""
+
+    def __init__(self) -> None:
+        self.held: list[DataFrame] = []
+
+    def keep(self, df: DataFrame) -> DataFrame:
+        self.held.append(df)
+        return df
+
+    def store(self, df: DataFrame, tag: str = "t") -> DataFrame:
+        return self.keep(materialise(df, tag=tag))
+
+    def result(self, df: DataFrame, tag: str = "result") -> DataFrame:
+        """df written; every table before it is deleted."""
+        out = materialise(df, tag=tag)
+        for x in self.held:
+            discard(x)
+        self.held = []
+        return out
+
+
+# ---------------------------------------------------------------- joins on keys that may be hot
+
+#: A key is hot beyond this many rows, or beyond one row in this share of all; so there are at most HOT_SHARE hot keys.
+HOT_ROWS, HOT_SHARE = 1000, 10_000
+
+
+def hot_keys(df: DataFrame, key: str) -> DataFrame | None:
+    """(key, parts) of the keys that hold too many rows for one task, at most HOT_SHARE of them; None if there is none."""
+    limit = max(HOT_ROWS, df.count() // HOT_SHARE)
+    many = df.filter(F.col(key).isNotNull()).groupBy(key).agg(F.count(F.lit(1)).alias("__m")).filter(F.col("__m") > limit)
+    rows = many.select(key, F.ceil(F.col("__m") / limit).cast("int").alias("__parts")).collect()
+    return df.sparkSession.createDataFrame(rows, f"{key} {dict(df.dtypes)[key]}, __parts int") if rows else None
+
+
+def hot_join(big: DataFrame, small: DataFrame, key: str, how: str = "inner", hot: DataFrame | None = None, known: bool = False) -> DataFrame:
+    """big joined with small, which has few rows a key: rows of a hot key of big are dealt over several tasks.
+
+    hot: what hot_keys() found for a stored table with the same rows a key (known: it was asked for and may be None).
+    """
+    if not known:
+        hot = hot_keys(big, key)
+    if hot is None and how == "inner":
+        return big.join(small, key)
+    number = F.monotonically_increasing_id()
+    lone = F.when(F.col(key).isNull(), F.pmod(number, F.lit(1024)))  # rows that can meet nothing go anywhere
+    if hot is None:
+        b, s = big.withColumn("__salt", F.coalesce(lone, F.lit(0)).cast("int")), small.withColumn("__salt", F.lit(0))
+    else:
+        hot = F.broadcast(hot)
+        b = big.join(hot, key, "left").withColumn("__salt", F.coalesce(lone, F.pmod(number, F.col("__parts")), F.lit(0)).cast("int")).drop("__parts")
+        s = small.join(hot, key, "left").withColumn("__salt", F.explode(F.sequence(F.lit(0), F.coalesce("__parts", F.lit(1)) - 1))).drop("__parts")
+    return b.join(s, [key, "__salt"], how).drop("__salt")
+
+
 # ---------------------------------------------------------------- hashing
 
 _IS_SPACE = np.zeros(256, bool)
@@ -157,7 +218,11 @@ def components(edges: DataFrame, a: str = "a", b: str = "b", max_rounds: int = 6
     """
     e = edges.select(F.least(a, b).alias("u"), F.greatest(a, b).alias("v")).filter("u is not null and v is not null and u <> v").distinct()
     e = materialise(e, tag="cc")
+    stats = lambda d: d.agg(F.count(F.lit(1)), F.sum(F.xxhash64("u", "v").cast("decimal(38,0)"))).first()
+    old = stats(e)
     for _ in range(max_rounds):
+        if not old[0]:
+            break
         both = e.unionByName(e.select(F.col("v").alias("u"), F.col("u").alias("v")))
         low = both.groupBy("u").agg(F.least(F.min("v"), F.col("u")).alias("m"))
         large = both.join(low, "u").filter("v > u").select(F.col("m").alias("u"), "v").filter("u <> v").distinct()
@@ -170,14 +235,15 @@ def components(edges: DataFrame, a: str = "a", b: str = "b", max_rounds: int = 6
             .filter("u <> v")
             .distinct()
         )
-        new = materialise(small, tag="cc")
-        stats = lambda d: d.agg(F.count(F.lit(1)), F.sum(F.xxhash64("u", "v").cast("decimal(38,0)"))).first()
-        done = stats(new) == stats(e)
+        grown = materialise(small, tag="cc")
+        new = stats(grown)
         discard(e)
-        e = new
+        e, done, old = grown, new == old, new
         if done:
             break
     else:
         raise RuntimeError("components did not settle")
     roots = e.groupBy("v").agg(F.min("u").alias("root"))
-    return roots.unionByName(e.select(F.col("u").alias("v"), F.col("u").alias("root")).distinct())
+    roots = materialise(roots.unionByName(e.select(F.col("u").alias("v"), F.col("u").alias("root")).distinct()), tag="roots")
+    discard(e)
+    return roots

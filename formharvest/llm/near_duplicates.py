@@ -9,21 +9,28 @@ whatever the number t of coordinates; empty coordinates let the rank bound doubl
 Bands of entries are joined. Exact copies are collapsed first. Within a bucket members meet a leader, chosen anew in
 each band; pairs whose signatures agree enough are candidates, and connect candidate components. In a bucket whose
 members are still in several components, signatures of different components are all compared, tile by tile, so that
-every two members whose signatures agree enough end in one component, whoever leads. Verified pairs form classes. A candidate component that is one class is settled, however large; in one that holds several classes all
-members are compared exactly, tile by tile, so no link is lost and no list of pairs is ever made.
+every two members whose signatures agree enough end in one component, whoever leads. Verified
+pairs form classes. A candidate component that is one class is settled, however large; in one that holds several classes
+all members are compared exactly, tile by tile, so no link is lost and no list of pairs is ever made.
+
+Texts are numbered when their signatures are written, so joins and components work on longs. Rows meet their class in
+joins that deal frequent texts, buckets and leaders over several tasks.
 
 Texts of one to four words are one shingle; texts without words (or null) link with nothing; equal texts are one class;
-repeated rows give a row each; a null doc_id stays in its class and never names one if another id can.
+repeated rows give a row each, and exactly one row of a class is kept. A class is named by its least doc_id. A null
+doc_id stays in its class and names none: a class that holds no id, or whose least id names another class too (rows of
+one id with unlike texts), has a negative class_id made of a text's digest. Columns of any name pass through the stage.
+The tables written between steps are deleted; the result's own table stays in the shared folder.
 """
 
 from __future__ import annotations
 
 import numpy as np
 import pandas as pd
-from pyspark.sql import DataFrame, Window
+from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
-from .common import batches, components, hash_windows, hash_words, materialise, mix, text_of
+from .common import WORD, Scratch, batches, components, hash_windows, hash_words, hot_join, hot_keys, materialise, mix, text_of
 
 SHINGLE = 5
 THRESHOLD = 0.8
@@ -125,17 +132,24 @@ def _sign(df: DataFrame, weighted: bool) -> DataFrame:
             for lo, hi in batches(pdf, 1_000_000, "t"):
                 part = pdf.iloc[lo:hi]
                 sig = signatures(part["t"].tolist(), weighted=weighted)
-                rows = [(k, s.view(np.int32)) for k, s in zip(part["tid"], sig) if s is not None]
+                rows = [(k, None if s is None else s.view(np.int32)) for k, s in zip(part["tid"], sig)]
                 yield pd.DataFrame(rows, columns=["tid", "sig"])
 
-    return df.select("tid", "t").mapInPandas(run, "tid binary, sig array<int>").groupBy("tid").agg(F.first("sig").alias("sig"))
+    signed = df.select("tid", "t").mapInPandas(run, "tid binary, sig array<int>").groupBy("tid").agg(F.first("sig").alias("sig"))
+    return signed.select(F.monotonically_increasing_id().alias("vid"), "tid", "sig")  # the numbers hold once written
 
 
 def _agree(pairs: DataFrame, sig: DataFrame) -> DataFrame:
     """Pairs with enough equal signature entries, and how many."""
-    a, b = (sig.select(F.col("tid").alias(c), F.col("sig").alias(f"s{c}")) for c in "ab")
+    a, b = (sig.select(F.col("vid").alias(c), F.col("sig").alias(f"s{c}")) for c in "ab")
     n = F.size(F.filter(F.zip_with("sa", "sb", lambda x, y: x == y), lambda e: e))
-    return pairs.join(a, "a").join(b, "b").select("a", "b", n.alias("n")).filter(F.col("n") >= LEAST_AGREEMENT * COORDINATES)
+    return _meet_twice(pairs, a, b).select("a", "b", n.alias("n")).filter(F.col("n") >= LEAST_AGREEMENT * COORDINATES)
+
+
+def _meet_twice(pairs: DataFrame, a: DataFrame, b: DataFrame) -> DataFrame:
+    """Stored pairs with what both ends hold; a leader of many pairs is dealt over several tasks."""
+    hot = {c: hot_keys(pairs, c) for c in "ab"}
+    return hot_join(hot_join(pairs, a, "a", hot=hot["a"], known=True), b, "b", hot=hot["b"], known=True)
 
 
 def _verify(pairs: DataFrame, texts: DataFrame, threshold: float, weighted: bool) -> DataFrame:
@@ -148,47 +162,66 @@ def _verify(pairs: DataFrame, texts: DataFrame, threshold: float, weighted: bool
                 ok = [similarity(shingles(x[at[i] : at[i + 1]]), shingles(y[bt[i] : bt[i + 1]]), weighted) >= threshold - 1e-12 for i in range(len(part))]
                 yield part.loc[ok, ["a", "b"]]
 
-    a, b = (texts.select(F.col("tid").alias(c), F.col("t").alias(f"t{c}")) for c in "ab")
-    return pairs.select("a", "b").join(a, "a").join(b, "b").select("a", "b", "ta", "tb").mapInPandas(run, "a binary, b binary")
+    a, b = (texts.select(F.col("vid").alias(c), F.col("t").alias(f"t{c}")) for c in "ab")
+    return _meet_twice(pairs, a, b).select("a", "b", "ta", "tb").mapInPandas(run, "a long, b long")
 
 
 def _ordered(a, b):
     return F.least(a, b).alias("a"), F.greatest(a, b).alias("b")
 
 
+def _digest(text) -> Column:
+    """The text's identity; a text without words is like that of the same doc_id alone."""
+    alone = F.concat(F.lit("row:"), F.coalesce(F.col("doc_id").cast("string"), F.lit("null")))
+    return F.when(text.rlike(WORD), F.unhex(F.md5(text))).otherwise(F.substring(F.unhex(F.sha2(alone, 256)), 1, 16))
+
+
 def classes(docs: DataFrame, threshold: float = THRESHOLD, weighted: bool = False, text: str = "text") -> DataFrame:
-    """doc_id, tid (digest of the text) and class_id, one row per input row."""
-    src = docs.select(F.col("doc_id").cast("long").alias("doc_id"), text_of(f"`{text}`").alias("t")).withColumn("tid", F.unhex(F.md5("t")))
-    sig = materialise(_sign(src, weighted), tag="sig")
+    """doc_id, tid (digest of the text), class_id, class_size and kept, one row per input row."""
+    scratch = Scratch()
+    store = scratch.store
+    src = docs.select(F.col("doc_id").cast("long").alias("doc_id"), text_of(f"`{text}`").alias("t")).withColumn("tid", _digest(F.col("t")))
+    sig = store(_sign(src, weighted), "sig")
     bands = F.transform(F.sequence(F.lit(0), F.lit(BANDS - 1)), lambda b: F.xxhash64(b, F.slice("sig", b * ROWS + 1, F.lit(ROWS))))
-    keys = sig.select("tid", F.explode(bands).alias("key"))
-    shared = keys.groupBy("key").agg(F.count(F.lit(1)).alias("m"), F.min_by("tid", F.xxhash64("tid", "key")).alias("leader")).filter("m > 1")
-    keys = materialise(keys.join(shared, "key"), tag="keys")
-    star = _agree(keys.filter("tid <> leader").select(*_ordered(F.col("tid"), F.col("leader"))).distinct(), sig)
-    tested = materialise(star, tag="star")
+    keys = store(sig.filter("sig is not null").select("vid", F.explode(bands).alias("key")), "bands")
+    shared = keys.groupBy("key").agg(F.count(F.lit(1)).alias("m"), F.min_by("vid", F.xxhash64("vid", "key")).alias("leader")).filter("m > 1")
+    keys = store(hot_join(keys, shared, "key"), "keys")
+    led = store(keys.filter("vid <> leader").select(*_ordered(F.col("vid"), F.col("leader"))).distinct(), "led")
+    tested = store(_agree(led, sig), "star")
 
     # texts that take part, once each
-    near = keys.select("tid").distinct()
-    texts = materialise(src.join(near, "tid", "left_semi").groupBy("tid").agg(F.first("t").alias("t")), tag="texts")
+    near = sig.select("vid", "tid").join(keys.select("vid").distinct(), "vid", "left_semi")
+    once = src.select("tid", "t").groupBy("tid").agg(F.first("t").alias("t"))
+    texts = store(once.join(near, "tid").select("vid", "t"), "texts")
 
     # the likeliest partner of each text first; most other pairs then lie within a class and need no test
     one = tested.select(F.explode(F.array(F.struct(F.col("a").alias("v"), "a", "b", "n"), F.struct(F.col("b").alias("v"), "a", "b", "n"))).alias("x")).select("x.*")
-    one = one.groupBy("v").agg(F.max(F.struct("n", "a", "b")).alias("x")).select("x.a", "x.b").distinct()
-    links = materialise(_verify(one, texts, threshold, weighted), tag="links")
-    roots = materialise(components(links), tag="roots")
+    one = store(one.groupBy("v").agg(F.max(F.struct("n", "a", "b")).alias("x")).select("x.a", "x.b").distinct(), "one")
+    links = store(_verify(one, texts, threshold, weighted), "links")
+    roots = scratch.keep(components(links))
     rest = tested.select("a", "b").join(one, ["a", "b"], "left_anti")
-    links = materialise(links.unionByName(_verify(materialise(_across(rest, roots), tag="pairs"), texts, threshold, weighted)), tag="links")
-    roots = materialise(components(links), tag="roots")
-    supers = materialise(components(tested), tag="supers")
-    supers = materialise(components(tested.select("a", "b").unionByName(_meetings(keys, sig, supers))), tag="supers")
-    links = links.unionByName(_within(supers, roots, texts, threshold, weighted))
-    roots = materialise(components(links), tag="roots")
-
-    tids = src.select("doc_id", "tid").join(roots.select(F.col("v").alias("tid"), "root"), "tid", "left").withColumn("root", F.coalesce("root", "tid"))
-    empty = F.unhex(F.md5(F.lit("")))
-    rows = tids.withColumn("root", F.when(F.col("tid") == empty, F.unhex(F.md5(F.concat(F.lit("row:"), F.coalesce(F.col("doc_id").cast("string"), F.lit("null")))))).otherwise(F.col("root")))
-    names = rows.groupBy("root").agg(F.min("doc_id").alias("class_id"), F.count(F.lit(1)).alias("class_size"))
-    return rows.join(names, "root").select("doc_id", "tid", "class_id", "class_size")
+    links = store(links.unionByName(_verify(store(_across(rest, roots), "pairs"), texts, threshold, weighted)), "links")
+    roots = scratch.keep(components(links))
+    supers = scratch.keep(components(tested))
+    supers = scratch.keep(components(tested.select("a", "b").unionByName(scratch.keep(_meetings(keys, sig, supers)))))
+    links = links.unionByName(scratch.keep(_within(supers, roots, texts, threshold, weighted)))
+    roots = scratch.keep(components(links))
+
+    # one row a text: its rows, its least id and the first row that bears it
+    rows = store(src.select(F.monotonically_increasing_id().alias("rid"), "doc_id", "tid"), "rows")
+    unit = rows.groupBy("doc_id", "tid").agg(F.min("rid").alias("rid"), F.count(F.lit(1)).alias("n"))
+    per = unit.groupBy("tid").agg(F.min(F.struct(F.col("doc_id").isNull().alias("no_id"), "doc_id", "rid")).alias("x"), F.sum("n").alias("n"))
+    per = per.join(sig.select("tid", "vid"), "tid").join(roots.select(F.col("v").alias("vid"), "root"), "vid", "left")
+    per = store(per.select("tid", F.coalesce("root", "vid").alias("root"), F.struct("x.no_id", "x.doc_id", "tid", "x.rid").alias("x"), "n"), "per-text")
+    names = per.groupBy("root").agg(F.min("x").alias("x"), F.sum("n").alias("class_size"))
+    names = store(names.select("root", "class_size", F.col("x.doc_id").alias("least"), F.col("x.tid").alias("first_tid"), F.col("x.rid").alias("kept_rid")), "names")
+    bears = names.groupBy("least").agg(F.min("first_tid").alias("bearer"))
+    names = hot_join(names, bears, "least", "left")
+    made = -1 - F.xxhash64("first_tid").bitwiseAND(F.lit((1 << 62) - 1))
+    names = names.select("root", "class_size", "kept_rid", F.when(F.col("first_tid") == F.col("bearer"), F.col("least")).otherwise(made).alias("class_id"))
+    per = store(hot_join(per.select("tid", "root"), names, "root"), "classed")
+    out = hot_join(rows, per, "tid").select("doc_id", "tid", "class_id", "class_size", (F.col("rid") == F.col("kept_rid")).alias("kept"))
+    return scratch.result(out, "classes")
 
 
 def _with_root(df: DataFrame, roots: DataFrame, col: str) -> DataFrame:
@@ -206,13 +239,13 @@ def _meetings(keys: DataFrame, sig: DataFrame, supers: DataFrame) -> DataFrame:
     commonest component is dealt apart from the rest: the rest meets itself and the commonest, in pairs of tiles, so
     that a large group of near copies costs its size times the few strangers in its bucket.
     """
-    at = keys.filter("m > 2").select("key", F.col("tid").alias("a"))  # a pair has met: one of it leads
+    at = keys.filter("m > 2").select("key", F.col("vid").alias("a"))  # a pair has met: one of it leads
     at = at.join(supers.select(F.col("v").alias("a"), "root"), "a", "left").withColumn("root", F.coalesce("root", "a"))
     per = at.groupBy("key", "root").agg(F.count(F.lit(1)).alias("m"))
     size = per.groupBy("key").agg(F.max(F.struct("m", "root")).alias("x"), F.sum("m").alias("m")).filter("x.m < m")
     tiles = lambda n: F.ceil(n / SIG_TILE).cast("int")
     size = size.select("key", F.col("x.root").alias("most"), tiles(F.col("x.m")).alias("n_common"), tiles(F.col("m") - F.col("x.m")).alias("n_rest"), (F.col("m") <= SIG_TILE).alias("small"))
-    at = materialise(at.join(size, "key").join(sig.select(F.col("tid").alias("a"), "sig"), "a"), tag="mixed")
+    at = materialise(at.join(size, "key").join(sig.select(F.col("vid").alias("a"), "sig"), "a"), tag="mixed")
     cell = lambda i, j: F.struct(i.cast("int").alias("i"), j.cast("int").alias("j"))
     own = F.pmod(F.xxhash64("a"), F.when(F.col("root") == F.col("most"), F.col("n_common")).otherwise(F.col("n_rest"))).cast("int")
     rest, common = F.sequence(F.lit(0), F.col("n_rest") - 1), F.sequence(F.lit(0), F.col("n_common") - 1)
@@ -240,7 +273,7 @@ def _meetings(keys: DataFrame, sig: DataFrame, supers: DataFrame) -> DataFrame:
             keep += [(names[k // len(names)], names[k % len(names)]) for k in forest(pairs, len(names))]
         return pd.DataFrame(keep, columns=["a", "b"])
 
-    return materialise(at.groupBy("lot", "small", "i", "j").applyInPandas(meet, "a binary, b binary"), tag="meetings")
+    return materialise(at.groupBy("lot", "small", "i", "j").applyInPandas(meet, "a long, b long"), tag="meetings")
 
 
 def agreement(a: np.ndarray, b: np.ndarray) -> np.ndarray:
@@ -277,7 +310,7 @@ def _within(supers: DataFrame, roots: DataFrame, texts: DataFrame, threshold: fl
     """
     at = _with_root(supers.select(F.col("v").alias("a"), F.col("root").alias("super")), roots, "a")
     mixed = at.groupBy("super").agg(F.min("r_a").alias("lo"), F.max("r_a").alias("hi")).filter("lo <> hi").select("super")
-    at = materialise(at.join(mixed, "super").join(texts.select(F.col("tid").alias("a"), "t"), "a"), tag="mixed")
+    at = materialise(at.join(mixed, "super").join(texts.select(F.col("vid").alias("a"), "t"), "a"), tag="mixed")
     size = at.groupBy("super").agg(F.count(F.lit(1)).alias("m"), F.sum(F.length("t")).alias("chars"))
     at = at.join(size.select("super", F.ceil(F.greatest(F.col("m") / TILE, F.col("chars") / TILE_CHARS)).cast("int").alias("tiles")), "super")
     at = at.withColumn("tile", F.pmod(F.xxhash64("a"), F.col("tiles")).cast("int")).withColumn("other", F.explode(F.sequence(F.lit(0), F.col("tiles") - 1)))
@@ -306,7 +339,7 @@ def _within(supers: DataFrame, roots: DataFrame, texts: DataFrame, threshold: fl
                 keep.append((pdf["a"].iloc[p], pdf["a"].iloc[q]))
         return pd.DataFrame(keep, columns=["a", "b"])
 
-    return materialise(at.groupBy("super", "i", "j").applyInPandas(meet, "a binary, b binary"), tag="met")
+    return materialise(at.groupBy("super", "i", "j").applyInPandas(meet, "a long, b long"), tag="met")
 
 
 def similarities(texts: list[str], weighted: bool = False) -> np.ndarray:
@@ -332,16 +365,20 @@ def similarities(texts: list[str], weighted: bool = False) -> np.ndarray:
 
 
 def op6(docs: DataFrame) -> DataFrame:
-    out = classes(docs.select("doc_id", "text"))
-    return out.select("doc_id", "class_id", "class_size", F.col("doc_id").eqNullSafe(F.col("class_id")).alias("kept"))
+    """doc_id, class_id, class_size and kept (true for one row of each class) of every row; empty tables give none."""
+    return classes(docs.select("doc_id", "text")).select("doc_id", "class_id", "class_size", "kept")
 
 
 def stage(docs: DataFrame) -> DataFrame:
-    """One row of each class: its least doc_id (of equal ids the first by text), with the columns of docs."""
+    """One row of each class with the columns of docs: that of its least doc_id, of rows alike the first by hash.
+
+    Rows of one id with unlike texts are different documents and stay. Copies of a text go before they are shuffled.
+    """
     cols = docs.columns
-    found = classes(docs.select("doc_id", "text")).select("doc_id", "tid", "class_id").filter(F.col("doc_id").eqNullSafe(F.col("class_id")))
-    found = found.groupBy("doc_id").agg(F.min("tid").alias("tid")).select(F.col("doc_id").alias("__d"), F.col("tid").alias("__t"))
-    rows = docs.select(F.struct(*cols).alias("row"), F.unhex(F.md5(text_of())).alias("tid"))
-    kept = rows.join(found, F.col("row.doc_id").eqNullSafe(F.col("__d")) & (F.col("tid") == F.col("__t")))
-    one = Window.partitionBy(F.col("row.doc_id"), "tid").orderBy(F.xxhash64("row"))
-    return kept.withColumn("n", F.row_number().over(one)).filter("n = 1").select(*[F.col(f"row.`{c}`").alias(c) for c in cols])
+    found = classes(docs.select("doc_id", "text")).filter("kept").select(F.col("tid").alias("__t"))
+    row = F.struct(*[F.col(f"`{c}`") for c in cols])
+    rows = docs.select(row.alias("row"), F.col("doc_id").cast("long").alias("doc_id"), text_of().alias("t"))
+    rows = rows.select("row", "doc_id", _digest(F.col("t")).alias("__t"))
+    first = Window.partitionBy("__t").orderBy(F.col("doc_id").asc_nulls_last(), F.xxhash64("row"))
+    one = rows.withColumn("n", F.row_number().over(first)).filter("n = 1")
+    return one.join(found, "__t").select(*[F.col(f"row.`{c}`").alias(c) for c in cols])

@@ -1,36 +1,43 @@
 """Passages of 50 or more words that occur twice or more, by sparse suffix arrays.
 
-Of every document's suffixes only those are kept that start at minimisers: places whose 16-word hash is the least of 35
-neighbouring ones. Any 50 consecutive words hold such a place, and which one depends on those words alone, so equal
-passages keep equal suffixes. The kept suffixes are sorted by their first words and neighbours compared: a suffix whose
-head occurs once is done with. For the documents that hold repeated heads, matches are extended to both sides of each:
-every alignment of 50 words about the head is compared with its neighbours in order, and alignments that repeat are
-merged into maximal passages. The union of the passages is exact (up to 64-bit hashes), with no cap on occurrences:
-only hashes are sorted, each counted by partial aggregation, and no group is ever brought together.
+Of every text's suffixes only those are kept that start at minimisers: places whose 16-word hash (the head) is the least
+of 35 neighbouring ones. Any 50 consecutive words hold the head of such a place, and which one depends on those words
+alone, so equal passages keep equal suffixes. The kept suffixes are sorted and neighbours compared; a suffix whose head
+occurs once is done with. For the others the 34 words before and behind the head are read. Suffixes alike in all of them
+are one context. Contexts are sorted once by what follows the head and once by what precedes it; what a context shares
+with its neighbours in each order is the farthest that any match of it extends to the right and to the left. Only where
+both together reach 50 words are the alignments of 50 words between these bounds compared, a context once. A context that
+occurs twice repeats as a whole. Alignments that repeat are merged into maximal passages.
+
+Sorts are by ranges of (head, words, place), so one head in a third of all rows spreads over many tasks; what stands at
+the borders of the ranges (two rows each) is compared apart. Equal texts are read once: a text of 50 words with copies
+repeats whole. The union of the passages is exact up to hashes (128 bits of a text; 64 of a head joined with 32 of each
+other word), with no cap on occurrences.
 
 Words are separated by ASCII white space. Null and short texts hold nothing; repeats inside one document count; equal
-rows repeat each other (rows with a null doc_id too). Documents without repeats give no row.
+rows (same id and text) repeat each other and give their passage once; a null doc_id stays null. Documents without repeats
+give no row, nor do empty tables.
 """
 
 from __future__ import annotations
 
 import numpy as np
 import pandas as pd
+from pyspark import TaskContext
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
-from pyspark.sql.types import BooleanType
 
-from .common import batches, discard, hash_windows, hash_words, materialise, mix, text_of
+from .common import WORD, Scratch, batches, hash_windows, hash_words, hot_join, mix, text_of
 
 LEAST = 50
 HEAD = 16
 SPAN = LEAST - HEAD + 1
-#: Bits of the filter that keeps rows without repeats out of the shuffle.
-SCREEN = 1 << 22
+#: Words before and behind a head that an alignment about it can reach.
+REACH = LEAST - HEAD
 
 
 def minimisers(heads: np.ndarray, span: int = SPAN) -> np.ndarray:
-    """Places of the least hash (the rightmost of equals) in every `span` neighbouring ones, ascending.
+    """Places of the least hash (all of equals) in every `span` neighbouring ones, ascending.
 
     Blocks of `span` are swept forwards and backwards; two running minima cover every window.
     """
@@ -57,85 +64,185 @@ def _covers(heads: np.ndarray, least: np.ndarray, span: int) -> np.ndarray:
     return np.maximum(back[:n], ahead[span - 1 : span - 1 + n]) == heads
 
 
-def suffixes(docs: DataFrame) -> DataFrame:
-    """(row, head) of the kept suffixes; a row's equal heads come once with their number."""
+def suffixes(texts: DataFrame) -> DataFrame:
+    """(text, place, head) of the kept suffixes of texts(tid, t)."""
 
     def run(frames):
         for pdf in frames:
             for lo, hi in batches(pdf, 1_000_000, "t"):
                 words, at = hash_words(pdf["t"].iloc[lo:hi].tolist())
-                rows, heads = [], []
-                for key, a, b in zip(pdf["rid"].iloc[lo:hi], at[:-1], at[1:]):
+                rows, places, heads = [], [], []
+                for key, a, b in zip(pdf["tid"].iloc[lo:hi], at[:-1], at[1:]):
                     if b - a >= LEAST:
                         h = mix(hash_windows(words[a:b], HEAD))
-                        h = h[minimisers(h)]
-                        rows.append(np.full(len(h), key, np.int64))
-                        heads.append(h.view(np.int64))
+                        p = minimisers(h)
+                        rows.append(np.full(len(p), key, np.int64))
+                        places.append(p.astype(np.int32))
+                        heads.append(h[p].view(np.int64))
                 if rows:
-                    yield pd.DataFrame({"rid": np.concatenate(rows), "head": np.concatenate(heads)})
+                    yield pd.DataFrame({"tid": np.concatenate(rows), "place": np.concatenate(places), "head": np.concatenate(heads)})
 
-    return docs.select("rid", "t").mapInPandas(run, "rid long, head long")
+    return texts.select("tid", "t").mapInPandas(run, "tid long, place int, head long")
 
 
-def _alignments(docs: DataFrame) -> DataFrame:
-    """(row, place, hash) of every 50 words about the repeated heads of each row."""
+_BEFORE = mix(np.arange(201, 201 + REACH, dtype=np.uint64) * np.uint64(0xD1B54A32D192ED03)) | np.uint64(1)
+_BEHIND = mix(np.arange(301, 301 + REACH, dtype=np.uint64) * np.uint64(0xD1B54A32D192ED03)) | np.uint64(1)
+
+
+def contexts(texts: DataFrame) -> DataFrame:
+    """(text, place, head, before, behind, b, f) of the suffixes at `places` of texts(tid, t, places).
+
+    before: the words before the head as 32-bit hashes, the nearest first; behind: those that follow it; 0 beyond the text, of which b and f
+    words are inside.
+    """
 
     def run(frames):
         for pdf in frames:
             for lo, hi in batches(pdf, 500_000, "t"):
                 words, at = hash_words(pdf["t"].iloc[lo:hi].tolist())
-                rows, places, hashes = [], [], []
-                for key, known, a, b in zip(pdf["rid"].iloc[lo:hi], pdf["heads"].iloc[lo:hi], at[:-1], at[1:]):
-                    heads = mix(hash_windows(words[a:b], HEAD))
-                    hit = np.flatnonzero(np.isin(heads, np.asarray(known, np.int64).view(np.uint64)))
-                    mark = np.zeros(len(heads) + 1, np.int64)
-                    np.add.at(mark, np.maximum(hit - (SPAN - 1), 0), 1)
-                    np.add.at(mark, hit + 1, -1)
-                    full = hash_windows(words[a:b], LEAST)
-                    p = np.flatnonzero(np.cumsum(mark)[: len(full)] > 0)
-                    rows.append(np.full(len(p), key, np.int64))
-                    places.append(p.astype(np.int32))
-                    hashes.append(mix(full[p]).view(np.int64))
-                yield pd.DataFrame({"rid": np.concatenate(rows), "place": np.concatenate(places), "h": np.concatenate(hashes)})
-
-    return docs.select("rid", "t", "heads").mapInPandas(run, "rid long, place int, h long")
-
-
-def _screened(src: DataFrame, per_row: DataFrame) -> DataFrame:
-    """src without most rows that per_row doesn't hold: a bit for each residue of their ids, a filter of fixed size.
-
-    It only saves shuffling texts; rows that pass by chance go in the join.
-    """
-    held = np.zeros(SCREEN, bool)
-    held[per_row.select(F.pmod("rid", F.lit(SCREEN)).cast("int").alias("k")).distinct().toPandas()["k"].to_numpy(dtype=np.int64)] = True
-    bits = np.packbits(held)
+                out = []
+                for key, places, a, b in zip(pdf["tid"].iloc[lo:hi], pdf["places"].iloc[lo:hi], at[:-1], at[1:]):
+                    p = np.sort(np.asarray(places, np.int64))
+                    short = np.maximum((words[a:b] >> np.uint64(32)).astype(np.uint32), np.uint32(1))
+                    wide = np.concatenate([np.zeros(REACH, np.uint32), short, np.zeros(REACH, np.uint32)])
+                    before = wide[p[:, None] + np.arange(REACH - 1, -1, -1)]
+                    behind = wide[p[:, None] + REACH + HEAD + np.arange(REACH)]
+                    head = mix(hash_windows(words[a:b], HEAD))[p].view(np.int64)
+                    out.append(pd.DataFrame({"tid": key, "place": p.astype(np.int32), "head": head, "before": [x.tobytes() for x in before], "behind": [x.tobytes() for x in behind], "b": (before != 0).sum(1).astype(np.int32), "f": (behind != 0).sum(1).astype(np.int32)}))
+                yield pd.concat(out)
+
+    return texts.select("tid", "t", "places").mapInPandas(run, "tid long, place int, head long, before binary, behind binary, b int, f int")
+
+
+def _words(column) -> np.ndarray:
+    return np.frombuffer(b"".join(column), np.uint32).reshape(-1, REACH)
+
+
+def alignments(ctx: DataFrame) -> DataFrame:
+    """(head, ctx, d, key): for each context the alignments of 50 words that begin d words before the head, if a match may reach them."""
+
+    def run(frames):
+        for pdf in frames:
+            if not len(pdf):
+                continue
+            before, behind = (mix(_words(pdf[c])) for c in ("before", "behind"))
+            zero = np.zeros((len(pdf), 1), np.uint64)
+            left = np.concatenate([zero, np.cumsum(before * _BEFORE, axis=1, dtype=np.uint64)], axis=1)
+            right = np.concatenate([zero, np.cumsum(behind * _BEHIND, axis=1, dtype=np.uint64)], axis=1)
+            d = np.arange(REACH + 1)
+            fits = (d >= REACH - pdf["right"].to_numpy()[:, None]) & (d <= pdf["left"].to_numpy()[:, None])
+            row, d = np.nonzero(fits)
+            key = mix(left[row, d] + right[row, REACH - d] + d.astype(np.uint64)).view(np.int64)
+            yield pd.DataFrame({"head": pdf["head"].to_numpy()[row], "ctx": pdf["ctx"].to_numpy()[row], "d": d.astype(np.int32), "key": key})
+
+    return ctx.select("head", "ctx", "before", "behind", "left", "right").mapInPandas(run, "head long, ctx long, d int, key long")
+
+
+# ---------------------------------------------------------------- sorted neighbours
+
+
+def shared_words(a: np.ndarray, b: np.ndarray) -> np.ndarray:
+    """Words that the rows of two arrays share from their beginning on; 0 is beyond a text and equals nothing."""
+    same = (a == b) & (a != 0)
+    return np.where(same.all(axis=1), a.shape[1], np.argmin(same, axis=1)).astype(np.int32)
 
-    @F.pandas_udf(BooleanType())
-    def may_hold(rid: pd.Series) -> pd.Series:
-        k = rid.to_numpy() % SCREEN
-        return pd.Series((bits[k >> 3] >> (7 - (k & 7)).astype(np.uint8) & 1).astype(bool))
 
-    return src.filter(may_hold("rid"))
+def _match(a: pd.DataFrame, b: pd.DataFrame, same: list[str], along: str | None) -> np.ndarray:
+    """Of each row of a and that of b: words shared in `along`, 0 without it, -1 where `same` differs."""
+    pair = np.logical_and.reduce([a[c].to_numpy() == b[c].to_numpy() for c in same])
+    n = np.where(pair, 0, -1).astype(np.int32)
+    if along and pair.any():
+        n[pair] = shared_words(_words(a[along].to_numpy()[pair]), _words(b[along].to_numpy()[pair]))
+    return n
+
+
+def neighbour_match(df: DataFrame, same: list[str], along: str | None, rest: list[str], out: str, scratch: Scratch) -> DataFrame:
+    """df with `out`: the most words that a row shares in `along` with another row alike in `same`; -1 if there is none.
+
+    Rows are sorted by same, along and rest, which tell rows apart; of all rows alike in `same` one of the two beside a
+    row shares the most with it. Without `along` 0 says that there is another row. The first and the last row of each
+    range of the sort are compared with those of the ranges beside it in a second step of two rows a range.
+    """
+    spark = df.sparkSession
+    keys = [*same, *([along] if along else []), *rest]
+    parts = max(int(spark.conf.get("spark.sql.shuffle.partitions")), df.count() // 2_000_000)
+    ordered = df.repartitionByRange(parts, *keys).sortWithinPartitions(*keys)
+
+    def compare(frames):
+        part, held, held_best, held_edge = TaskContext.get().partitionId(), None, -1, True
+        for pdf in frames:
+            if not len(pdf):
+                continue
+            pdf = pdf if held is None else pd.concat([held, pdf], ignore_index=True)
+            best, edge = np.full(len(pdf), -1, np.int32), np.zeros(len(pdf), bool)
+            best[0], edge[0] = held_best, held_edge
+            n = _match(pdf.iloc[:-1], pdf.iloc[1:], same, along)
+            best[1:] = n
+            best[:-1] = np.maximum(best[:-1], n)
+            yield pdf.assign(**{out: best, "__part": part, "__edge": edge}).iloc[:-1]
+            held, held_best, held_edge = pdf.iloc[[-1]], int(best[-1]), bool(edge[-1])
+        if held is not None:
+            yield held.assign(**{out: np.int32(held_best), "__part": part, "__edge": True})
+
+    fields = ", ".join(f"{n} {t}" for n, t in df.dtypes)
+    found = scratch.store(ordered.mapInPandas(compare, f"{fields}, {out} int, __part int, __edge boolean"), "sorted")
+
+    def meet(pdfs):
+        pdf = pd.concat(list(pdfs) or [pd.DataFrame()], ignore_index=True)
+        if len(pdf):
+            best = pdf[out].to_numpy().copy()
+            if len(pdf) > 1:
+                n = _match(pdf.iloc[:-1], pdf.iloc[1:], same, along)
+                best[1:], best[:-1] = np.maximum(best[1:], n), np.maximum(best[:-1], n)
+            yield pdf.assign(**{out: best})
+
+    edges = found.filter("__edge").orderBy("__part", *keys).coalesce(1).drop("__edge").mapInPandas(meet, f"{fields}, {out} int, __part int")
+    return found.filter("not __edge").drop("__edge", "__part").unionByName(edges.drop("__part"))
+
+
+# ---------------------------------------------------------------- passages
 
 
 def passages(docs: DataFrame, text: str = "text") -> DataFrame:
     """doc_id, start_word and n_words of every maximal repeated passage of every document."""
+    scratch = Scratch()
+    store = scratch.store
     src = docs.select(F.col("doc_id").cast("long").alias("doc_id"), text_of(f"`{text}`").alias("t"))
-    src = src.withColumn("rid", F.xxhash64("doc_id", "t"))  # equal rows share it and repeat each other
-    kept = materialise(suffixes(src), tag="heads")
-    repeated = kept.groupBy("head").agg(F.count(F.lit(1)).alias("n")).filter("n > 1").select("head")
-    per_row = materialise(kept.join(repeated, "head", "left_semi").groupBy("rid").agg(F.collect_set("head").alias("heads")), tag="per-row")
-    discard(kept)
-    found = materialise(_alignments(_screened(src, per_row).join(per_row, "rid")), tag="aligned")
-    discard(per_row)
-    twice = found.groupBy("h").agg(F.count(F.lit(1)).alias("n")).filter("n > 1").select("h")
-    hits = found.join(twice, "h", "left_semi").select("rid", "place").distinct()
-    along = Window.partitionBy("rid").orderBy("place")
-    hits = hits.withColumn("new", (F.col("place") > F.lag("place", 1, -LEAST - 1).over(along) + LEAST).cast("int"))
-    hits = hits.withColumn("k", F.sum("new").over(along))
-    spans = hits.groupBy("rid", "k").agg(F.min("place").cast("long").alias("start_word"), (F.max("place") - F.min("place") + LEAST).cast("long").alias("n_words"))
-    return spans.join(src.select("rid", "doc_id").distinct(), "rid").select("doc_id", "start_word", "n_words")
+    src = src.withColumn("same", F.unhex(F.md5("t"))).filter(F.regexp_count("t", F.lit(WORD)) >= LEAST)
+    texts = src.groupBy("same").agg(F.first("t").alias("t"), F.count(F.lit(1)).alias("n"))
+    texts = store(texts.select(F.monotonically_increasing_id().alias("tid"), "same", "n", F.regexp_count("t", F.lit(WORD)).alias("n_words"), "t"), "texts")
+
+    # suffixes whose head another suffix has too
+    again = neighbour_match(store(suffixes(texts), "suffixes"), ["head"], None, ["tid", "place"], "again", scratch).filter("again >= 0")
+    places = again.groupBy("tid").agg(F.collect_list("place").alias("places"))
+    seen = store(contexts(texts.select("tid", "t").join(places, "tid")).withColumn("ctx", F.xxhash64("before", "behind", "head")), "contexts")
+
+    # each context once, and how far any other one of its head matches to either side
+    ctx = seen.groupBy("head", "ctx").agg(F.first("before").alias("before"), F.first("behind").alias("behind"), F.first("b").alias("b"), F.first("f").alias("f"), F.count(F.lit(1)).alias("n"))
+    ctx = store(neighbour_match(store(ctx, "distinct"), ["head"], "behind", ["before", "ctx"], "right", scratch), "right")
+    ctx = store(neighbour_match(ctx, ["head"], "before", ["behind", "ctx"], "left", scratch), "both")
+    near = alignments(ctx.filter(F.col("left") + F.col("right") >= REACH))
+    hits = neighbour_match(store(near, "alignments"), ["head", "key"], None, ["ctx", "d"], "again", scratch).filter("again >= 0")
+    by_d = Window.partitionBy("head", "ctx").orderBy("d")
+    runs = hits.join(ctx.filter("n > 1").select("head", "ctx"), ["head", "ctx"], "left_anti").select("head", "ctx", "d", (F.col("d") - F.row_number().over(by_d)).alias("run"))
+    runs = runs.groupBy("head", "ctx", "run").agg(F.min("d").alias("least"), F.max("d").alias("most")).drop("run")
+    whole = ctx.filter("n > 1").filter(F.col("b") + F.col("f") >= REACH).select("head", "ctx", (REACH - F.col("f")).alias("least"), F.col("b").alias("most"))
+    pair = F.struct("head", "ctx").alias("suffix")
+    runs = store(runs.unionByName(whole).select(pair, "least", "most"), "runs")
+
+    # intervals of each text, merged; a text with copies repeats whole
+    at = hot_join(store(seen.select("tid", "place", pair), "places"), runs, "suffix")
+    at = at.select("tid", (F.col("place") - F.col("most")).alias("lo"), (F.col("place") - F.col("least") + LEAST).alias("hi")).distinct()
+    along = Window.partitionBy("tid").orderBy("lo", "hi")
+    at = at.withColumn("new", F.coalesce(F.col("lo") > F.max("hi").over(along.rowsBetween(Window.unboundedPreceding, -1)), F.lit(True)).cast("int"))
+    at = at.withColumn("k", F.sum("new").over(along)).groupBy("tid", "k").agg(F.min("lo").alias("lo"), F.max("hi").alias("hi"))
+    single = texts.filter("n = 1").select("tid", "same").join(at, "tid").select("same", "lo", "hi")
+    spans = store(single.unionByName(texts.filter("n > 1").select("same", F.lit(0).alias("lo"), F.col("n_words").alias("hi"))), "spans")
+    rows = store(src.select("doc_id", "same").distinct(), "rows")
+    out = hot_join(rows, spans, "same").select("doc_id", F.col("lo").cast("long").alias("start_word"), (F.col("hi") - F.col("lo")).cast("long").alias("n_words"))
+    return scratch.result(out, "passages")
 
 
 def op8(docs: DataFrame) -> DataFrame:
+    """doc_id, start_word and n_words of every maximal repeated passage."""
     return passages(docs.select("doc_id", "text"))

@@ -1,14 +1,17 @@
 """Secret scan in DataFrame functions only: fixed patterns, and a battery of randomness tests for unlabelled strings.
 
-Candidates are runs of 16 or more key-like characters. For each the encoding is inferred (hex, base 32, upper-case
-base 36, base 64) and three tests look for departures from uniformly drawn characters: chi-squared over the alphabet,
+Candidates are runs of 16 or more key-like characters, with padding. For each the encoding is inferred (the narrowest
+alphabet that holds it: digits, hex, letters or base 32 or base 36 of one case, letters of both, base 62, base 64) and
+three tests look for departures from uniformly drawn characters: chi-squared over the alphabet,
 Wald-Wolfowitz runs about the alphabet's middle, and lag-one serial correlation of alphabet positions. A string that any
 test rejects (Bonferroni) isn't random. What passes must also be unlike ordinary long words: its chi-squared is compared
-with that of all-letter candidates of its length class over the whole corpus, and a false-discovery rule per length class
-(Benjamini-Hochberg on a fixed grid of the statistic) sets the cut-off, so that the share of ordinary words among what is
-reported stays bounded at every length.
+with that which the all-letter candidates of its length class, over the whole corpus, would have in its alphabet, and a
+false-discovery rule per length class and encoding (Benjamini-Hochberg on a fixed grid of the statistic) sets the
+cut-off, so that the share of ordinary words among what is reported stays bounded at every length. So short strings of
+letters alone are reported only where few ordinary words are as long.
 
-Null text counts as empty; ties can't occur between spans of one kind; repeated rows are scanned each.
+Null text counts as empty; ties can't occur between spans of one kind; repeated rows are scanned each; empty tables give
+no rows; columns of any name pass through.
 """
 
 from __future__ import annotations
@@ -26,13 +29,22 @@ ACCESS = r"AKIA[A-Z0-9]{12,}"
 HEX = r"[0-9a-f]{32,}"
 KINDS = ("assign", "access", "hex", "random")
 
-CANDIDATE = r"(?<![\p{L}\p{N}+/_-])[A-Za-z0-9+/_-]{16,}(?![\p{L}\p{N}+/_-])"
+CANDIDATE = r"(?<![\p{L}\p{N}+/_-])[A-Za-z0-9+/_-]{16,}={0,2}(?![\p{L}\p{N}+/_-])"
 LENGTHS = (16, 20, 24, 32, 48, 64)
+# Alphabets, the narrowest first.
+_UPPER, _LOWER, _DIGITS = "ABCDEFGHIJKLMNOPQRSTUVWXYZ", "abcdefghijklmnopqrstuvwxyz", "0123456789"
 ALPHABETS = {
+    "digits": (r"^[0-9]+$", _DIGITS),
     "hex": (r"^([0-9a-f]+|[0-9A-F]+)$", "0123456789abcdef"),
-    "base32": (r"^[A-Z2-7]+$", "ABCDEFGHIJKLMNOPQRSTUVWXYZ234567"),
-    "base36": (r"^[A-Z0-9]+$", "ABCDEFGHIJKLMNOPQRSTUVWXYZ0123456789"),
-    "base64": (r"^[A-Za-z0-9+/_-]+$", "ABCDEFGHIJKLMNOPQRSTUVWXYZabcdefghijklmnopqrstuvwxyz0123456789+/"),
+    "upper": (r"^[A-Z]+$", _UPPER),
+    "lower": (r"^[a-z]+$", _LOWER),
+    "base32": (r"^[A-Z2-7]+$", _UPPER + "234567"),
+    "base32_lower": (r"^[a-z2-7]+$", _LOWER + "234567"),
+    "base36": (r"^[A-Z0-9]+$", _UPPER + _DIGITS),
+    "base36_lower": (r"^[a-z0-9]+$", _LOWER + _DIGITS),
+    "letters": (r"^[A-Za-z]+$", _UPPER + _LOWER),
+    "base62": (r"^[A-Za-z0-9]+$", _UPPER + _LOWER + _DIGITS),
+    "base64": (r"^[A-Za-z0-9+/_-]+$", _UPPER + _LOWER + _DIGITS + "+/"),
 }
 ALPHA, FALSE_DISCOVERIES = 0.001, 0.01
 
@@ -89,13 +101,19 @@ def let(value: Column, f) -> Column:
     return F.transform(F.array(value), f)[0]
 
 
+def chi_z(squares, n, m):
+    """Standardised chi-squared of n characters with this sum of squared counts, drawn from m."""
+    return (m / n * squares - n - (m - 1)) / F.sqrt(2 * (m - 1) * (n - 1) / n)
+
+
 def battery(word: Column) -> Column:
-    """struct(encoding, n, z_chi, z_runs, z_serial) of a candidate; null where no encoding fits."""
+    """struct(encoding, n, squares, z_chi, z_runs, z_serial) of a candidate: encoding is its number among ALPHABETS."""
+    word = F.regexp_replace(word, "=+$", "")
     name = alphabet = shown = None
-    for key, (pattern, letters) in reversed(ALPHABETS.items()):
+    for number, (key, (pattern, letters)) in reversed(list(enumerate(ALPHABETS.items()))):
         w = F.lower(word) if key == "hex" else F.translate(word, "-_", "+/") if key == "base64" else word
         fits = word.rlike(pattern)
-        name = F.when(fits, F.lit(key)) if name is None else F.when(fits, F.lit(key)).otherwise(name)
+        name = F.when(fits, F.lit(number)) if name is None else F.when(fits, F.lit(number)).otherwise(name)
         alphabet = F.when(fits, F.lit(letters)) if alphabet is None else F.when(fits, F.lit(letters)).otherwise(alphabet)
         shown = F.when(fits, w) if shown is None else F.when(fits, w).otherwise(shown)
 
@@ -114,12 +132,12 @@ def battery(word: Column) -> Column:
 
     def tested(s):
         m, n = s["m"], s["n"]
-        chi = (m / n * s["squares"] - n - (m - 1)) / F.sqrt(2 * (m - 1) * (n - 1) / n)
+        chi = chi_z(s["squares"], n, m)
         mean = 1 + 2 * s["high"] * (n - s["high"]) / n
         var = (mean - 1) * (mean - 2) / (n - 1)
         z_runs = F.when(var > 0, (s["runs"] - mean) / F.sqrt(F.greatest(var, F.lit(1e-9)))).otherwise(F.lit(9.0))
         z_serial = s["serial"] / ((m * m - 1) / 12 * F.sqrt(n - 1))
-        return F.struct(s["name"].alias("encoding"), n.alias("n"), chi.alias("z_chi"), z_runs.alias("z_runs"), z_serial.alias("z_serial"))
+        return F.struct(s["name"].alias("encoding"), n.alias("n"), s["squares"].alias("squares"), chi.alias("z_chi"), z_runs.alias("z_runs"), z_serial.alias("z_serial"))
 
     first = F.struct(name.alias("name"), alphabet.alias("alphabet"), shown.alias("w"))
     return let(let(let(first, places), counted), tested)
@@ -144,39 +162,49 @@ def _is_word(word: Column) -> Column:
     return word.rlike("^([A-Z]?[a-z]+|[A-Z]+)$")
 
 
-def thresholds(docs: DataFrame, text: str = "text") -> dict[int, tuple[float, float, float]]:
-    """Per length class: mean and spread of ordinary words' chi z, and the largest chi z to report.
+#: Chance that two letters of ordinary English text are equal: the reference of length classes with too few words.
+COINCIDENCE, LEAST_WORDS = 0.066, 30
+
 
-    One pass over all texts; what reaches the driver is bounded by length classes times grid steps.
+def thresholds(docs: DataFrame, text: str = "text") -> dict[tuple[int, int], float]:
+    """The largest chi z to report by length class and encoding (as numbers); -inf where nothing can be told apart.
+
+    One pass over all texts; what reaches the driver is bounded by length classes, encodings and grid steps.
     """
     t = text_of(f"`{text}`")
     words = docs.filter(t.rlike(CANDIDATE)).select(F.explode(candidates(t)).alias("s")).select(F.col("s.word").alias("word"))
     tested = words.select(_is_word(F.col("word")).alias("plain"), battery(F.col("word")).alias("b")).withColumn("k", length_class(F.col("b.n")))
-    # the spread of ordinary words and the histogram of what isn't one, in steps of z, from the same pass
+    size = [len(letters) for _, letters in ALPHABETS.values()]
+    # ordinary words in every alphabet, and the histogram of all candidates in steps of z, from the same pass
     step = F.greatest(F.lit(-100), F.least(F.lit(1000), F.floor(F.col("b.z_chi") * 10)))
-    rows = tested.groupBy("k", "plain", step.alias("z"), (uniform_p(F.col("b")) >= ALPHA).alias("random")).agg(F.count(F.lit(1)).alias("n"), F.sum("b.z_chi").alias("s"), F.sum(F.col("b.z_chi") * F.col("b.z_chi")).alias("ss")).collect()
+    sums = [f(chi_z(F.col("b.squares"), F.col("b.n"), float(m))).alias(f"{c}{m}") for m in sorted(set(size)) for c, f in (("s", F.sum), ("q", lambda z: F.sum(z * z)))]
+    rows = tested.groupBy("k", "plain", F.col("b.encoding").alias("e"), step.alias("z"), (uniform_p(F.col("b")) >= ALPHA).alias("random")).agg(F.count(F.lit(1)).alias("n"), *sums).collect()
     out = {}
-    for k in range(len(LENGTHS)):
-        n, s, ss = (sum(r[c] for r in rows if r["k"] == k and r["plain"]) for c in ("n", "s", "ss"))
-        mean = s / n if n >= 30 else 4.0 + k
-        spread = max(1.0, math.sqrt(max(0.0, ss / n - mean * mean))) if n >= 30 else 2.0
-        tail = lambda z: 0.5 * math.erfc((mean - z) / spread / math.sqrt(2))
-        total, seen, cut = sum(r["n"] for r in rows if r["k"] == k), 0, -math.inf
-        for z in sorted({r["z"] for r in rows if r["k"] == k}):
-            seen += sum(r["n"] for r in rows if r["k"] == k and r["z"] == z and r["random"] and not r["plain"])
-            if tail((z + 1) / 10) * total <= FALSE_DISCOVERIES * seen:
-                cut = (z + 1) / 10
-        out[k] = (mean, spread, cut)
+    for k, least in enumerate(LENGTHS):
+        plain = [r for r in rows if r["k"] == k and r["plain"]]
+        n = sum(r["n"] for r in plain)
+        for e, m in enumerate(size):
+            cell = [r for r in rows if r["k"] == k and r["e"] == e]
+            # words can't have fewer equal letters than the language: below that random letters are among the reference
+            mean, spread = (least - 1) * (COINCIDENCE * m - 1) / math.sqrt(2 * (m - 1) * (least - 1) / least), 2.0
+            if n >= LEAST_WORDS and (found := sum(r[f"s{m}"] for r in plain) / n) >= mean:
+                mean, spread = found, max(1.0, math.sqrt(max(0.0, sum(r[f"q{m}"] for r in plain) / n - found * found)))
+            total, seen, cut = sum(r["n"] for r in cell), 0, -math.inf
+            for z in sorted({r["z"] for r in cell}):
+                seen += sum(r["n"] for r in cell if r["z"] == z and r["random"])
+                if 0.5 * math.erfc((mean - (z + 1) / 10) / spread / math.sqrt(2)) * total <= FALSE_DISCOVERIES * seen:
+                    cut = (z + 1) / 10
+            out[k, e] = cut
     return out
 
 
-def random_spans(text: Column, limits: dict[int, tuple[float, float, float]], base: Column) -> Column:
+def random_spans(text: Column, limits: dict[tuple[int, int], float], base: Column) -> Column:
     """Candidates that the battery and the cut-offs report, without those that touch a base span."""
 
-    cuts = F.array(*[F.lit(float(limits[k][2])) for k in range(len(LENGTHS))])
-    fresh = F.filter(candidates(text), lambda s: ~_is_word(s["word"]) & ~s["word"].rlike("^[0-9]+$") & ~F.exists(base, lambda o: (o["start"] < s["stop"]) & (s["start"] < o["stop"])))
+    cuts = F.array(*[F.lit(float(limits[k, e])) for k in range(len(LENGTHS)) for e in range(len(ALPHABETS))])
+    fresh = F.filter(candidates(text), lambda s: ~F.exists(base, lambda o: (o["start"] < s["stop"]) & (s["start"] < o["stop"])))
     tested = F.transform(fresh, lambda s: F.struct(s.alias("s"), battery(s["word"]).alias("b")))
-    good = F.filter(tested, lambda x: (x["b"]["z_chi"] < F.element_at(cuts, length_class(x["b"]["n"]) + 1)) & (uniform_p(x["b"]) >= ALPHA))
+    good = F.filter(tested, lambda x: (x["b"]["z_chi"] < F.element_at(cuts, length_class(x["b"]["n"]) * len(ALPHABETS) + x["b"]["encoding"] + 1)) & (uniform_p(x["b"]) >= ALPHA))
     return F.transform(good, lambda x: x["s"])
 
 
@@ -194,6 +222,7 @@ def _listed(spans: Column) -> Column:
 
 
 def op2(docs: DataFrame) -> DataFrame:
+    """doc_id, n_assign, n_access, n_hex, base_sha256 and spans of every row."""
     df = scan(docs.select("doc_id", "text"))
     count = lambda kind: F.size(F.filter("base", lambda s: s["kind"] == kind)).cast("long")
     return df.select("row.doc_id", count(0).alias("n_assign"), count(1).alias("n_access"), count(2).alias("n_hex"), F.sha2(_listed(F.col("base")), 256).alias("base_sha256"), _listed(F.col("spans")).alias("spans"))

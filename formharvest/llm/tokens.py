@@ -149,7 +149,7 @@ def pretokens(pieces: list[str]) -> tuple[list[str], np.ndarray]:
 # ---------------------------------------------------------------- byte transducer
 
 
-def _byte_chars() -> dict[str, int]:
+def byte_chars() -> dict[str, int]:
     """The printable stand-ins that byte-level vocabularies use for the 256 bytes."""
     plain = [*range(33, 127), *range(161, 173), *range(174, 256)]
     rest = [b for b in range(256) if b not in set(plain)]
@@ -161,7 +161,7 @@ class ByteTransducer:
 
     def __init__(self, spec: str) -> None:
         model = json.loads(spec)["model"]
-        of = _byte_chars()
+        of = byte_chars()
         raw = lambda t: bytes(of[c] for c in t)
         self.ids = {raw(t): i for t, i in model["vocab"].items()}
         pairs = [m.split(" ") if isinstance(m, str) else m for m in model["merges"]]

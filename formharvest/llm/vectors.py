@@ -3,35 +3,41 @@
 Unit vectors have cosine >= c exactly if their squared distance is at most D = 2 - 2c. A fixed rotation (the principal
 axes of a bounded sample, which only decides speed) is split into blocks, each with a share of D proportional to the
 block's variance: two vectors within D are within the share of at least one block. In each block vectors are joined by
-ranges of its leading coordinate (cells as wide as the block's radius, each vector meeting its own cell and the two
-beside it), candidates are cut by the block's distance, and the union is verified in double precision on the original
-components. A pair counts in the first block that admits it, so no list of pairs is ever made: each task returns a count
-per vector and a spanning forest of its links.
+ranges of its leading coordinates (a grid of cells as wide as the block's radius, each vector meeting its own cell and
+those beside it), candidates are cut by the block's distance, and the union is verified in double precision on the
+original components. The grid has as many coordinates, at most four, as keep cells within a tile. A pair counts in the
+first block that admits it, so no list of pairs is ever made: each task returns a count per vector and a spanning forest
+of its links.
 
 Equal vectors of a label are one point with a multiplicity. A cell with many points is dealt in tiles of bounded size,
-each pair of tiles a task. Rows with a null label or vec_id, and vectors that are null, zero or hold null or non-finite
-components, link with nothing; repeated rows count as other vectors; vectors of different lengths never link.
+each pair of tiles a task. Rows with a null label, and vectors that are null, zero or hold null or non-finite components,
+link with nothing; a row without vec_id links like any other but names no component (null where none of its component has
+an id); repeated rows count as other vectors; vectors of different lengths never link; empty tables give no rows.
 """
 
 from __future__ import annotations
 
+import itertools
+
 import numpy as np
 import pandas as pd
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import components, materialise
+from .common import Scratch, components, hot_join
 
 LEAST_COSINE = 0.93
 BLOCKS = 4
 TILE = 1024
 SAMPLE = 10_000
+#: Most coordinates of a block that cells are cut by, and cells to either side of zero along each.
+MOST_AXES, EDGE = 4, 511
 
 
 def usable():
     """Whether a row can link at all."""
     number = F.forall("embedding", lambda v: v.isNotNull() & ~F.isnan(v) & (F.abs(v) < float("inf")))
-    return F.coalesce(F.col("label").isNotNull() & F.col("vec_id").isNotNull() & number & F.exists("embedding", lambda v: v != 0), F.lit(False))
+    return F.coalesce(F.col("label").isNotNull() & number & F.exists("embedding", lambda v: v != 0), F.lit(False))
 
 
 def _units(e: np.ndarray) -> np.ndarray:
@@ -40,11 +46,11 @@ def _units(e: np.ndarray) -> np.ndarray:
     return e / np.linalg.norm(e, axis=1, keepdims=True)
 
 
-def fit_rotation(pts: DataFrame, blocks: int = BLOCKS) -> tuple[np.ndarray, list[np.ndarray], np.ndarray]:
-    """Principal axes of a bounded sample, their deal into blocks of like variance, and each block's share of D."""
-    rows = pts.orderBy("pid").limit(SAMPLE).select("e").toPandas()["e"]
+def fit_rotation(pts: DataFrame, blocks: int = BLOCKS) -> tuple[np.ndarray, list[np.ndarray], np.ndarray, np.ndarray]:
+    """Principal axes of a bounded sample, their deal into blocks of like variance, each block's share of D, the sample."""
+    rows = pts.orderBy(F.xxhash64("pid")).limit(SAMPLE).select("e").toPandas()["e"]
     if not len(rows):
-        return np.eye(1), [np.arange(1)], np.ones(1)
+        return np.eye(1), [np.arange(1)], np.ones(1), np.zeros((0, 1))
     d = pd.Series([len(x) for x in rows]).mode().iloc[0]
     x = _units(np.stack([np.asarray(v, float) for v in rows if len(v) == d]))
     val, vec = np.linalg.eigh(np.cov(x.T) if len(x) > 1 else np.eye(d))
@@ -52,18 +58,41 @@ def fit_rotation(pts: DataFrame, blocks: int = BLOCKS) -> tuple[np.ndarray, list
     blocks = min(blocks, d)
     deal = [order[k::blocks] for k in range(blocks)]
     var = np.array([max(val[b].sum(), 1e-6) for b in deal])
-    return vec, deal, var / var.sum()
+    return vec, deal, var / var.sum(), x @ vec
+
+
+def _cell(y: np.ndarray, axes: np.ndarray, radius: float, shift: tuple[int, ...]) -> np.ndarray:
+    """Numbers of the cells beside those of y, along the leading axes; what lies beyond the edge is in the last cell."""
+    out = np.zeros(len(y), np.int64)
+    for a, s in zip(axes, shift):
+        at = np.clip(np.floor(y[:, a] / radius), -EDGE, EDGE).astype(np.int64)
+        out = (out << 11) + np.clip(at + s, -EDGE - 1, EDGE + 1) + 1024
+    return out
+
+
+def _axes_needed(sample: np.ndarray, deal: list[np.ndarray], radius: np.ndarray, most: int) -> int:
+    """The fewest leading coordinates with which the largest cell of the largest label is about a tile."""
+    for k in range(1, MOST_AXES):
+        share = max((np.unique(_cell(sample, b[:k], r, (0,) * k), return_counts=True)[1].max() / len(sample) for b, r in zip(deal, radius)), default=0) if len(sample) else 0
+        if share * most <= TILE or k >= min(map(len, deal)):
+            return k
+    return MOST_AXES
 
 
 def neighbours(vectors: DataFrame, cosine: float = LEAST_COSINE, blocks: int = BLOCKS) -> DataFrame:
     """vec_id, n_links, component_id of every row."""
+    scratch = Scratch()
     vectors = vectors.select(F.col("vec_id").cast("long").alias("vec_id"), "label", F.col("embedding"), usable().alias("ok"))
-    pid = F.xxhash64("label", "embedding")
-    rows = vectors.filter("ok").select("vec_id", "label", "embedding", pid.alias("pid"))
-    uniq = materialise(rows.groupBy("pid").agg(F.first("label").alias("label"), F.first("embedding").alias("e"), F.min("vec_id").alias("first_id"), F.count(F.lit(1)).alias("n")), tag="points")
-    vec, deal, share = fit_rotation(uniq, blocks)
+    # a point's identity is two independent hashes, numbered once written
+    alike = F.struct(F.xxhash64("label", "embedding").alias("a"), F.xxhash64(F.lit(11), F.reverse("embedding"), "label").alias("b"))
+    rows = vectors.filter("ok").select("vec_id", "label", "embedding", alike.alias("same"))
+    uniq = rows.groupBy("same").agg(F.first("label").alias("label"), F.first("embedding").alias("e"), F.min("vec_id").alias("first_id"), F.count(F.lit(1)).alias("n"))
+    uniq = scratch.store(uniq.withColumn("pid", F.monotonically_increasing_id()), "points")
+    vec, deal, share, sample = fit_rotation(uniq, blocks)
     limit, slack = 2 - 2 * cosine, 1e-9
     radius = np.sqrt(share * limit) + slack
+    most = uniq.groupBy("label").agg(F.count(F.lit(1)).alias("n")).agg(F.max("n")).first()[0] or 0
+    shifts = list(itertools.product((-1, 0, 1), repeat=_axes_needed(sample, deal, radius, most)))
 
     def cells(frames):
         for pdf in frames:
@@ -71,12 +100,12 @@ def neighbours(vectors: DataFrame, cosine: float = LEAST_COSINE, blocks: int = B
                 same = d == len(vec)  # vectors of other lengths: one cell of their own in the first block
                 y = _units(np.stack(part["e"]).astype(float)) @ vec if same else None
                 for b, axes in enumerate(deal if same else deal[:1]):
-                    home = np.floor(y[:, axes[0]] / radius[b]).astype(np.int64) if same else np.full(len(part), 1_000_000 + d)
-                    for shift in (-1, 0, 1) if same else (0,):
-                        yield pd.DataFrame({"pid": part["pid"], "label": part["label"], "block": b, "cell": home + shift, "home": shift == 0})
+                    for shift in shifts if same else shifts[:1]:
+                        cell = _cell(y, axes, radius[b], shift) if same else np.full(len(part), -1 - d)
+                        yield pd.DataFrame({"pid": part["pid"], "label": part["label"], "block": b, "cell": cell, "home": not any(shift) or not same})
 
     spread = uniq.select("pid", "label", "e").mapInPandas(cells, f"pid long, label {dict(uniq.dtypes)['label']}, block int, cell long, home boolean")
-    spread = materialise(spread, tag="cells")
+    spread = scratch.store(spread, "cells")
     size = spread.groupBy("label", "block", "cell").agg(F.count(F.lit(1)).alias("m"), F.count_if("home").alias("homes")).filter("homes > 0 and m > 1")
     at = spread.join(size.withColumn("tiles", F.ceil(F.col("m") / TILE).cast("int")).drop("m", "homes"), ["label", "block", "cell"])
     # home members of each tile meet all members of the cell and of those beside it, tile by tile
@@ -110,15 +139,17 @@ def neighbours(vectors: DataFrame, cosine: float = LEAST_COSINE, blocks: int = B
         out = pd.DataFrame({"pid": ia, "links": links, "to": ia})[links > 0]
         return pd.concat([out, pd.DataFrame({"pid": ia[i[tree]], "links": 0, "to": ib[j[tree]]})])
 
-    got = materialise(full.groupBy("label", "block", "cell", "tile", "other").applyInPandas(meet, "pid long, links long, to long"), tag="met")
+    got = scratch.store(full.groupBy("label", "block", "cell", "tile", "other").applyInPandas(meet, "pid long, links long, to long"), "met")
     counts = got.groupBy("pid").agg(F.sum("links").alias("links"))
-    roots = components(got.filter("pid <> to").select(F.col("pid").alias("a"), F.col("to").alias("b")))
-    per = uniq.select("pid", "first_id", "n").join(counts, "pid", "left").join(roots.select(F.col("v").alias("pid"), "root"), "pid", "left")
-    per = per.select("pid", "first_id", (F.coalesce("links", F.lit(0)) + F.col("n") - 1).alias("n_links"), F.coalesce("root", "pid").alias("root"))
+    roots = scratch.keep(components(got.filter("pid <> to").select(F.col("pid").alias("a"), F.col("to").alias("b"))))
+    per = uniq.select("same", "pid", "first_id", "n").join(counts, "pid", "left").join(roots.select(F.col("v").alias("pid"), "root"), "pid", "left")
+    per = per.select("same", "pid", "first_id", (F.coalesce("links", F.lit(0)) + F.col("n") - 1).alias("n_links"), F.coalesce("root", "pid").alias("root"))
+    per = scratch.store(per, "per-point")
     names = per.groupBy("root").agg(F.min("first_id").alias("component_id"))
-    per = per.join(names, "root").select("pid", "n_links", "component_id")
-    linked = rows.select("vec_id", "pid").join(per, "pid").select("vec_id", "n_links", "component_id")
-    return linked.unionByName(vectors.filter("not ok").select("vec_id", F.lit(0).cast("long").alias("n_links"), F.col("vec_id").alias("component_id")))
+    per = hot_join(per, names, "root").select("same", "n_links", "component_id")
+    linked = hot_join(scratch.store(rows.select("vec_id", "same"), "rows"), per, "same").select("vec_id", "n_links", "component_id")
+    out = linked.unionByName(vectors.filter("not ok").select("vec_id", F.lit(0).cast("long").alias("n_links"), F.col("vec_id").alias("component_id")))
+    return scratch.result(out, "neighbours")
 
 
 def cosine_of(a: np.ndarray, b: np.ndarray) -> np.ndarray:
@@ -146,5 +177,6 @@ def _forest(n: int, m: int, i: np.ndarray, j: np.ndarray) -> np.ndarray:
 
 
 def op9(vectors: DataFrame) -> DataFrame:
+    """vec_id, n_links, component_id and kept of every row."""
     out = neighbours(vectors.select("vec_id", "embedding", "label"))
     return out.select("vec_id", "n_links", "component_id", F.col("vec_id").eqNullSafe(F.col("component_id")).alias("kept"))

@@ -106,6 +106,44 @@ def test_random_strings_are_found_and_words_are_not(spark):
     assert not any("random" in r.spans for r in got if r.doc_id < 1000)
 
 
+def test_random_strings_of_each_encoding(spark):
+    """Every alphabet is inferred; lengths at which a random string differs from words of the language are found."""
+    rng = random.Random(5)
+    low, up, dig = string.ascii_lowercase, string.ascii_uppercase, string.digits
+    kinds = {"base64": (low + up + dig + "+/", 32), "base62": (low + up + dig, 32), "base36_lower": (low + dig, 64), "base32_lower": (low + "234567", 64), "lower": (low, 64), "upper": (up, 64), "base36": (up + dig, 64)}
+    rows, of = [], {}
+    for name, (letters, least) in kinds.items():
+        for n in (least, 96):
+            for k in range(30):
+                of[len(rows)] = (name, n)
+                rows.append((len(rows), "see " + "".join(rng.choice(letters) for _ in range(n)) + ("==" if k % 2 else "") + " there"))
+    words = ["internationalisation", "counterrevolutionary", "misunderstandings", "uncharacteristically"]
+    rows += [(10**6 + i, " ".join(rng.choice(words) for _ in range(60))) for i in range(100)]
+    got = secret_scan.op2(spark.createDataFrame(rows, "doc_id long, text string")).collect()
+    found = collections.Counter(of[r.doc_id] for r in got if r.doc_id < 10**6 and "random" in r.spans)
+    assert all(found[name, n] >= 24 for name, (_, least) in kinds.items() for n in (least, 96))
+    assert not any(r.spans for r in got if r.doc_id >= 10**6)
+
+
+def test_randomness_battery_against_brute_force(spark):
+    from pyspark.sql import functions as F
+
+    rng = random.Random(6)
+    words = ["".join(rng.choice(a) for _ in range(n)) for a in (string.digits, "0123456789abcdef", string.ascii_lowercase, string.ascii_letters + string.digits + "+/-_") for n in (16, 33, 70)]
+    got = spark.createDataFrame([(w,) for w in words], "w string").select("w", secret_scan.battery(F.col("w")).alias("b")).collect()
+    for r in got:
+        letters = list(secret_scan.ALPHABETS.values())[r.b.encoding][1]
+        at = [letters.index(c) for c in r.w.translate(str.maketrans("-_", "+/"))] if len(letters) == 64 else [letters.index(c) for c in r.w]
+        n, m = len(at), len(letters)
+        chi = sum(m / n * k * k for k in collections.Counter(at).values()) - n
+        assert r.b.z_chi == pytest.approx((chi - (m - 1)) / (2 * (m - 1) * (n - 1) / n) ** 0.5)
+        high = sum(v >= m / 2 for v in at)
+        runs = 1 + sum((a >= m / 2) != (b >= m / 2) for a, b in zip(at, at[1:]))
+        mean = 1 + 2 * high * (n - high) / n
+        assert r.b.z_runs == pytest.approx((runs - mean) / ((mean - 1) * (mean - 2) / (n - 1)) ** 0.5)
+        assert r.b.z_serial == pytest.approx(sum((a - (m - 1) / 2) * (b - (m - 1) / 2) for a, b in zip(at, at[1:])) / ((m * m - 1) / 12 * (n - 1) ** 0.5))
+
+
 def test_redaction_keeps_rows(spark):
     d = spark.createDataFrame([(1, "x password=abcdefgh1 y", "en", "s", 22), (2, "clean text", "en", "s", 10), (3, None, None, None, None)], DOC)
     got = {r.doc_id: (r.text, r.n_chars) for r in secret_scan.stage(d).collect()}
@@ -159,6 +197,55 @@ def test_schedule_is_even(docs):
         assert abs(seen[s.place] - share[s.place] * i / n) < 8
 
 
+def test_order_of_the_schedule_decides_the_mix(docs, monkeypatch):
+    """Other points for the same slots change what is taken and where documents first stand, and nothing else is to."""
+    from pyspark.sql import functions as F
+
+    sized = mixing.sizes(docs)
+    golden = {r.doc_id: r for r in mixing.mix(sized, 64).collect()}
+    monkeypatch.setattr(mixing, "point", lambda i, n: F.pmod(i * F.lit(0.41421356237309515), F.lit(1.0)))
+    other = {r.doc_id: r for r in mixing.mix(sized, 64).collect()}
+    assert any(golden[k].first_at != other[k].first_at for k in golden) and any(golden[k].taken != other[k].taken for k in golden)
+    assert sum(r.taken for r in golden.values()) == sum(r.taken for r in other.values())
+
+
+def test_mix_against_slots_read_one_by_one(docs, odd):
+    """Words and first places of every document, from the schedule's slots laid one after another."""
+    for d in (docs, odd):
+        sized = mixing.sizes(d)
+        per = mixing.targets(sized)
+        laid = mixing._laid(sized, per, 7).collect()
+        slots = sorted(mixing.schedule(per, 64).collect(), key=lambda s: (s.order, s.late, s.place))
+        taken, first, at, rank = collections.Counter(), {}, 0, collections.Counter()
+        blocks = {r.place: -(-r.source_size // 64) for r in per.collect()}
+        for s in slots:
+            assert s.at == at and s.block == rank[s.place] % blocks[s.place]
+            rank[s.place] += 1
+            lo, hi = s.block * 64, s.block * 64 + s.words
+            for u in laid:
+                n = min(hi, u.start + u.words) - max(lo, u.start) if u.place == s.place else 0
+                if n > 0:
+                    key = (u.place, u.doc_id, u.size)
+                    taken[key] += n
+                    first.setdefault(key, at)
+            at += s.words
+        place = {r.source: r.place for r in per.collect()}
+        got = collections.defaultdict(list)
+        for r in mixing.mix(sized, 64).collect():
+            got[place[r.source], r.doc_id, r.size].append(r)
+        assert at == round(sum(r.target for r in per.collect()))
+        for key, rs in got.items():
+            assert sum(r.taken for r in rs) == taken[key] and max(r.taken for r in rs) - min(r.taken for r in rs) <= 1
+            assert {r.first_at for r in rs if r.taken} <= {first.get(key)}
+
+
+def test_mix_stage_on_awkward_rows(odd, empty):
+    got = mixing.stage(odd).collect()
+    assert mixing.stage(odd).columns == odd.columns and mixing.stage(empty).count() == 0
+    words = sum(len(re.findall(WORD, r.text or "")) for r in odd.collect())
+    assert abs(sum(len(re.findall(WORD, r.text or "")) for r in got) - words) <= 4
+
+
 # ---------------------------------------------------------------- 5, 10
 
 
@@ -296,6 +383,34 @@ def test_near_duplicates_among_many_that_share_a_passage(spark):
     assert got == {k: k for k, _ in rows} | {b: a for a, b in pairs}
 
 
+def test_rows_of_one_id_with_unlike_texts_stay(spark, odd, empty):
+    texts = ["a b c d e f g", "q w e r t y u i o p", "z x c v b n m a s d", "z x c v b n m a s d", "z x c v b n m a s d"]
+    rows = [(3, t) for t in texts] + [(None, "only here a null id"), (None, "another text with a null id"), (4, ""), (4, " "), (5, None), (6, "q w e r t y u i o p")]
+    df = spark.createDataFrame(rows, "doc_id long, text string")
+    got = near_duplicates.op6(df).collect()
+    assert len(got) == len(rows) and sum(r.kept for r in got) == len({r.class_id for r in got}) == 7
+    assert sorted(r.class_size for r in got) == [1, 1, 1, 1, 2, 2, 2, 2, 3, 3, 3]
+    kept = near_duplicates.stage(df).collect()
+    assert sorted((r.doc_id or 0, r.text or "") for r in kept if (r.text or "").strip()) == sorted([(3, texts[0]), (3, texts[1]), (3, texts[2]), (0, "only here a null id"), (0, "another text with a null id")])
+    strange = odd.withColumn("a.b", odd["lang"])
+    out = near_duplicates.stage(strange)
+    assert out.columns == strange.columns and near_duplicates.stage(empty).count() == 0
+    assert out.filter("text like 'same row%'").count() == 1 and out.count() == odd.select("doc_id", "text").distinct().count() - 1
+
+
+def test_hot_keys_are_dealt_over_tasks(spark, monkeypatch):
+    from formharvest.llm import common
+
+    monkeypatch.setattr(common, "HOT_ROWS", 10)
+    big = spark.createDataFrame([(i % 7 if i % 3 else 1, i) for i in range(500)] + [(None, -1), (99, -2)], "k long, v long")
+    small = spark.createDataFrame([(k, f"s{k}") for k in range(7)], "k long, s string")
+    hot = {r.k: r["__parts"] for r in common.hot_keys(big, "k").collect()}
+    assert hot[1] >= 10
+    for how in ("inner", "left"):
+        want = sorted(map(repr, big.join(small, "k", how).collect()))
+        assert sorted(map(repr, common.hot_join(big, small, "k", how).collect())) == want
+
+
 def test_members_of_a_bucket_meet_in_tiles(spark, monkeypatch):
     monkeypatch.setattr(near_duplicates, "SIG_TILE", 4)
     rng = np.random.default_rng(1)
@@ -306,13 +421,13 @@ def test_members_of_a_bucket_meet_in_tiles(spark, monkeypatch):
         sigs += [s.copy() for _ in range(size)]
     for a, b in ((0, 12), (11, 13), (14, 18)):  # groups that should be connected
         sigs[b] = np.where(np.arange(near_duplicates.COORDINATES) < 60, sigs[a], fresh()).astype(np.int32)
-    tid = [bytes([i + 1]) for i in range(len(sigs))]
+    tid = [i + 1 for i in range(len(sigs))]
     for lo, hi in ((0, 11), (14, 17), (17, 19)):
         root |= {tid[i]: tid[lo] for i in range(lo, hi)}
-    keys = spark.createDataFrame([(k, t, len(tid)) for k in (7, 1 << 50) for t in tid], "key long, tid binary, m long")
-    sig = spark.createDataFrame([(t, s.tolist()) for t, s in zip(tid, sigs)], "tid binary, sig array<int>")
-    supers = spark.createDataFrame(list(root.items()), "v binary, root binary")
-    got = {frozenset((bytes(r.a), bytes(r.b))) for r in near_duplicates._meetings(keys, sig, supers).collect()}
+    keys = spark.createDataFrame([(k, t, len(tid)) for k in (7, 1 << 50) for t in tid], "key long, vid long, m long")
+    sig = spark.createDataFrame([(t, s.tolist()) for t, s in zip(tid, sigs)], "vid long, sig array<int>")
+    supers = spark.createDataFrame(list(root.items()), "v long, root long")
+    got = {frozenset((r.a, r.b)) for r in near_duplicates._meetings(keys, sig, supers).collect()}
     top = [root.get(t, t) for t in tid]
     want = {frozenset((top[i], top[j])) for i in range(len(tid)) for j in range(i) if top[i] != top[j] and (sigs[i] == sigs[j]).sum() >= 53}
     assert got == want and len(want) == 3
@@ -356,6 +471,23 @@ def test_repeats(docs, odd, spark):
         assert {tuple(r) for r in repeats.op8(d).collect()} == want
 
 
+def test_repeats_across_ranges_of_the_sort(spark):
+    """Neighbours on both sides of the borders of the sort's ranges, groups of copies over several of them, odd overlaps."""
+    rng = random.Random(9)
+    own = lambda n: [f"w{rng.randint(0, 10**9)}" for _ in range(n)]
+    p, q = own(80), own(60)
+    rows = [p[20:50] + own(30) for _ in range(40)] + [own(rng.randint(0, 30)) + p + own(rng.randint(0, 30)) for _ in range(40)] + [own(20) + p[:55] + q[5:] for _ in range(5)] + [q + own(9), p + p, q[:49] + own(40), own(200), own(49), q, q, ["x"] * 120]
+    d = spark.createDataFrame([(i, " ".join(w)) for i, w in enumerate(rows)], "doc_id long, text string")
+    before = spark.conf.get("spark.sql.shuffle.partitions")
+    empty_docs = spark.createDataFrame([], DOC)
+    for n in ("1", "37"):
+        spark.conf.set("spark.sql.shuffle.partitions", n)
+        try:
+            test_repeats(d, empty_docs, spark)
+        finally:
+            spark.conf.set("spark.sql.shuffle.partitions", before)
+
+
 def test_minimisers_cover_every_window():
     rng = np.random.default_rng(5)
     heads = rng.integers(0, 50, 500).astype(np.uint64)
@@ -483,7 +615,11 @@ def test_vectors(spark):
         for _ in range(rng.integers(1, 8)):
             rows.append((len(rows), (c + rng.normal(size=16) * 0.12).astype("f4").tolist(), int(k % 3)))
     rows += [(1000, rows[0][1], rows[0][2]), (1001, rows[0][1], 9), (1002, None, 1), (1003, [0.0] * 16, 1), (1004, [float("nan")] * 16, 1), (1005, rows[0][1], None), (1006, [1.0, 0.0], 1), (1007, [2.0, 0.0], 1), (1008, [None] + [1.0] * 15, 1)]
-    got = {r.vec_id: r for r in vectors.op9(spark.createDataFrame(rows, "vec_id long, embedding array<float>, label int")).collect()}
+    schema = "vec_id long, embedding array<float>, label int"
+    out = vectors.op9(spark.createDataFrame([*rows, (None, [9.0, 1.0], 2), (None, [9.0, 1.1], 2), (None, None, 2)], schema)).collect()
+    assert sorted(r.n_links for r in out if r.vec_id is None) == [0, 1, 1] and all(r.component_id is None for r in out if r.vec_id is None)
+    assert vectors.op9(spark.createDataFrame([], schema)).count() == 0
+    got = {r.vec_id: r for r in out if r.vec_id is not None}
     ok = {i: np.array(e, float) for i, e, l in rows if e and l is not None and None not in e and np.isfinite(e).all() and any(e)}
     lab = {i: l for i, _, l in rows}
     link = {i: set() for i, _, _ in rows}
@@ -501,6 +637,13 @@ def test_vectors(spark):
         assert (got[i].n_links, got[i].component_id, got[i].kept) == (len(link[i]), min(seen), i == min(seen))
 
 
+@pytest.mark.parametrize("axes", [1, 2, 4])
+def test_vectors_with_each_number_of_axes(spark, monkeypatch, axes):
+    monkeypatch.setattr(vectors, "_axes_needed", lambda *a: axes)
+    monkeypatch.setattr(vectors, "TILE", 16)
+    test_vectors(spark)
+
+
 def test_components(spark):
     edges = [(1, 2), (2, 3), (3, 4), (10, 11), (7, 7), (12, 11), *[(100 + i, 101 + i) for i in range(12)]]
     got = {r.v: r.root for r in components(spark.createDataFrame(edges, "a long, b long")).collect()}
