@@ -66,23 +66,28 @@ PICKS = "array<struct<idx:int,value:string,weight:double,pos:int>>"
 
 def _form_fold(pdf: pd.DataFrame, scorer: str, most: int, key: str) -> pd.DataFrame:
     """The same fold for one form in memory: at most `most` prefixes times `most` values at any time."""
+    n_scored = 0
     prefixes: list = [(((), ()), ())]  # ((statistics from the last to the first, positions), rows)
     pdf = pdf.sort_values(["idx", "pos"])
     for k, (_, rows) in enumerate(pdf.groupby("idx", sort=True)):
         values = list(zip(rows["pos"].tolist(), rows["weight"].tolist(), rows.index.tolist()))
+        counts = bool(rows["scored"].iloc[0]) if "scored" in rows else True
         grown = []
         for (stats, at), chosen in prefixes:
             for pos, w, row in values:
-                if k == 0:
+                if not counts:  # the element takes part in the plan, its grade not in the score
+                    s = -stats[0] if stats else 1.0
+                elif n_scored == 0:
                     s = w
                 elif scorer == "min":
                     s = min(-stats[0], w)
                 elif scorer == "mean":
-                    s = (-stats[0] * k + w) / (k + 1)
+                    s = (-stats[0] * n_scored + w) / (n_scored + 1)
                 else:
                     s = 1 - (1 + stats[0]) * (1 - w)
                 grown.append((((-round(s, DIGITS), *stats), (*at, pos)), (*chosen, row)))
         prefixes = heapq.nsmallest(most, grown)
+        n_scored += counts
     out = []
     for n, ((stats, _), chosen) in enumerate(prefixes, 1):
         picks = [{"idx": int(pdf.at[r, "idx"]), "value": pdf.at[r, "value"], "weight": float(pdf.at[r, "weight"]), "pos": int(pdf.at[r, "pos"])} for r in chosen]
@@ -94,16 +99,18 @@ def best(cands: DataFrame, scorer: str = "min", most: int = 100, min_score: floa
     """(form_id, order_no, score, picks): at most `most` plans of each form with score >= min_score.
 
     picks is an array of (idx, value, weight, pos). method 'heap': one shuffle on the form, then the fold in memory, of
-    groups that the cap bounds by elements times `most` rows; 'fold': joins and window limits for each number of elements
+    groups that the cap bounds by elements times `most` rows (the one that heeds `scored`); 'fold': joins and window limits for each number of elements
     (at most a dozen); 'exhaustive': the whole product, for small forms and for checks.
     """
     c = cands if method == "exhaustive" else cap_values(cands, most)
     if method == "heap":
         full = cands.select("form_id", "idx").distinct().groupBy("form_id").agg(F.count(F.lit(1)).alias("n_all"))
-        c = push_threshold(c, scorer, min_score)
+        if "scored" not in c.columns or not c.filter("not scored").head(1):
+            c = push_threshold(c, scorer, min_score)
         left = c.select("form_id", "idx").distinct().groupBy("form_id").agg(F.count(F.lit(1)).alias("n_left"))
         c = c.join(full.join(left, "form_id").filter("n_all = n_left").select("form_id"), "form_id", "left_semi")  # an element without values leaves no plan
-        out = c.select("form_id", "idx", "value", "weight", "pos").groupBy("form_id").applyInPandas(lambda pdf: _form_fold(pdf, scorer, most, "form_id"), f"form_id string, order_no int, score double, picks {PICKS}")
+        use = ["form_id", "idx", "value", "weight", "pos", *(["scored"] if "scored" in c.columns else [])]
+        out = c.select(*use).groupBy("form_id").applyInPandas(lambda pdf: _form_fold(pdf, scorer, most, "form_id"), f"form_id string, order_no int, score double, picks {PICKS}")
         return out.filter(F.col("score") >= min_score)
     if sizes is None:
         counts = cands.groupBy("form_id").agg(F.count_distinct("idx").alias("n")).select("n").distinct()
@@ -126,6 +133,22 @@ def plan_hash(picks):
     return F.md5(F.array_join(F.transform(picks, lambda p: F.concat_ws("=", p["idx"].cast("string"), p["value"])), "&"))
 
 
+def next_untried(cands: DataFrame, tried: DataFrame | None, scorer: str, most: int, min_score: float) -> DataFrame:
+    """The best plans of each form, at most `most` in all its life, without those that tried(form_id, plan_hash) holds.
+
+    Of the best `most` plans at most as many as were tried are among them, so asking for `most` more than that is enough:
+    the list is asked for at twice the cap and cut to what is left of it.
+    """
+    plans = best(cands, scorer, most if tried is None else 2 * most, min_score).withColumn("plan_hash", plan_hash(F.col("picks")))
+    if tried is None:
+        return plans
+    used = tried.groupBy("form_id").agg(F.count(F.lit(1)).alias("used"))
+    new = plans.join(tried.select("form_id", "plan_hash"), ["form_id", "plan_hash"], "left_anti")
+    turn = Window.partitionBy("form_id").orderBy("order_no")
+    new = new.withColumn("turn", F.row_number().over(turn)).join(used, "form_id", "left")
+    return new.filter(F.col("turn") <= most - F.coalesce("used", F.lit(0))).drop("turn", "used")
+
+
 def untried(plans: DataFrame, submitted: DataFrame) -> DataFrame:
     """Plans that no earlier submission of the form used."""
     return plans.withColumn("plan_hash", plan_hash(F.col("picks"))).join(submitted.select("form_id", "plan_hash"), ["form_id", "plan_hash"], "left_anti")

@@ -21,6 +21,8 @@ class ValueSource(Protocol):
 
     def by_values(self, seeds: DataFrame) -> DataFrame: ...
 
+    def expand(self, seeds: DataFrame) -> DataFrame: ...
+
 
 class ColumnSource:
     """Label queries answered from counted columns: (set_id, value_norm, n) graded by a policy."""
@@ -38,6 +40,36 @@ class ColumnSource:
         sets = seeds.join(self.graded, F.col("seed_norm") == F.col("value_norm")).select(F.col("set_id")).distinct()
         return self.graded.join(sets, "set_id", "left_semi")
 
+    def expand(self, seeds: DataFrame) -> DataFrame:
+        """(set_id, value_norm, weight): for each set of seeds the members of the columns that hold all of them."""
+        return dirs.expand(seeds, self.graded.select(F.col("set_id").alias("category_path"), F.col("value_norm").alias("entry_norm"), F.col("weight").alias("pop"))).select("set_id", "value_norm", "weight")
+
+
+def ask_labels(sources, labels: DataFrame) -> tuple[DataFrame, DataFrame] | None:
+    """(labels, values) that sources of the first kind answer for labels(label_norm) without a set; None without such a source."""
+    found = None
+    for s in sources:
+        if "label" in s.kinds:
+            got = s.by_label(labels).select("label_norm", "set_id", "value_norm", "weight")
+            found = got if found is None else found.unionByName(got)
+    if found is None:
+        return None
+    entry = found.select("label_norm", F.col("label_norm").alias("label_shown"), "set_id", F.lit("source").alias("origin")).distinct()
+    return entry, found.select("set_id", "value_norm", F.col("value_norm").alias("value_shown"), "weight", F.lit("source").alias("origin"), F.lit(0).alias("epoch")).distinct()
+
+
+def ask_values(sources, learned: DataFrame) -> DataFrame | None:
+    """More values for the sets of learned(set_id, value_norm), from sources of the second kind; None without one."""
+    seeds, found = learned.select("set_id", F.col("value_norm").alias("seed_norm")).distinct(), None
+    for s in sources:
+        if "values" in s.kinds:
+            got = s.expand(seeds)
+            found = got if found is None else found.unionByName(got)
+    if found is None:
+        return None
+    new = found.join(learned.select("set_id", "value_norm").distinct(), ["set_id", "value_norm"], "left_anti")
+    return new.groupBy("set_id", "value_norm").agg(F.max("weight").alias("weight")).select("set_id", "value_norm", F.col("value_norm").alias("value_shown"), "weight", F.lit("expanded").alias("origin"), F.lit(0).alias("epoch"))
+
 
 class DirectorySource:
     """Seed queries answered by directory expansion."""
@@ -53,6 +85,9 @@ class DirectorySource:
     def by_values(self, seeds: DataFrame) -> DataFrame:
         return dirs.expand(seeds, self.directory, self.limit, self.seed)
 
+    def expand(self, seeds: DataFrame) -> DataFrame:
+        return self.by_values(seeds).select("set_id", "value_norm", "weight")
+
 
 def explicit(spark: SparkSession, entries) -> tuple[DataFrame, DataFrame]:
     """(labels, values) of ((label, values), ...), grade 1; a label is its own set's name."""

@@ -11,7 +11,14 @@ ERROR_PHRASES = ("no results", "no matches", "nothing found", "not found", "0 re
 
 @dataclass(frozen=True)
 class HarvestConfig:
-    """Inputs of a run. sites: allowed hosts (empty: all); explicit_entries: (label, values) known at the start."""
+    """Inputs of a run.
+
+    sites: allowed hosts (empty: all); explicit_entries: (label, values) known at the start; match_k: sets a label may
+    match; waves: rounds of submit, analyse and learn from failures within an epoch, over which max_submissions of a form
+    are spread; analyse: read the answers (otherwise known hits decide); feedback: blamed values count less in the next
+    wave; nav_depth: links of answers that are followed; expand_learned: learned values query the sources again;
+    hash_chunk: answers counted in one task; deadline_s: end of the run (none by default), forms left over are reported.
+    """
 
     sites: tuple[str, ...] = ()
     explicit_entries: tuple[tuple[str, tuple[str, ...]], ...] = ()
@@ -28,7 +35,14 @@ class HarvestConfig:
     learn: bool = True
     include_ignored: bool = True
     max_epochs: int = 4
-    deadline_s: float = 600.0
+    deadline_s: float | None = None
+    match_k: int = 1
+    waves: int = 1
+    analyse: bool = True
+    feedback: bool = True
+    expand_learned: bool = True
+    exclude_finite_from_score: bool = False
+    hash_chunk: int = 10_000
     seed: int = 0
     block_model: str = "word_block"
     block_norm: str = "words"

@@ -1,41 +1,56 @@
 """The harvest: analyse forms, assign and submit plans, read the answers, learn, and go on with the next batch.
 
-One epoch is a wave over a batch of forms with one snapshot of the catalog; what is learnt is merged at its end. Only
-counts reach the driver between epochs; plans, submissions and catalog versions are written to shared storage.
+One epoch is a wave over a batch of forms with one snapshot of the catalog. Its steps repeat within the epoch: the best
+plans not tried before are submitted, the answers' cores are read for a verdict, links of answers with results are
+followed, and values that failed count less for the next plans. What forms teach, and what the sources know beside it, is
+merged at the epoch's end. Only counts reach the driver between epochs; plans, submissions, visited pages and catalog
+versions are written to shared storage.
 """
 
 from __future__ import annotations
 
 import time
+from collections.abc import Sequence
 from dataclasses import dataclass
+from functools import reduce
 
-from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from ..assign import candidates, topk
 from ..catalog import learn
+from ..catalog.sources import ValueSource, ask_labels, ask_values
 from ..catalog.store import Catalog
 from ..catalog.weights import POLICIES
 from ..config import HarvestConfig
+from ..fixtures import answers as pages_of
 from ..fixtures.templates import ALIASES, GRADED, TEMPLATES, value_counts, views
 from ..html import forms as html_forms
 from ..match.matcher import best_match
+from ..response import analyze, core, feedback
 from ..session import stored
 from ..text.porter import stem
-from . import submit
+from . import baseline, navigate, submit
 from .filter import decide
+from .frontier import init, within_sites
 
 COLUMNS = {t: [c for c, _, _ in es] for t, (_, es) in TEMPLATES.items()}
 
 
 @dataclass
 class Harvest:
-    """What a run leaves: element rows, decisions, submissions (with epoch, n_hits) and the last catalog."""
+    """What a run leaves: element rows, decisions, submissions, the last catalog, pages reached and forms not processed.
+
+    submissions: with epoch, wave, plan_hash, n_hits and, where answers are read, verdict and ok. details: (url, depth,
+    epoch) of pages behind the answers.
+    """
 
     elements: DataFrame
     decisions: DataFrame
     submissions: DataFrame
     catalog: Catalog
+    details: DataFrame | None
+    unprocessed: int
     seconds: float
 
 
@@ -72,30 +87,101 @@ def analyse(forms_html: DataFrame, cfg: HarvestConfig) -> DataFrame:
     return stored(e.withColumn("form_no", F.split("form_id", ":")[0].cast("int")), "elements")
 
 
-def run(spark: SparkSession, sf_dir: str, fixture: dict[str, DataFrame], cfg: HarvestConfig = HarvestConfig(), catalog: Catalog | None = None, elements: DataFrame | None = None) -> Harvest:
+def discover(pages: DataFrame, seeds: DataFrame, cfg: HarvestConfig = HarvestConfig()) -> DataFrame:
+    """(url, level, has_form) of the pages that links reach from the seeds within the target sites: where forms come from."""
+    if cfg.sites:
+        hosts = pages.sparkSession.createDataFrame([(h,) for h in cfg.sites], "host string")
+        seeds = within_sites(init(seeds), hosts).select("url")
+        inside = within_sites(init(pages), hosts).select("url")
+    found = baseline.link_only(pages, seeds)
+    if cfg.sites:
+        found = found.join(inside, "url", "left_semi")
+    held = pages.select(baseline.canonical(F.col("url")).alias("url"), F.col("html").rlike("(?i)<form[ >]").alias("f")).groupBy("url").agg(F.bool_or("f").alias("has_form"))
+    return found.join(held, "url").select("url", "level", "has_form")
+
+
+def answer_url(template, values: list) -> Column:
+    return F.concat(F.lit("/answer/"), template, F.lit("/"), F.md5(F.concat_ws("|", *values)))
+
+
+def _details(hidden: dict[str, DataFrame], columns: dict[str, list[str]]) -> DataFrame:
+    """(url, target): each record of a database behind the answer that lists it."""
+    parts = []
+    for template, cols in columns.items():
+        v = hidden[submit.form_view(template)]
+        record = F.concat(F.lit(f"/record/{submit.form_view(template)}/"), F.md5(F.concat_ws("|", *[F.coalesce(c, F.lit("")) for c in v.columns])))
+        parts.append(v.select(answer_url(F.lit(template), [F.col(c) for c in cols]).alias("url"), record.alias("target")))
+    return reduce(DataFrame.unionByName, parts)
+
+
+def read_answers(done: DataFrame, cfg: HarvestConfig) -> DataFrame:
+    """Submissions with verdict and ok, from the cores of their answer pages."""
+    a = pages_of.render(done.select("form_id", "form_no", "seq", "n_hits"))
+    frames = a.filter("frame_url is not null").select(F.col("frame_url").alias("url"), "frame_html")
+    cores = core.extract(a.drop("frame_html", "frame_url"), frames).select("form_id", "seq", "html", "core_text", "core_hash")
+    judged = analyze.verdict(stored(cores, "cores"), cfg).select("form_id", "seq", "verdict")
+    return done.join(judged, ["form_id", "seq"]).withColumn("ok", F.col("verdict") == "results")
+
+
+def run(
+    spark: SparkSession,
+    sf_dir: str,
+    fixture: dict[str, DataFrame],
+    cfg: HarvestConfig = HarvestConfig(),
+    catalog: Catalog | None = None,
+    elements: DataFrame | None = None,
+    sources: Sequence[ValueSource] = (),
+) -> Harvest:
+    """Epochs over batches of forms; sources are asked for labels without a set and for more of what was learned."""
     began = time.time()
     elements = elements if elements is not None else analyse(fixture["forms_html"], cfg)
     catalog = catalog or first_catalog(spark, sf_dir, cfg)
     dbs, hidden = fixture["form_db"], views(spark, sf_dir)
+    if cfg.sites:
+        dbs = dbs.filter(F.col("host").isin(*cfg.sites))
+        elements = elements.join(dbs.select("form_id"), "form_id", "left_semi")
     used = [r[0] for r in dbs.select("template").distinct().collect()]  # bounded by the templates
     columns = {t: c for t, c in COLUMNS.items() if t in used}
     last = elements.agg(F.max("form_no")).first()[0] or 0
     step = -(-(last + 1) // cfg.max_epochs)
-    decisions = submissions = None
-    for epoch in range(cfg.max_epochs):
-        if time.time() - began > cfg.deadline_s:
-            break
+    decisions = submissions = tried = visited = None
+    epoch = 0
+    while epoch < cfg.max_epochs and (cfg.deadline_s is None or time.time() - began <= cfg.deadline_s):
         mine = elements.filter((F.col("form_no") >= epoch * step) & (F.col("form_no") < (epoch + 1) * step))
-        matches = stored(best_match(mine.filter("label_norm is not null"), catalog.labels, cfg.match_threshold, cfg.block_model, cfg.block_norm, 1, cfg.move_cost), "matches")
+        named = mine.filter("label_norm is not null")
+        match = lambda labels, c: stored(best_match(labels, c.labels, cfg.match_threshold, cfg.block_model, cfg.block_norm, cfg.match_k, cfg.move_cost), "matches")
+        matches = match(named, catalog)
+        if sources and (more := ask_labels(sources, matches.filter("set_id is null").select("label_norm"))):
+            catalog = catalog.commit(*more)
+            matches = match(named, catalog)
         decided = stored(decide(mine, matches, cfg.min_elements), "decided")
         good = mine.join(decided.filter("decision = 'submit'").select("form_id"), "form_id", "left_semi")
-        cands = candidates.build(good, matches, catalog.values)
-        plans = topk.best(cands, cfg.scorer, cfg.max_submissions, cfg.min_score)
-        done = submit.execute(plans, dbs, hidden, columns).withColumn("epoch", F.lit(epoch)).withColumn("seq", F.col("form_no").cast("long") * 1000 + F.col("order_no"))
-        done = stored(done, "submissions")
+        blamed = None
+        for wave in range(cfg.waves):
+            values = catalog.values if blamed is None else feedback.decayed(catalog.values, blamed)
+            cands = candidates.build(good, matches, values, cfg.exclude_finite_from_score)
+            cap = -(-cfg.max_submissions * (wave + 1) // cfg.waves)
+            plans = topk.next_untried(cands, tried, cfg.scorer, cap, cfg.min_score)
+            done = submit.execute(plans, dbs, hidden, columns).withColumns({"epoch": F.lit(epoch), "wave": F.lit(wave)})
+            done = stored(done.withColumn("seq", (F.col("form_no").cast("long") * cfg.waves + wave) * 1_000_000 + F.col("order_no")), "submissions")
+            done = stored(read_answers(done, cfg), "answered") if cfg.analyse else done.withColumns({"verdict": F.when(F.col("n_hits") > 0, "results").otherwise("error"), "ok": F.col("n_hits") > 0})
+            submissions = done if submissions is None else submissions.unionByName(done)
+            tried = submissions.select("form_id", "plan_hash")
+            if cfg.nav_depth > 0 and columns:
+                picks = [F.transform("picks", lambda p: p["value"])]
+                asked = done.filter("ok").select(answer_url(F.col("template"), picks).alias("url")).distinct()
+                found = navigate.follow(asked, _details(hidden, columns), visited.select("url") if visited is not None else asked.limit(0), cfg.nav_depth)
+                found = stored(found.withColumn("epoch", F.lit(epoch)), "details")
+                visited = found if visited is None else visited.unionByName(found)
+            if cfg.feedback and wave + 1 < cfg.waves:
+                now = feedback.blame(done)
+                blamed = stored(now.filter("suspect"), "blamed")
         decisions = decided if decisions is None else decisions.unionByName(decided)
-        submissions = done if submissions is None else submissions.unionByName(done)
         if cfg.learn:
             labels, values = learn.deltas(mine, matches, catalog.values, None if cfg.include_ignored else decided)
+            if sources and cfg.expand_learned and (more := ask_values(sources, values)) is not None:
+                values = stored(values, "learned").unionByName(more)
             catalog = catalog.commit(labels, values)
-    return Harvest(elements, decisions, submissions, catalog, time.time() - began)
+        epoch += 1
+    left = elements.filter(F.col("form_no") >= epoch * step).select("form_id").distinct().count()
+    return Harvest(elements, decisions, submissions, catalog, visited, left, time.time() - began)

@@ -10,8 +10,11 @@ WORDINGS = ("No matches were found", "Sorry, nothing found for your query", "0 r
 
 
 def render(submissions: DataFrame, decoy: bool = True) -> DataFrame:
-    """submissions(form_id, form_no, seq, n_hits) with html, url and, for framed sites, frame_html."""
-    site = F.col("form_no") % len(WORDINGS)
+    """submissions(form_id, form_no, seq, n_hits) with html, url and, for framed sites, frame_html.
+
+    A form has two error pages; which one comes depends on the submission.
+    """
+    site = (F.col("form_no") + F.when(F.col("seq") % 3 == 0, 1).otherwise(0)) % len(WORDINGS)
     words = F.element_at(F.array(*[F.lit(w) for w in WORDINGS]), (site + 1).cast("int"))
     rows = F.concat(F.lit("<tr><td>Result list of "), F.col("n_hits").cast("string"), F.lit(" entries for query "), F.col("seq").cast("string"), F.lit("</td></tr><tr><td>first entry</td></tr>"))
     body = F.when(F.col("n_hits") > 0, rows).otherwise(F.concat(F.lit("<tr><td>"), words, F.lit("</td></tr>")))

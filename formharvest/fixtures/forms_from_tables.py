@@ -8,7 +8,7 @@ from __future__ import annotations
 import hashlib
 from html import escape
 
-from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
 from ..session import load
@@ -18,6 +18,8 @@ STYLES = ("table", "above", "breaks", "nested", "caption_right", "decoy", "help"
 PERTURBATIONS = ("none", "none", "none", "alias", "typo", "reorder", "verb", "none")
 ALIAS = {"Nation": "Country", "Part Name": "Item Name", "Brand": "Make", "Market Segment": "Industry Segment"}
 #: Sizes of the extraction profile: 70 forms with 315 elements, 140 of them finite, from 1 to 12 elements a form.
+#: Values that a list of a form shows at most: a feature of the forms, not of any measure.
+LISTED = 60
 PROFILES = {"mini": 12, "w1": 70, "w5": 220}
 
 
@@ -37,8 +39,8 @@ def perturb(label: str, how: str) -> str:
     return label
 
 
-def domains(spark: SparkSession, sf_dir: str, seed: int = 0) -> dict[str, list[str]]:
-    """Distinct values of the finite columns (bounded: at most 60 a column are listed in a form)."""
+def domains(spark: SparkSession, sf_dir: str, seed: int = 0, listed: int = LISTED) -> dict[str, list[str]]:
+    """Distinct values of the finite columns (the first `listed` of each in order stand in a form)."""
     from .templates import views
 
     out: dict[str, list[str]] = {}
@@ -46,8 +48,10 @@ def domains(spark: SparkSession, sf_dir: str, seed: int = 0) -> dict[str, list[s
     for view, elements in TEMPLATES.values():
         cols = [c for c, _, k in elements if k != "text" and c not in out]
         if cols:
-            row = found[view].agg(*[F.slice(F.sort_array(F.collect_set(c)), 1, 60).alias(c) for c in cols]).first()
-            out |= {c: list(row[c]) for c in cols}
+            each = found[view].select(F.explode(F.array(*[F.struct(F.lit(c).alias("c"), F.col(c).alias("v")) for c in cols])).alias("x")).select("x.*").filter("v is not null").distinct()
+            first = each.withColumn("n", F.row_number().over(Window.partitionBy("c").orderBy("v"))).filter(F.col("n") <= listed)
+            rows = first.orderBy("c", "v").collect()  # at most `listed` a column
+            out |= {c: [r["v"] for r in rows if r["c"] == c] for c in cols}
     return out
 
 
@@ -101,9 +105,9 @@ def _plan(profile: str, seed: int) -> list[tuple[str, int, int]]:
     return [("box" if box(i) else names[_roll(seed, i, "t") % len(names)] if profile != "mini" else names[i % len(names)], 0, 0) for i in range(n)]
 
 
-def synthesize(spark: SparkSession, sf_dir: str, profile: str = "mini", seed: int = 0, style: str | None = None) -> dict[str, DataFrame]:
+def synthesize(spark: SparkSession, sf_dir: str, profile: str = "mini", seed: int = 0, style: str | None = None, listed: int = LISTED) -> dict[str, DataFrame]:
     """forms_html, truth_element, truth_domain and form_db of a profile."""
-    values = domains(spark, sf_dir, seed)
+    values = domains(spark, sf_dir, seed, listed)
     url = F.regexp_extract("url", "https?://([^/]+)", 1)
     hosts = [r[0] for r in load(spark, sf_dir, "pages").groupBy(url.alias("host")).agg(F.count(F.lit(1)).alias("n")).orderBy(F.desc("n"), "host").limit(50).collect()]
     bank = sorted({(c, l, k, t) for t, (_, es) in TEMPLATES.items() if t != "box" for c, l, k in es})

@@ -31,20 +31,58 @@ def _rising(seq: list[int]) -> int:
     return len(best)
 
 
+def _assign(cost: list[list[float]]) -> list[int]:
+    """The column of each row in a cheapest one-to-one pairing, rows no more than columns: shortest augmenting paths."""
+    n, m = len(cost), len(cost[0])
+    row_of, u, v = [-1] * m, [0.0] * n, [0.0] * m
+    for start in range(n):
+        least, came, done = [float("inf")] * m, [-1] * m, [False] * m
+        i, last = start, -1
+        while True:
+            for j in range(m):
+                if not done[j] and (c := cost[i][j] - u[i] - v[j]) < least[j]:
+                    least[j], came[j] = c, last
+            j = min((j for j in range(m) if not done[j]), key=least.__getitem__)
+            step = least[j]
+            u[start] += step
+            for k in range(m):
+                if done[k]:
+                    u[row_of[k]] += step
+                    v[k] -= step
+                else:
+                    least[k] -= step
+            done[j], last = True, j
+            if row_of[j] < 0:
+                break
+            i = row_of[j]
+        while j >= 0:
+            before = came[j]
+            row_of[j] = start if before < 0 else row_of[before]
+            j = before
+    out = [0] * n
+    for j, i in enumerate(row_of):
+        if i >= 0:
+            out[i] = j
+    return out
+
+
 def word_block(a: str, b: str, move_cost: float = 0.25, norm: str = "words") -> float:
     """Cheapest one-to-one pairing of words; a pair costs its relative edits, a lone word 1, a moved block `move_cost`.
 
-    norm 'words' divides by the larger number of words, which keeps the value at or below 1. Labels with more words than
-    the search bears go to char_block, scaled likewise.
+    norm 'words' divides by the larger number of words, which keeps the value at or below 1. Where both labels have more
+    than MOST_WORDS words, the pairing is the cheapest without regard to moves, whose cost is added: on the same scale, and
+    never below the cheapest.
     """
     x, y = a.split(), b.split()
     if max(len(x), len(y)) == 0:
         return 0.0
-    if min(len(x), len(y)) > MOST_WORDS:
-        return char_block(a, b) / max(len(a), len(b))
     if len(x) > len(y):
         x, y = y, x
     cost = [[edits(u, v) / max(len(u), len(v)) for v in y] for u in x]
+    if len(x) > MOST_WORDS:
+        picks = _assign(cost)
+        best = sum(c[j] for c, j in zip(cost, picks)) + len(y) - len(x) + move_cost * (len(x) - _rising(picks))
+        return best / len(y) if norm == "words" else best
     best = float(len(x) + len(y))
 
     def place(i: int, taken: tuple[int, ...], so_far: float, used: int) -> None:

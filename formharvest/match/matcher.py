@@ -8,6 +8,8 @@ from pyspark.sql import functions as F
 from . import blocking
 from .blockedit import distance_udf
 
+#: Most labels of a catalog that is compared as a whole.
+MOST_LABELS = 10_000
 BUILT_IN = ("exact", "lev", "lev_norm", "jaccard", "soundex")
 
 
@@ -27,21 +29,27 @@ def _distance(model: str, norm: str, move_cost: float):
     return distance_udf(model, norm, move_cost)(a, b)
 
 
-def distances(labels: DataFrame, catalog_label: DataFrame, model: str = "word_block", norm: str = "words", move_cost: float = 0.25, block: bool = False) -> DataFrame:
-    """(label_norm, cat_label, set_id, dist) over distinct labels; equal labels are joined first and never measured."""
+def distances(labels: DataFrame, catalog_label: DataFrame, model: str = "word_block", norm: str = "words", move_cost: float = 0.25, block: bool | None = None) -> DataFrame:
+    """(label_norm, cat_label, set_id, dist) over distinct labels; equal labels are joined first and never measured.
+
+    block: only pairs that share a word or a gram are measured. None: where the catalog has more than MOST_LABELS labels;
+    below that it is broadcast, its size checked, and every label meets all of it.
+    """
     left = labels.select("label_norm").filter("label_norm <> ''").distinct()
     cat = catalog_label.select(F.col("label_norm").alias("cat_label"), "set_id").distinct()
     exact = left.join(cat, F.col("label_norm") == F.col("cat_label")).select("label_norm", "cat_label", "set_id", F.lit(0.0).alias("dist"))
     rest = left.join(cat, F.col("label_norm") == F.col("cat_label"), "left_anti")
+    if block is None:
+        block = cat.select("cat_label").limit(MOST_LABELS + 1).count() > MOST_LABELS
     if block:
         pairs = blocking.candidates(rest, catalog_label).join(cat, "cat_label")
-    else:  # the catalog's labels are few beside the pages; the planner broadcasts them by their size
-        pairs = rest.join(cat, F.length("label_norm") + F.length("cat_label") >= 0)
+    else:
+        pairs = rest.crossJoin(F.broadcast(cat))
     near = pairs.withColumn("dist", _distance(model, norm, move_cost)).select("label_norm", "cat_label", "set_id", "dist")
     return exact.unionByName(near)
 
 
-def best_match(labels: DataFrame, catalog_label: DataFrame, sigma: float = 0.75, model: str = "word_block", norm: str = "words", k: int = 1, move_cost: float = 0.25, block: bool = False) -> DataFrame:
+def best_match(labels: DataFrame, catalog_label: DataFrame, sigma: float = 0.75, model: str = "word_block", norm: str = "words", k: int = 1, move_cost: float = 0.25, block: bool | None = None) -> DataFrame:
     """(label_norm, set_id, dist): the closest label's set, null beyond sigma; k sets a label where k is over 1.
 
     Ties go to the smaller label, then set. One aggregation with partial minima for k = 1.

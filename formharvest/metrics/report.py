@@ -6,6 +6,10 @@ from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
 
+#: Forms whose successes are added up in one task.
+RUN = 100_000
+
+
 def coverage(hit_rows: DataFrame, all_rows: DataFrame, key: str) -> DataFrame:
     """Share of a database's rows that some answer held."""
     n = all_rows.agg(F.count_distinct(key).alias("n_rows"))
@@ -32,10 +36,13 @@ def run_counts(decisions: DataFrame) -> DataFrame:
 
 
 def success_by_forms(subs: DataFrame, forms: DataFrame) -> DataFrame:
-    """(form_no, n_success, cumulative) over all forms in order; two-level sums would take over beyond one window's size."""
+    """(form_no, n_success, cumulative) over all forms in order: sums within runs of forms, then over the runs."""
     per = forms.select("form_no").distinct().join(subs.groupBy("form_no").agg(F.count_if(F.col("n_hits") > 0).alias("s")), "form_no", "left").select("form_no", F.coalesce("s", F.lit(0)).alias("n_success"))
-    w = Window.orderBy("form_no").rowsBetween(Window.unboundedPreceding, 0)
-    return per.withColumn("cumulative", F.sum("n_success").over(w))
+    per = per.withColumn("run", F.floor(F.col("form_no") / RUN))
+    runs = per.groupBy("run").agg(F.sum("n_success").alias("s"))
+    runs = runs.withColumn("ahead", F.sum("s").over(Window.orderBy("run")) - F.col("s")).drop("s")  # one row a run
+    inner = Window.partitionBy("run").orderBy("form_no").rowsBetween(Window.unboundedPreceding, 0)
+    return per.withColumn("cumulative", F.sum("n_success").over(inner)).join(runs, "run").select("form_no", "n_success", (F.col("ahead") + F.col("cumulative")).alias("cumulative"))
 
 
 def by_alpha(subs: DataFrame, sizes: DataFrame, alphas=(1, 2, 3, 4, 5, 6)) -> DataFrame:

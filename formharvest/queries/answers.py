@@ -48,12 +48,12 @@ def _lineitem(s, d):
 
 def _term(s, d):
     post = index.build(load(s, d, "documents").select("doc_id", "text"))
-    asked = post.groupBy("term").agg(F.count(F.lit(1)).alias("n_hits")).filter("n_hits >= 20")
+    asked = post.groupBy("term").agg(F.count(F.lit(1)).alias("n_hits"))
     return asked
 
 
 def _navigate(s, d):
-    o = load(s, d, "orders").filter("o_orderkey % 10 = 0").select(F.concat(F.lit("/order/"), F.col("o_orderkey").cast("string")).alias("url"))
+    o = load(s, d, "orders").select(F.concat(F.lit("/order/"), F.col("o_orderkey").cast("string")).alias("url"))
     det = load(s, d, "lineitem").select(F.concat(F.lit("/order/"), F.col("l_orderkey").cast("string")).alias("url"), F.concat_ws("/", F.lit("/item"), F.col("l_partkey").cast("string")).alias("target"))
     seen = s.createDataFrame([("/item/1",), ("/item/2",)], "url string")
     return navigate.follow(o, det, seen)
@@ -103,8 +103,8 @@ QUERIES = {
     "submit_part": (lambda s, d: submissions(s, d).select("form_id", F.col("order_no").cast("long").alias("order_no"), "p_brand", "p_type", "p_name", "n_hits"), submissions_sql() + "SELECT form_id, order_no, p_brand, p_type, p_name, n_hits FROM subs"),
     "submit_orders": (_orders, ORDERS_SQL),
     "submit_lineitem": (_lineitem, "SELECT l_returnflag, l_linestatus, l_linenumber, p_brand, count(*) AS n_hits FROM lineitem JOIN part ON l_partkey = p_partkey GROUP BY ALL"),
-    "submit_documents_term": (_term, "WITH t AS (SELECT DISTINCT doc_id, unnest(string_split(regexp_replace(lower(text), '[^\\p{L}\\p{N}]+', ' ', 'g'), ' ')) AS term FROM documents) SELECT term, count(*) AS n_hits FROM t WHERE term <> '' GROUP BY 1 HAVING count(*) >= 20"),
-    "navigate_depth1": (_navigate, "SELECT DISTINCT '/item/' || l_partkey AS url, 1 AS depth FROM lineitem JOIN orders ON l_orderkey = o_orderkey WHERE o_orderkey % 10 = 0 AND l_partkey NOT IN (1, 2)"),
+    "submit_documents_term": (_term, "WITH t AS (SELECT DISTINCT doc_id, unnest(string_split(regexp_replace(lower(text), '[^\\p{L}\\p{N}]+', ' ', 'g'), ' ')) AS term FROM documents) SELECT term, count(*) AS n_hits FROM t WHERE term <> '' GROUP BY 1"),
+    "navigate_depth1": (_navigate, "SELECT DISTINCT '/item/' || l_partkey AS url, 1 AS depth FROM lineitem JOIN orders ON l_orderkey = o_orderkey WHERE l_partkey NOT IN (1, 2)"),
     "core_hash_dups": (lambda s, d: responses(s, d).groupBy("core_hash").agg(F.count(F.lit(1)).alias("n")).filter("n > 1"), f"WITH {RESP} SELECT core_hash, count(*) AS n FROM resp GROUP BY 1 HAVING count(*) > 1"),
     "answer_phrase_core": (
         lambda s, d: errors.by_phrase(load(s, d, "pages").select("page_id", "html", F.regexp_extract("html", "(?s)<article>(.*)</article>", 1).alias("core_text")), ("the than", "tion of", "ing")).select("page_id", "by_phrase"),

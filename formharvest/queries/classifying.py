@@ -11,11 +11,40 @@ from ..session import load
 HTTP_HOST = "lower(regexp_extract(url, '^https?://([^/?#]+)', 1))"
 CANON = "regexp_replace(regexp_replace(regexp_replace(regexp_replace({u}, '#.*$', ''), '([?&])(ref|utm_[a-z]+)=[^&]*&?', '\\1', 'g'), '[?&]$', ''), '/$', '')"
 MECH = "CASE WHEN regexp_matches(url, '(?i)\\.(php|asp|jsp|shtml)([?#]|$)') THEN 'embedded server code' WHEN regexp_matches(url, '(?i)/cgi-bin/|\\.cgi([?#]|$)|\\?[^#]') THEN 'server program' WHEN regexp_matches(html, '(?i)<applet[ >]|<object[ >]|document\\.write') THEN 'embedded client code' ELSE 'stored file' END"
-CELLS = f"cells AS (SELECT page_id, {MECH} AS mechanism, CASE WHEN regexp_matches(url, '\\?[^#]') THEN 'input' ELSE 'static' END AS kind FROM pages)"
+CELLS = f"cells AS (SELECT page_id, {MECH} AS mechanism, CASE WHEN regexp_matches(url, '\\?[^#]') AND {MECH} <> 'stored file' THEN 'input' ELSE 'static' END AS kind FROM pages)"
+GRID = ", ".join(f"CASE WHEN mechanism <> 'stored file' THEN count(*) FILTER (kind='{k}') END AS {k}" for k in ("temporal", "client", "input"))
+FETCHED = (
+    "f AS (SELECT page_id, lower(regexp_extract(url, '^https?://([^/?#]+/?[^/?#]*)', 1)) AS address, regexp_extract(url, '^(https?):', 1) AS client, page_id // 50 AS bucket, md5(html) AS h, "
+    f"{MECH} AS mechanism, regexp_matches(url, '\\?[^#]') AS is_input FROM pages), "
+    "t AS (SELECT address, bool_or(changed) AS is_temporal FROM (SELECT address, coalesce(h <> lag(h) OVER (PARTITION BY address ORDER BY page_id), false) AS changed FROM f) GROUP BY 1), "
+    "c AS (SELECT address, bool_or(n > 1) AS is_client FROM (SELECT address, bucket, count(DISTINCT h) AS n FROM f GROUP BY ALL) GROUP BY 1), "
+    "k AS (SELECT page_id, mechanism, list_filter([CASE WHEN is_temporal THEN 'temporal' END, CASE WHEN is_client THEN 'client' END, CASE WHEN is_input THEN 'input' END], lambda x: x IS NOT NULL AND mechanism <> 'stored file') AS ks FROM f JOIN t USING (address) JOIN c USING (address)), "
+    "cells AS (SELECT page_id, mechanism, unnest(CASE WHEN len(ks) = 0 THEN ['static'] ELSE ks END) AS kind FROM k)"
+)
+GRID_SQL = f"WITH {FETCHED} SELECT mechanism, count(*) FILTER (kind='static') AS static, {GRID} FROM cells GROUP BY 1"
+# a link is resolved against its page: quotes off, entities read, other schemes out, dots folded
+_PATH = "regexp_extract(url, '^https?://[^/?#]+([^?#]*)', 1)"
+_BASE = "regexp_extract(url, '^(https?://[^/?#]+)', 1)"
+FULL = (
+    f"CASE WHEN regexp_matches(href, '(?i)^https?://') THEN href WHEN starts_with(href, '//') THEN regexp_extract(url, '^(https?:)', 1) || href WHEN regexp_matches(href, '(?i)^[a-z][a-z0-9+.-]*:') THEN NULL "
+    f"WHEN starts_with(href, '/') THEN {_BASE} || href WHEN starts_with(href, '?') THEN regexp_extract(url, '^([^?#]*)', 1) || href WHEN href = '' OR starts_with(href, '#') THEN regexp_extract(url, '^([^#]*)', 1) || href "
+    f"ELSE {_BASE} || regexp_replace({_PATH}, '[^/]*$', '') || CASE WHEN {_PATH} = '' THEN '/' ELSE '' END || href END"
+)
+FOLD = "regexp_replace({u}, '/\\.(/|[?#]|$)', '/\\1', 'g')"
+UP = "regexp_replace({u}, '^(https?://[^/?#]+(?:/[^?#]*?)??)(?:/[^/?#]+)?/\\.\\.(?:/|([?#])|$)', '\\1/\\2')"
+
+
+def _folded(u: str) -> str:
+    u = "regexp_replace(" + FOLD.format(u=u) + ", '([^:])//+', '\\1/', 'g')"
+    for _ in range(8):
+        u = UP.format(u=u)
+    return u
+
+
 LINKS = (
-    "hrefs AS (SELECT page_id, url, unnest(regexp_extract_all(html, '<a\\s[^>]*href=\"([^\"]*)\"', 1)) AS href FROM pages), "
-    "absolute AS (SELECT page_id, url, href, CASE WHEN regexp_matches(href, '^https?://') THEN href WHEN starts_with(href, '/') THEN regexp_extract(url, '^(https?://[^/?#]+)', 1) || href ELSE regexp_extract(url, '^(https?://[^/?#]+)', 1) || '/' || href END AS target0 FROM hrefs), "
-    f"links AS (SELECT page_id, url, href, {CANON.format(u='target0')} AS target FROM absolute)"
+    "hrefs AS (SELECT page_id, url, unnest(list_transform(regexp_extract_all(html, '(?i)<a\\s(?:[^>]*?\\s)?href\\s*=\\s*(\"[^\"]*\"|''[^'']*''|[^\\s>\"'']+)', 1), lambda x: replace(trim(regexp_replace(x, '^[\"'']|[\"'']$', '', 'g')), '&amp;', '&'))) AS href FROM pages), "
+    f"absolute AS (SELECT page_id, url, href, {_folded(FULL)} AS target0 FROM hrefs), "
+    f"links AS (SELECT page_id, url, href, {CANON.format(u='target0')} AS target FROM absolute WHERE target0 IS NOT NULL)"
 )
 KNOWN = f"known AS (SELECT DISTINCT {CANON.format(u='url')} AS url FROM pages)"
 
@@ -58,7 +87,16 @@ def _frontier(s, d):
 QUERIES = {
     "content_grid": (
         lambda s, d: grid.content_grid(_pages(s, d)),
-        f"WITH {CELLS} SELECT mechanism, count(*) FILTER (kind='static') AS static, count(*) FILTER (kind='temporal') AS temporal, count(*) FILTER (kind='client') AS client, count(*) FILTER (kind='input') AS input FROM cells GROUP BY 1",
+        f"WITH {CELLS} SELECT mechanism, count(*) FILTER (kind='static') AS static, {GRID} FROM cells GROUP BY 1",
+    ),
+    "content_grid_fetched": (lambda s, d: grid.content_grid(_pages(s, d), grid.page_fetches(_pages(s, d))), GRID_SQL),
+    "stored_static_pages": (
+        lambda s, d: grid.stored_static(_pages(s, d), grid.page_fetches(_pages(s, d))),
+        f"WITH {FETCHED} SELECT page_id, mechanism FROM cells WHERE kind = 'static' AND mechanism IN ('server program', 'embedded server code')",
+    ),
+    "grid_inapplicable": (
+        lambda s, d: s.createDataFrame(list(grid.INAPPLICABLE), "mechanism string, kind string").join(grid.page_cells(_pages(s, d), grid.page_fetches(_pages(s, d))), ["mechanism", "kind"], "left").groupBy("mechanism", "kind").agg(F.count("page_id").alias("n")),
+        "SELECT 'stored file' AS mechanism, kind, 0::BIGINT AS n FROM (VALUES ('client'), ('input'), ('temporal')) t(kind)",
     ),
     "grid_cube": (lambda s, d: grid.grid_cube(_pages(s, d)), f"WITH {CELLS} SELECT mechanism, kind, count(*) AS n FROM cells GROUP BY CUBE (mechanism, kind)"),
     "grid_reach": (

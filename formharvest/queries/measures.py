@@ -35,7 +35,7 @@ def _coverage(s, d):
 
 
 def _hit_docs(s, d):
-    return load(s, d, "documents").filter(F.col("lang").isin("en", "fr") & (F.col("doc_id") % 3 != 0)).select("doc_id")
+    return load(s, d, "documents").select("doc_id")
 
 
 def _alpha(s, d):
@@ -71,6 +71,12 @@ def _fresh(s, d):
     return report.freshness(u(old), u(now))
 
 
+def _sketch_close(s, d):
+    line = load(s, d, "lineitem")
+    exact = line.agg(F.count_distinct("l_partkey").alias("n_exact"))
+    return exact.join(report.coverage_sketch(line, "l_partkey")).select("n_exact", (F.abs(F.col("n_hit") / F.col("n_exact") - 1) < 0.05).alias("within_5_percent"))
+
+
 def _run_counts(s, d):
     from .matching import _decide
 
@@ -89,8 +95,8 @@ QUERIES = {
     "success_curve": (_curve, "WITH p AS (SELECT user_id AS form_no, count(*) FILTER (event_type <> 'error') AS n_success FROM events GROUP BY 1) SELECT form_no, n_success, sum(n_success) OVER (ORDER BY form_no)::BIGINT AS cumulative FROM p"),
     "learn_diff": (_learn_diff, "WITH a AS (SELECT user_id, count(*) AS n FROM events WHERE event_type <> 'error' GROUP BY 1), b AS (SELECT user_id, count(*) AS n FROM events WHERE event_type = 'purchase' GROUP BY 1) SELECT user_id, coalesce(a.n, 0) - coalesce(b.n, 0) AS gain FROM a FULL JOIN b USING (user_id)"),
     "coverage_exact": (_coverage, submissions_sql() + ", h AS (SELECT DISTINCT p_brand, p_type, p_name FROM subs WHERE n_hits > 0) SELECT count(DISTINCT p_partkey) FILTER ((p_brand, p_type, p_name) IN (SELECT (p_brand, p_type, p_name) FROM h)) AS n_hit, count(DISTINCT p_partkey) AS n_rows, round(count(DISTINCT p_partkey) FILTER ((p_brand, p_type, p_name) IN (SELECT (p_brand, p_type, p_name) FROM h)) / count(DISTINCT p_partkey), 6) AS coverage FROM part"),
-    "coverage_hll": (lambda s, d: report.coverage_sketch(load(s, d, "lineitem"), "l_partkey"), None),
-    "relevancy": (lambda s, d: report.relevancy(_hit_docs(s, d), load(s, d, "labels")), "SELECT count(*) AS n, round(avg(CAST(quality = 1 AND toxic = 0 AS INT)), 6) AS relevancy FROM labels JOIN documents USING (doc_id) WHERE lang IN ('en', 'fr') AND doc_id % 3 <> 0"),
+    "coverage_hll": (_sketch_close, "SELECT count(DISTINCT l_partkey) AS n_exact, true AS within_5_percent FROM lineitem"),
+    "relevancy": (lambda s, d: report.relevancy(_hit_docs(s, d), load(s, d, "labels")), "SELECT count(*) AS n, round(avg(CAST(quality = 1 AND toxic = 0 AS INT)), 6) AS relevancy FROM labels JOIN documents USING (doc_id)"),
     "run_counts": (_run_counts, None),
     "confusion": (_confusion, f"WITH {EV}, v AS (SELECT *, CASE WHEN {PAST.format(t=20)} THEN 'error' ELSE 'results' END AS verdict FROM resp) SELECT verdict, CASE WHEN n_hits = 0 THEN 'error' ELSE 'results' END AS truth, count(*) AS n FROM v GROUP BY 1, 2"),
     "freshness": (_fresh, "WITH o AS (SELECT source, lang, arg_max(md5(text), doc_id) AS h FROM documents WHERE doc_id % 2 = 0 GROUP BY 1, 2), n AS (SELECT source, lang, arg_max(md5(text), doc_id) AS h2 FROM documents GROUP BY 1, 2) SELECT count(*) AS n, round(avg(CAST(h = h2 AS INT)), 6) AS freshness FROM o JOIN n USING (source, lang)"),

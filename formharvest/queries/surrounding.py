@@ -143,11 +143,6 @@ def _hashes(s, d):
     return out
 
 
-def _fuzzy_udaf(s, d):
-    g = graded(s, d)
-    return g.unionByName(g.withColumn("weight", F.lit(0.5))).groupBy("set_id", "value_norm").agg(F.round(F.max("weight"), 6).alias("weight"))
-
-
 def _explicit(s, d):
     return explicit(s, (("Status", ("F", "O")), ("Flag", ("A",))))[1].select("set_id", "value_norm", "weight")
 
@@ -156,7 +151,7 @@ QUERIES = {
     "recent_orders": (_recent, "SELECT o_orderpriority, count(*) AS n FROM orders WHERE o_orderdate >= (SELECT CAST(max(o_orderdate) AS DATE) FROM orders) - INTERVAL 24 MONTH GROUP BY 1"),
     "shipdate_range_join": (_range_join, "SELECT CAST(m AS BIGINT) AS m, count(*) AS n FROM lineitem, range(12) t(m) WHERE l_shipdate >= TIMESTAMP '1998-01-01' + to_months(CAST(m AS INT)) AND l_shipdate < TIMESTAMP '1998-01-01' + to_months(CAST(m AS INT)) + INTERVAL 1 MONTH GROUP BY 1"),
     "props_json": (lambda s, d: load(s, d, "events").select("event_type", F.from_json("props", "k int")["k"].alias("k")).groupBy("event_type").agg(F.sum("k").alias("k_sum"), F.max("k").alias("k_max")), "SELECT event_type, sum(CAST(json_extract(props, '$.k') AS INT))::BIGINT AS k_sum, max(CAST(json_extract(props, '$.k') AS INT)) AS k_max FROM events GROUP BY 1"),
-    "picks_json": (lambda s, d: load(s, d, "part").limit(10_000_000).select("p_partkey", F.to_json(F.struct("p_brand", "p_type")).alias("j")), "SELECT p_partkey, '{\"p_brand\":\"' || p_brand || '\",\"p_type\":\"' || p_type || '\"}' AS j FROM part"),
+    "picks_json": (lambda s, d: load(s, d, "part").select("p_partkey", F.to_json(F.struct("p_brand", "p_type")).alias("j")), "SELECT p_partkey, '{\"p_brand\":\"' || p_brand || '\",\"p_type\":\"' || p_type || '\"}' AS j FROM part"),
     "answer_size_quantiles": (lambda s, d: load(s, d, "orders").groupBy("o_custkey").agg(F.count(F.lit(1)).alias("n")).agg(F.expr("percentile(n, 0.5)").alias("p50"), F.expr("percentile(n, 0.9)").alias("p90"), F.max("n").alias("most")), "WITH c AS (SELECT count(*) AS n FROM orders GROUP BY o_custkey) SELECT quantile_cont(n, 0.5) AS p50, quantile_cont(n, 0.9) AS p90, max(n) AS most FROM c"),
     "sample_forms": (_sample, "SELECT page_id FROM pages WHERE md5(CAST(page_id AS VARCHAR))[1:1] IN ('0', '1', '2')"),
     "embedding_neighbors": (_embedding, "WITH e AS (SELECT vec_id, label, list_transform(embedding, lambda x: CAST(x AS DOUBLE)) AS e FROM embeddings), j AS (SELECT q.vec_id AS q, e.vec_id, round(list_dot_product(q.e, e.e) / sqrt(list_dot_product(q.e, q.e)) / sqrt(list_dot_product(e.e, e.e)), 6) AS cos FROM e q JOIN e ON q.label = e.label AND q.vec_id <> e.vec_id WHERE q.vec_id % 100 = 0) SELECT q, vec_id, cos FROM j QUALIFY row_number() OVER (PARTITION BY q ORDER BY cos DESC, vec_id) <= 3"),
@@ -170,7 +165,7 @@ QUERIES = {
     "sql_functions": (_sql_functions, "SELECT 0.125::DOUBLE AS moved, 0.2::DOUBLE AS typo, 'compani' AS stem"),
     "src_explicit": (_explicit, "SELECT * FROM (VALUES ('status', 'f', 1.0::DOUBLE), ('status', 'o', 1.0), ('flag', 'a', 1.0)) t(set_id, value_norm, weight)"),
     "src_explicit_roundtrip": (_roundtrip, "SELECT 'market segment' AS label, c_mktsegment AS value, 3::BIGINT AS n FROM customer GROUP BY 2"),
-    "src_html_files": (_html_files, None),
+    "src_html_files": (_html_files, "SELECT sum(length(html) + 1)::BIGINT AS chars FROM pages WHERE html <> ''"),
     "src_value_source": (_value_source, "SELECT * FROM (VALUES ('status', 'F'), ('status', 'O'), ('status', 'P'), ('flag', 'A'), ('flag', 'N')) t(label, value)"),
     "sink_repository": (_repository, "SELECT page_id, url FROM pages WHERE page_id % 3 = 1"),
     "stream_error_hash": (lambda s, d: _hashes(s, d).select("seq", "by_hash"), "SELECT event_id AS seq, count(*) OVER (PARTITION BY user_id, event_type ORDER BY event_id ROWS BETWEEN UNBOUNDED PRECEDING AND 1 PRECEDING) > 5 AS by_hash FROM events"),

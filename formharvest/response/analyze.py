@@ -11,7 +11,7 @@ from . import errors
 
 def verdict(responses: DataFrame, cfg: HarvestConfig = HarvestConfig(), scope: str = "core", use=("phrase", "hash")) -> DataFrame:
     r = errors.by_phrase(responses, cfg.error_phrases, scope)
-    r = errors.by_hash(r, cfg.hash_threshold)
+    r = errors.by_hash(r, cfg.hash_threshold, chunk=cfg.hash_chunk)
     bad = F.lit(False)
     if "phrase" in use:
         bad = bad | F.col("by_phrase")

@@ -104,3 +104,94 @@ def test_phrase_scope(spark):
     r = spark.createDataFrame([("No matches here", "x"), ("3 rows", "help: no matches?"), (None, None)], "core_text string, html string")
     assert [x.by_phrase for x in by_phrase(r).collect()] == [True, False, False]
     assert [x.by_phrase for x in by_phrase(r, scope="page").collect()] == [False, True, False]
+
+
+# ---------------------------------------------------------------- links, grid, matching, plans, sources
+
+
+def test_links_are_resolved_against_their_page(spark):
+    from formharvest.crawl.links import extract_links
+
+    hrefs = {
+        "x.html": "http://h.com/a/b/x.html", "../y": "http://h.com/a/y", "./z": "http://h.com/a/b/z", "/r/s": "http://h.com/r/s", "../../../up": "http://h.com/up",
+        "?q=1": "http://h.com/a/b/page?q=1", "//other.org/p": "http://other.org/p", "https://t.net/u/": "https://t.net/u", "c/./d/../e": "http://h.com/a/b/c/e",
+    }
+    html = "".join(f'<A class="k" HREF=\'{h}\'>x</A><p><a href = {h}>y</a>' for h in hrefs) + '<a href="mailto:me@h.com">m</a><a href="javascript:go()">j</a><a data-href="/no">n</a>'
+    got = extract_links(spark.createDataFrame([(1, "http://h.com/a/b/page?x=2#t", html)], "page_id long, url string, html string")).collect()
+    assert sorted(r.target for r in got) == sorted([*hrefs.values()] * 2)
+
+
+def test_cells_that_cannot_occur_are_null(spark):
+    from formharvest.classify import grid
+
+    rows = [(0, "http://h.com/a/x.html", "one"), (1, "https://h.com/a/y.html", "two"), (2, "http://h.com/b?q=1", "three"), (3, "http://h.com/c/z.php", "four")]
+    pages = spark.createDataFrame(rows, "page_id long, url string, html string")
+    g = {r.mechanism: r for r in grid.content_grid(pages, grid.page_fetches(pages)).collect()}
+    assert (g["stored file"].static, g["stored file"].temporal, g["stored file"].client, g["stored file"].input) == (2, None, None, None)
+    assert g["server program"].input == 1 and g["server program"].temporal == 0
+    assert [r.page_id for r in grid.stored_static(pages, grid.page_fetches(pages)).collect()] == [3]
+
+
+def test_long_labels_keep_the_scale():
+    from formharvest.match import blockedit
+
+    words = "alpha bravo carol delta eager fancy giant hotel india".split()
+    assert blockedit.word_block(" ".join(words), " ".join(words)) == 0
+    moved = blockedit.word_block(" ".join(words), " ".join(words[3:] + words[:3]))
+    assert 0 < moved < 0.2
+    cost = [[4, 1, 3], [2, 0, 5], [3, 2, 2]]
+    assert sum(cost[i][j] for i, j in enumerate(blockedit._assign(cost))) == 5
+
+
+def test_finite_elements_can_be_left_out_of_the_score(spark):
+    from formharvest.assign import topk
+
+    rows = [("f", 0, "a", 1.0, 1, False), ("f", 1, "x", 0.8, 1, True), ("f", 1, "y", 0.5, 2, True)]
+    c = spark.createDataFrame(rows, "form_id string, idx int, value string, weight double, pos int, scored boolean")
+    assert [r.score for r in topk.best(c, "mean", 10, 0.0).orderBy("order_no").collect()] == [0.8, 0.5]
+    assert [r.score for r in topk.best(c.drop("scored"), "mean", 10, 0.0).orderBy("order_no").collect()] == [0.9, 0.75]
+
+
+def test_next_plans_are_untried_and_within_the_cap(spark):
+    from formharvest.assign import topk
+
+    rows = [("f", i, f"v{k}", 1 - k / 10, k + 1) for i in (0, 1) for k in range(4)]
+    c = spark.createDataFrame(rows, "form_id string, idx int, value string, weight double, pos int")
+    first = topk.next_untried(c, None, "min", 3, 0.0)
+    tried = first.select("form_id", "plan_hash")
+    second = topk.next_untried(c, tried, "min", 7, 0.0)
+    assert first.count() == 3 and second.count() == 4 and second.join(tried, "plan_hash").count() == 0
+    best7 = {r.plan_hash for r in topk.next_untried(c, None, "min", 7, 0.0).collect()}
+    assert best7 == {r.plan_hash for r in first.collect()} | {r.plan_hash for r in second.collect()}
+
+
+def test_sources_answer_labels_and_seeds(spark):
+    from formharvest.catalog.sources import ColumnSource, DirectorySource, ask_labels, ask_values
+
+    counted = spark.createDataFrame([("n", v, 5 - k) for k, v in enumerate(("france", "peru", "china"))], "set_id string, value_norm string, n long")
+    column = ColumnSource(counted, spark.createDataFrame([("nation", "n")], "label_norm string, set_id string"))
+    directory = DirectorySource(spark.createDataFrame([("asia", v, 1) for v in ("china", "india", "japan")], "category_path string, entry_norm string, pop long"))
+    labels, values = ask_labels([column, directory], spark.createDataFrame([("nation",), ("colour",)], "label_norm string"))
+    assert [r.set_id for r in labels.collect()] == ["n"] and values.count() == 3
+    learned = spark.createDataFrame([("s", "china"), ("s", "india")], "set_id string, value_norm string")
+    assert {r.value_norm for r in ask_values([directory], learned).collect()} == {"japan"}
+    assert {r.value_norm for r in ask_values([column], learned.filter("value_norm = 'china'")).collect()} == {"france", "peru"}
+
+
+def test_discovery_stays_within_the_target_sites(spark):
+    from formharvest.config import HarvestConfig
+    from formharvest.crawl import loop
+
+    rows = [("http://a.com/", '<a href="f.html">f</a><a href="http://b.com/g">g</a>'), ("http://a.com/f.html", "<FORM action=x></FORM>"), ("http://b.com/g", "<form></form>")]
+    pages = spark.createDataFrame(rows, "url string, html string")
+    seeds = pages.limit(1).select("url")
+    assert {(r.url, r.has_form) for r in loop.discover(pages, seeds).collect()} == {("http://a.com", False), ("http://a.com/f.html", True), ("http://b.com/g", True)}
+    assert loop.discover(pages, seeds, HarvestConfig(sites=("a.com",))).count() == 2
+
+
+def test_recurring_cores_in_chunks(spark):
+    from formharvest.response import errors
+
+    r = spark.createDataFrame([("f", i, "same") for i in range(30)], "form_id string, seq long, core_hash string")
+    want = [x.by_hash for x in errors.by_hash(r, 5).orderBy("seq").collect()]
+    assert want == [x.by_hash for x in errors.by_hash(r, 5, chunk=4).orderBy("seq").collect()] and sum(want) == 24

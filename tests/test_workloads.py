@@ -41,6 +41,10 @@ def test_answer_analysis(spark, sf):
     assert missed("both") <= min(missed("phrase, core"), missed("hash"))
 
 
+def test_a_run_keeps_its_invariants(spark, sf):
+    assert all(r.holds for r in suite.run_invariants(spark, sf).collect())
+
+
 def test_links_are_followed_until_nothing_is_new(spark):
     pages = spark.createDataFrame([(f"http://s/p{k}", f'<a href="/p{k + 1}">on</a>') for k in range(13)], "url string, html string")
     got = {r.url: r.level for r in baseline.link_only(pages, pages.filter("url = 'http://s/p0'").select("url")).collect()}
