@@ -189,6 +189,13 @@ def test_discovery_stays_within_the_target_sites(spark):
     assert loop.discover(pages, seeds, HarvestConfig(sites=("a.com",))).count() == 2
 
 
+def test_crisp_sets(spark):
+    from formharvest.catalog import fuzzy
+
+    v = spark.createDataFrame([("s", "a", 0.2), ("s", "b", 1.0)], "set_id string, value_norm string, weight double")
+    assert [r.weight for r in fuzzy.crisp(v).collect()] == [1.0, 1.0]
+
+
 def test_recurring_cores_in_chunks(spark):
     from formharvest.response import errors
 
