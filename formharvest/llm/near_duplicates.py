@@ -239,13 +239,15 @@ def _meetings(keys: DataFrame, sig: DataFrame, supers: DataFrame) -> DataFrame:
     commonest component is dealt apart from the rest: the rest meets itself and the commonest, in pairs of tiles, so
     that a large group of near copies costs its size times the few strangers in its bucket.
     """
-    at = keys.filter("m > 2").select("key", F.col("vid").alias("a"))  # a pair has met: one of it leads
-    at = at.join(supers.select(F.col("v").alias("a"), "root"), "a", "left").withColumn("root", F.coalesce("root", "a"))
+    # a pair has met: one of it leads; a text meets its component once, with all its buckets
+    at = keys.filter("m > 2").groupBy(F.col("vid").alias("a")).agg(F.collect_list("key").alias("keys"))
+    at = at.join(supers.select(F.col("v").alias("a"), "root"), "a", "left").select("a", F.coalesce("root", "a").alias("root"), F.explode("keys").alias("key"))
+    at = materialise(at, tag="at")
     per = at.groupBy("key", "root").agg(F.count(F.lit(1)).alias("m"))
     size = per.groupBy("key").agg(F.max(F.struct("m", "root")).alias("x"), F.sum("m").alias("m")).filter("x.m < m")
     tiles = lambda n: F.ceil(n / SIG_TILE).cast("int")
     size = size.select("key", F.col("x.root").alias("most"), tiles(F.col("x.m")).alias("n_common"), tiles(F.col("m") - F.col("x.m")).alias("n_rest"), (F.col("m") <= SIG_TILE).alias("small"))
-    at = materialise(at.join(size, "key").join(sig.select(F.col("vid").alias("a"), "sig"), "a"), tag="mixed")
+    at = materialise(hot_join(at, size, "key").join(sig.select(F.col("vid").alias("a"), "sig"), "a"), tag="mixed")
     cell = lambda i, j: F.struct(i.cast("int").alias("i"), j.cast("int").alias("j"))
     own = F.pmod(F.xxhash64("a"), F.when(F.col("root") == F.col("most"), F.col("n_common")).otherwise(F.col("n_rest"))).cast("int")
     rest, common = F.sequence(F.lit(0), F.col("n_rest") - 1), F.sequence(F.lit(0), F.col("n_common") - 1)
