@@ -50,10 +50,6 @@ FILTER = (
 )
 
 
-def _text(s, d):
-    return load(s, d, "documents").select("doc_id", F.substring("text", 1, 200).alias("t"))
-
-
 QUERIES = {
     "normalize_labels": (lambda s, d: load(s, d, "documents").select("doc_id", normalize_col(F.col("text"), ("markup", "alnum", "lower")).alias("norm")), f"SELECT doc_id, array_to_string(list_filter(string_split_regex({NORM_SQL.format(c='text')}, ' +'), lambda x: x <> ''), ' ') AS norm FROM documents"),
     "stopword_filter": (
