@@ -200,12 +200,11 @@ def classes(docs: DataFrame, threshold: float = THRESHOLD, weighted: bool = Fals
     links = store(_verify(one, texts, threshold, weighted), "links")
     roots = scratch.keep(components(links))
     rest = tested.select("a", "b").join(one, ["a", "b"], "left_anti")
-    links = store(links.unionByName(_verify(store(_across(rest, roots), "pairs"), texts, threshold, weighted)), "links")
-    roots = scratch.keep(components(links))
+    more = store(_verify(store(_across(rest, roots), "pairs"), texts, threshold, weighted), "links")
+    roots = _merge(scratch, roots, more)
     supers = scratch.keep(components(tested))
-    supers = scratch.keep(components(tested.select("a", "b").unionByName(scratch.keep(_meetings(keys, sig, supers)))))
-    links = links.unionByName(scratch.keep(_within(supers, roots, texts, threshold, weighted)))
-    roots = scratch.keep(components(links))
+    supers = _merge(scratch, supers, scratch.keep(_meetings(keys, sig, supers)))
+    roots = _merge(scratch, roots, scratch.keep(_within(supers, roots, texts, threshold, weighted)))
 
     # one row a text: its rows, its least id and the first row that bears it
     rows = store(src.select(F.monotonically_increasing_id().alias("rid"), "doc_id", "tid"), "rows")
@@ -232,6 +231,16 @@ def _across(pairs: DataFrame, roots: DataFrame) -> DataFrame:
     return _with_root(_with_root(pairs, roots, "a"), roots, "b").filter("r_a <> r_b").select("a", "b")
 
 
+def _merge(scratch: Scratch, roots: DataFrame, more: DataFrame) -> DataFrame:
+    """roots after further edges: only the edges between components are walked, each component by its root."""
+    ends = _with_root(_with_root(more.select("a", "b"), roots, "a"), roots, "b").select("r_a", "r_b")
+    moved = scratch.keep(components(ends, "r_a", "r_b"))
+    every = roots.unionByName(more.select(F.explode(F.array("a", "b")).alias("v")).select("v", F.col("v").alias("root")))
+    every = every.groupBy("v").agg(F.min("root").alias("root"))
+    moved = moved.select(F.col("v").alias("root"), F.col("root").alias("to"))
+    return scratch.store(hot_join(every, moved, "root", "left").select("v", F.coalesce("to", "root").alias("root")), "roots")
+
+
 def _meetings(keys: DataFrame, sig: DataFrame, supers: DataFrame) -> DataFrame:
     """Edges between candidate components with members of one bucket whose signatures agree enough.
 
