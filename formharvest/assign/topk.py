@@ -29,6 +29,12 @@ def cap_values(cands: DataFrame, most: int) -> DataFrame:
     return cands.filter(F.col("pos") <= most)
 
 
+def seeded(cands: DataFrame, seed: int = 0) -> DataFrame:
+    """Positions drawn anew among equal grades of an element, by a digest of the seed and the value: reruns agree."""
+    draw = F.md5(F.concat_ws("|", F.lit(str(seed)), "form_id", F.col("idx").cast("string"), "value"))
+    return cands.withColumn("pos", F.row_number().over(Window.partitionBy("form_id", "idx").orderBy(F.desc("weight"), draw, "value")))
+
+
 def push_threshold(cands: DataFrame, scorer: str, min_score: float) -> DataFrame:
     """Drops values that can't be in an accepted plan: for the minimum every grade must reach the threshold itself."""
     return cands.filter(F.col("weight") >= min_score) if scorer == "min" else cands
@@ -95,13 +101,18 @@ def _form_fold(pdf: pd.DataFrame, scorer: str, most: int, key: str) -> pd.DataFr
     return pd.DataFrame(out, columns=[key, "order_no", "score", "picks"])
 
 
-def best(cands: DataFrame, scorer: str = "min", most: int = 100, min_score: float = 0.6, sizes: list[int] | None = None, method: str = "heap") -> DataFrame:
+def best(cands: DataFrame, scorer: str = "min", most: int = 100, min_score: float = 0.6, sizes: list[int] | None = None, method: str = "heap", tie: str = "position", seed: int = 0) -> DataFrame:
     """(form_id, order_no, score, picks): at most `most` plans of each form with score >= min_score.
 
     picks is an array of (idx, value, weight, pos). method 'heap': one shuffle on the form, then the fold in memory, of
     groups that the cap bounds by elements times `most` rows (the one that heeds `scored`); 'fold': joins and window limits for each number of elements
-    (at most a dozen); 'exhaustive': the whole product, for small forms and for checks.
+    (at most a dozen); 'exhaustive': the whole product, for small forms and for checks. tie 'seeded' draws the order of
+    values of one grade by the seed instead of taking the positions given; scores don't change.
     """
+    if tie not in ("position", "seeded"):
+        raise ValueError(f"unknown tie order {tie!r}")
+    if tie == "seeded":
+        cands = seeded(cands, seed)
     c = cands if method == "exhaustive" else cap_values(cands, most)
     if method == "heap":
         full = cands.select("form_id", "idx").distinct().groupBy("form_id").agg(F.count(F.lit(1)).alias("n_all"))

@@ -3,6 +3,7 @@
 from __future__ import annotations
 
 from dataclasses import dataclass
+from itertools import accumulate
 
 from .dom import Node
 
@@ -78,15 +79,22 @@ class Layout:
         return max(best, line)
 
     def _columns(self, table: Node, font: int) -> list[float]:
+        """Widths of a table's columns; what a cell over several columns lacks is shared among them."""
         widths: list[float] = []
-        for row in _rows(table):
-            for k, cell in enumerate(c for c in row.children if c.tag in ("td", "th")):
-                want = max(self._preferred(cell, font), float(_number(cell.attrs.get("width"))))
-                if k < len(widths):
+        wide = []
+        for placed in _grid(table):
+            for k, n, _, cell in placed:
+                want = max(self._preferred(cell, font), float(_number(cell.attrs.get("width")))) + 8
+                widths += [8.0] * (k + n - len(widths))
+                if n == 1:
                     widths[k] = max(widths[k], want)
                 else:
-                    widths.append(want)
-        return [w + 8 for w in widths]
+                    wide.append((n, k, want))
+        for n, k, want in sorted(wide):
+            lacks = want - sum(widths[k : k + n])
+            if lacks > 0:
+                widths[k : k + n] = [w + lacks / n for w in widths[k : k + n]]
+        return widths
 
     # ---- placing
 
@@ -165,20 +173,24 @@ class Layout:
 
     def _table(self, table: Node, x: float, y: float, width: float, bold: bool, font: int, out: list[Box]) -> float:
         cols, top = self._columns(table, font), y
-        for row in _rows(table):
-            at, high = x, float(self.line)
-            for k, cell in enumerate(c for c in row.children if c.tag in ("td", "th")):
-                w = cols[k]
+        left = list(accumulate(cols, initial=x))
+        below: list[tuple[int, float]] = []  # (rows still to come, bottom) of cells over several rows
+        for placed in _grid(table):
+            bottom = y + self.line
+            for k, n, down, cell in placed:
+                at, w = left[k], sum(cols[k : k + n])
                 inner: list[Box] = []
-                high = max(high, self._block(cell, at, y, w, bold or cell.tag == "th", font, inner))
+                end = y + self._block(cell, at, y, w, bold or cell.tag == "th", font, inner)
                 if cell.attrs.get("align") == "right" and inner:
                     shift = at + w - 8 - max(b.x + b.w / 2 for b in inner)
                     for b in inner:
                         b.x += shift
                 out += inner
-                at += w
-            y += high
-        return y - top
+                below.append((down, end))
+            below = [(down - 1, end) for down, end in below]
+            y = max([bottom, *(end for down, end in below if not down)])
+            below = [(down, end) for down, end in below if down]
+        return max([y, *(end for _, end in below)]) - top
 
 
 def _clean(text: str) -> str:
@@ -193,6 +205,26 @@ def _number(text: str | None) -> int:
     return int(text) if text and text.isdigit() else 0
 
 
+def _span(cell: Node, name: str) -> int:
+    return min(max(_number(cell.attrs.get(name)), 1), 1000)
+
+
+def _grid(table: Node):
+    """Rows of a table as lists of (column, columns, rows, cell); columns that a cell above reaches into are passed by."""
+    taken: dict[int, int] = {}
+    for row in _rows(table):
+        placed, k = [], 0
+        for cell in (c for c in row.children if c.tag in ("td", "th")):
+            while k in taken:
+                k += 1
+            n = _span(cell, "colspan")
+            placed.append((k, n, _span(cell, "rowspan"), cell))
+            k += n
+        taken = {c: left - 1 for c, left in taken.items() if left > 1}
+        taken |= {c: down - 1 for k, n, down, _ in placed if down > 1 for c in range(k, k + n)}
+        yield placed
+
+
 def _rows(table: Node):
     for c in table.children:
         if c.tag == "tr":

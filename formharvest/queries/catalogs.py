@@ -67,6 +67,10 @@ def _asof(s, d):
     return c.as_of(asked)
 
 
+def _values(s, d, set_id):
+    return fx.graded(s, d).filter(F.col("set_id") == set_id).select("value_norm")
+
+
 QUERIES = {
     "catalog_lookup": (
         lambda s, d: store.Catalog(_labels(s), fx.graded(s, d)).lookup(s.createDataFrame([("part name",), ("country",)], "label_norm string")).select("label_norm", "set_id", "value_norm", R()),
@@ -113,6 +117,14 @@ QUERIES = {
     ),
     "directory_top50": (lambda s, d: directory.top_entries(_directory(s, d)), f"WITH {DIR}, {TOP} SELECT * FROM top"),
     "common_category": (lambda s, d: directory.common_categories(_seeds(s, d), _directory(s, d)), f"WITH {DIR}, {SEEDS}, {COMMON} SELECT * FROM common"),
+    "domain_diff": (
+        lambda s, d: _values(s, d, "p_type").exceptAll(_values(s, d, "p_brand").unionByName(_values(s, d, "p_type").filter("value_norm like 'S%'"))),
+        f"WITH {G} SELECT value_norm FROM graded WHERE set_id = 'p_type' EXCEPT ALL (SELECT value_norm FROM graded WHERE set_id = 'p_brand' UNION ALL SELECT value_norm FROM graded WHERE set_id = 'p_type' AND value_norm LIKE 'S%')",
+    ),
+    "domain_explode": (
+        lambda s, d: fx.domain(s, d).groupBy("element_id").agg(F.sort_array(F.collect_set("value_norm")).alias("values")).select("element_id", F.posexplode("values").alias("pos", "value_norm")),
+        f"WITH {fx.DOMAIN} SELECT element_id, CAST(row_number() OVER (PARTITION BY element_id ORDER BY value_norm) - 1 AS INTEGER) AS pos, value_norm FROM dom WHERE value_norm IS NOT NULL",
+    ),
     "builtin_months": (lambda s, d: builtin.months(s), "SELECT 'month' AS set_id, lower(strftime(DATE '2024-01-01' + to_months(CAST(i AS INTEGER)), '%B')) AS value_norm, 1.0::DOUBLE AS weight FROM range(12) t(i)"),
     "builtin_weekdays": (lambda s, d: builtin.weekdays(s), "SELECT 'weekday' AS set_id, lower(strftime(DATE '2024-01-01' + CAST(i AS INTEGER), '%A')) AS value_norm, 1.0::DOUBLE AS weight FROM range(7) t(i)"),
     "builtin_dates": (lambda s, d: builtin.dates(s, "2024-02-01", "2024-03-01"), "SELECT 'date' AS set_id, strftime(DATE '2024-02-01' + CAST(i AS INTEGER), '%Y-%m-%d') AS value_norm, 1.0::DOUBLE AS weight FROM range(30) t(i)"),

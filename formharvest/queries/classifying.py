@@ -53,6 +53,11 @@ def _pages(s, d):
     return load(s, d, "pages")
 
 
+def _busy_hosts(s, d):
+    """Hosts of two pages or more."""
+    return _pages(s, d).groupBy(links.host_of(F.col("url")).alias("host")).agg(F.count(F.lit(1)).alias("pages")).filter("pages >= 2")
+
+
 def _snapshots(s, d):
     """Documents of one source and language as successive fetches of one address."""
     return load(s, d, "documents").select(F.concat_ws("/", "source", "lang").alias("url"), F.col("doc_id").alias("fetched_at"), F.md5("text").alias("core_hash"), F.col("lang").alias("client_id"), F.concat_ws("/", "source", F.floor(F.col("doc_id") / 100).cast("string")).alias("bucket"))
@@ -150,6 +155,10 @@ QUERIES = {
         lambda s, d: _pages(s, d).select("page_id", F.parse_url("url", F.lit("HOST")).alias("host"), F.parse_url("url", F.lit("PATH")).alias("path"), F.coalesce(F.parse_url("url", F.lit("QUERY")), F.lit("")).alias("query")),
         "SELECT page_id, regexp_extract(url, '^https?://([^/?#]+)', 1) AS host, regexp_extract(url, '^https?://[^/?#]+([^?#]*)', 1) AS path, regexp_extract(url, '\\?([^#]*)', 1) AS query FROM pages",
     ),
+    "restricted_crawl": (
+        lambda s, d: baseline.restricted(_pages(s, d).withColumn("client_id", F.regexp_extract("url", "^(https?):", 1)), _busy_hosts(s, d), "https").select("page_id", "url", "host"),
+        f"WITH h AS (SELECT {HTTP_HOST} AS host FROM pages GROUP BY 1 HAVING count(*) >= 2) SELECT page_id, url, {HTTP_HOST} AS host FROM pages WHERE regexp_extract(url, '^(https?):', 1) = 'https' AND {HTTP_HOST} IN (SELECT host FROM h)",
+    ),
     "frontier_union": (
         lambda s, d: frontier.extend(_frontier(s, d), links.extract_links(_pages(s, d)), 1, 1).select("url", "depth"),
         f"WITH {LINKS}, f AS (SELECT DISTINCT {CANON.format(u='url')} AS url FROM pages WHERE page_id % 2 = 0) SELECT url, 0 AS depth FROM f UNION ALL SELECT DISTINCT target, 1 FROM links WHERE target NOT IN (SELECT url FROM f)",

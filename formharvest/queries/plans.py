@@ -15,9 +15,9 @@ def _all(s, d, scorer="min"):
     return topk.fold(fx.cands(s, d), 3, scorer, None)
 
 
-def _top(scorer, method="fold"):
+def _top(scorer, method="fold", tie="position", seed=0):
     def run(s, d):
-        p = topk.best(fx.cands(s, d), scorer, 100, 0.0, [3], method)
+        p = topk.best(fx.cands(s, d), scorer, 100, 0.0, [3], method, tie, seed)
         return p.select("form_id", F.col("order_no").cast("long").alias("order_no"), F.round("score", 6).alias("score"), *[F.element_at("picks", k + 1)["value"].alias(f"v{k}") for k in range(3)])
 
     return run
@@ -80,6 +80,7 @@ QUERIES = {
     "score_mean": (_long("mean"), fx.plans_sql("mean") + "SELECT form_id, v0, v1, v2, round((w0 + w1 + w2) / 3, 6) AS score FROM plans"),
     "score_noisy_or": (_long("noisy_or"), fx.plans_sql("noisy_or") + "SELECT form_id, v0, v1, v2, round(1 - (1 - w0) * (1 - w1) * (1 - w2), 6) AS score FROM plans"),
     "score_arrays": (_three, fx.plans_sql("min") + THREE),
+    "topk_plans_seeded": (_top("mean", "heap", "seeded", 7), _top_sql("mean").replace("ORDER BY weight DESC, value)", "ORDER BY weight DESC, md5('7|' || form_id || '|' || idx || '|' || value), value)")),
     "topk_plans_min": (_top("min"), _top_sql("min")),
     "topk_plans_mean": (_top("mean"), _top_sql("mean")),
     "topk_plans_noisy_or": (_top("noisy_or"), _top_sql("noisy_or")),

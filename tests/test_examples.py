@@ -8,6 +8,7 @@ from formharvest.catalog import fuzzy, learn
 from formharvest.crawl.filter import decide
 from formharvest.html.dom import parse
 from formharvest.html.forms import describe
+from formharvest.html.layout import Layout
 from formharvest.match.blockedit import char_block, edits, word_block
 from formharvest.response.core import center_frame, core_of
 from formharvest.response.errors import by_hash, by_phrase
@@ -93,6 +94,41 @@ def test_label_rules():
     assert describe(form, "f")[0][0]["label_raw"] == "short"
 
 
+def test_cells_over_several_rows_and_columns():
+    page = "<table><tr><td colspan=2>a heading that stands over both columns</td></tr><tr><td rowspan=2>side</td><td>name <input name=a></td></tr><tr><td>town <input name=b></td></tr><tr><td>last</td><td><input name=c></td></tr></table>"
+    boxes = Layout().run(parse(page))
+    at = {b.text or b.node.attrs["name"]: b for b in boxes}
+    assert at["a"].x == at["b"].x and at["name"].x == at["town"].x > at["side"].x  # the cell above keeps its column
+    assert at["a"].y < at["b"].y < at["c"].y and at["side"].x - at["side"].w / 2 == at["last"].x - at["last"].w / 2
+    wide, edge = at["a heading that stands over both columns"], max(b.x + b.w / 2 for b in boxes)
+    assert wide.x + wide.w / 2 == edge
+    tall = "<table><tr><td rowspan=2>one<br>two<br>three<br>four</td><td>x</td></tr><tr><td>y</td></tr><tr><td>z</td></tr></table>"
+    at = {b.text: b for b in Layout().run(parse(tall))}
+    assert at["x"].y < at["y"].y < at["four"].y < at["z"].y
+    odd = "<table><tr><td colspan=0 rowspan=x>p</td><td colspan=9>q</td></tr><tr></tr><tr><td rowspan=5>r</td></tr></table>"
+    assert [b.text for b in Layout().run(parse(odd))] == ["p", "q", "r"]
+
+
+def test_labels_beside_a_cell_over_two_rows():
+    page = "<form><table><tr><td rowspan=2>one long group of seven words here</td><td>Name</td><td><input name=a></td></tr><tr><td>Town</td><td><input name=b></td></tr></table></form>"
+    form = next(n for n in parse(page).walk() if n.tag == "form")
+    assert [e["label_raw"] for e in describe(form, "f")[0]] == ["Name", "Town"]
+    at = {b.text or b.node.attrs["name"]: b.x for b in Layout().run(form)}
+    assert at["Name"] == at["Town"] and at["a"] == at["b"]
+
+
+def test_seeded_ties(spark):
+    rows = [("f", k, f"v{n}", 1.0 if n < 6 else 0.5, n + 1) for k in range(2) for n in range(8)]
+    c = spark.createDataFrame(rows, "form_id string, idx int, value string, weight double, pos int")
+    plans = lambda **o: [(round(r.score, 9), tuple(p.value for p in r.picks)) for r in topk.best(c, "mean", 10, 0.0, **o).orderBy("order_no").collect()]
+    plain, one, again, two = plans(), plans(tie="seeded", seed=1), plans(tie="seeded", seed=1), plans(tie="seeded", seed=2)
+    assert [s for s, _ in plain] == [s for s, _ in one] == [s for s, _ in two]
+    assert one == again and one != two and one != plain
+    assert plans(tie="seeded", seed=1, method="exhaustive") == one
+    with pytest.raises(ValueError):
+        plans(tie="other")
+
+
 def test_core_region():
     assert center_frame(parse('<frameset rows="100,*,60"><frame src="a"><frame src="b"><frame src="c"></frameset>')) == "b"
     text, kind = core_of("<html><body>nothing found: help<br><table width=500><tr><td>first entry of many results in the list</td></tr><tr><td>second</td></tr></table><br>foot</body></html>")
