@@ -644,6 +644,23 @@ def test_vectors_with_each_number_of_axes(spark, monkeypatch, axes):
     test_vectors(spark)
 
 
+def test_vectors_spread_evenly_are_not_copied_to_cells(spark, monkeypatch):
+    rng = np.random.default_rng(5)
+    x = rng.normal(size=(900, 64))
+    x /= np.linalg.norm(x, axis=1, keepdims=True)
+    deal = [np.arange(k, 64, 4) for k in range(4)]
+    assert vectors._axes_needed(x, deal, np.full(4, (0.14 / 4) ** 0.5), 1_000_000) == 0
+    # one cell in tiles, by byte codes; cosines close to the least are left to the original components
+    monkeypatch.setattr(vectors, "TILE", 16)
+    monkeypatch.setattr(vectors, "FULL_COPIES", 0)
+    monkeypatch.setattr(vectors, "_axes_needed", lambda *a: 0)
+    y = np.concatenate([x[:60], *[x[:60] + rng.normal(size=(60, 64)) * s for s in (0.02, 0.049, 0.051)]]).astype("f4")
+    got = {r.vec_id: r.n_links for r in vectors.op9(spark.createDataFrame([(i, v.tolist(), 1) for i, v in enumerate(y)], "vec_id long, embedding array<float>, label int")).collect()}
+    u = y.astype(float) / np.linalg.norm(y.astype(float), axis=1, keepdims=True)
+    want = (u @ u.T >= 0.93).sum(1) - 1
+    assert 0 < np.count_nonzero(want) < len(want) and [got[i] for i in range(len(y))] == want.tolist()
+
+
 def test_components(spark):
     edges = [(1, 2), (2, 3), (3, 4), (10, 11), (7, 7), (12, 11), *[(100 + i, 101 + i) for i in range(12)]]
     got = {r.v: r.root for r in components(spark.createDataFrame(edges, "a long, b long")).collect()}
