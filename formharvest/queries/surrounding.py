@@ -116,31 +116,53 @@ def _value_source(s, d):
     return s.read.format("value_source").option("entries", "status=F|O|P;flag=A|N").load()
 
 
-def _stream(run):
-    """A query over a file stream of the events, finished and read from memory."""
+#: Files of a stream and files read in one micro-batch.
+FILES, PER_TRIGGER = 8, 10
+
+
+def _stream(run, close: bool = False):
+    """A query over a file stream of the events, finished and read from what it wrote; complete results from memory.
+
+    close: an event of nobody a day after the last one, which closes every window, so that append mode gives all of them.
+    """
 
     def go(s, d):
         path = _tmp(s, "events")
         src = load(s, d, "events")
-        src.repartition(2).write.parquet(path)
-        ans = stream.answers_of(stream.source(s, path, src.schema, 10))
-        name = f"fh_{uuid.uuid4().hex[:8]}"
+        src.repartition(FILES).write.parquet(path)
+        if close:
+            end = src.agg((F.max("ts") + F.expr("interval 1 day")).alias("ts"))
+            end.select(*[F.col("ts") if f.name == "ts" else F.lit(None).cast(f.dataType).alias(f.name) for f in src.schema]).write.mode("append").parquet(path)
+        ans = stream.answers_of(stream.source(s, path, src.schema, PER_TRIGGER))
         df, mode = run(ans)
-        df.writeStream.format("memory").queryName(name).outputMode(mode).option("checkpointLocation", _tmp(s, "ckpt")).trigger(availableNow=True).start().awaitTermination()
+        out = df.writeStream.outputMode(mode).option("checkpointLocation", _tmp(s, "ckpt")).trigger(availableNow=True)
+        if mode == "append":
+            to = _tmp(s, "answers")
+            out.format("parquet").option("path", to).start().awaitTermination()
+            return s.read.schema(df.schema).parquet(to)
+        name = f"fh_{uuid.uuid4().hex[:8]}"
+        out.format("memory").queryName(name).start().awaitTermination()
         return s.table(name)
 
     return go
 
 
-def _hashes(s, d):
-    key = "spark.sql.streaming.stateStore.providerClass"
-    before = s.conf.get(key)
-    s.conf.set(key, "org.apache.spark.sql.execution.streaming.state.RocksDBStateStoreProvider")
-    try:
-        out = _stream(lambda a: (stream.error_hashes(a, 5), "append"))(s, d)
-    finally:
-        s.conf.set(key, before)
-    return out
+def _on_disk(run):
+    """The query with its state in RocksDB, not in the heap."""
+
+    def go(s, d):
+        key = "spark.sql.streaming.stateStore.providerClass"
+        before = s.conf.get(key)
+        s.conf.set(key, "org.apache.spark.sql.execution.streaming.state.RocksDBStateStoreProvider")
+        try:
+            return run(s, d)
+        finally:
+            s.conf.set(key, before)
+
+    return go
+
+
+_hashes = _on_disk(_stream(lambda a: (stream.error_hashes(a, 5), "append")))
 
 
 def _explicit(s, d):
@@ -171,8 +193,8 @@ QUERIES = {
     "stream_error_hash": (lambda s, d: _hashes(s, d).select("seq", "by_hash"), "SELECT event_id AS seq, count(*) OVER (PARTITION BY user_id, event_type ORDER BY event_id ROWS BETWEEN UNBOUNDED PRECEDING AND 1 PRECEDING) > 5 AS by_hash FROM events"),
     "stream_tumbling": (lambda s, d: _stream(lambda a: (stream.efficiency(a), "complete"))(s, d).select(F.unix_seconds("start").alias("start_s"), "n_total", "n_success"), "SELECT CAST(epoch(date_trunc('hour', ts)) AS BIGINT) AS start_s, count(*) AS n_total, count(*) FILTER (event_type <> 'error') AS n_success FROM events GROUP BY 1"),
     "stream_sliding": (lambda s, d: _stream(lambda a: (stream.efficiency(a, "1 hour", "15 minutes"), "complete"))(s, d).select(F.unix_seconds("start").alias("start_s"), "n_total", "n_success"), "SELECT CAST(floor(epoch(ts) / 900) AS BIGINT) * 900 - 900 * i AS start_s, count(*) AS n_total, count(*) FILTER (event_type <> 'error') AS n_success FROM events, range(4) t(i) GROUP BY 1"),
-    "stream_sessions": (lambda s, d: _stream(lambda a: (stream.sessions(a), "complete"))(s, d).groupBy("form_id").agg(F.count(F.lit(1)).alias("sessions")), "WITH x AS (SELECT user_id, ts, CASE WHEN ts < lag(ts) OVER (PARTITION BY user_id ORDER BY ts) + INTERVAL 30 MINUTE THEN 0 ELSE 1 END AS new FROM events) SELECT user_id AS form_id, sum(new)::BIGINT AS sessions FROM x GROUP BY 1"),
-    "stream_dedup": (lambda s, d: _stream(lambda a: (stream.dedup(a.unionByName(a)), "append"))(s, d).agg(F.count(F.lit(1)).alias("n"), F.count_distinct("seq").alias("k")), "SELECT count(*) AS n, count(*) AS k FROM events"),
+    "stream_sessions": (lambda s, d: _on_disk(_stream(lambda a: (stream.sessions(a), "append"), close=True))(s, d).groupBy("form_id").agg(F.count(F.lit(1)).alias("sessions")), "WITH x AS (SELECT user_id, ts, CASE WHEN ts < lag(ts) OVER (PARTITION BY user_id ORDER BY ts) + INTERVAL 30 MINUTE THEN 0 ELSE 1 END AS new FROM events) SELECT user_id AS form_id, sum(new)::BIGINT AS sessions FROM x GROUP BY 1"),
+    "stream_dedup": (lambda s, d: _on_disk(_stream(lambda a: (stream.dedup(a.unionByName(a)), "append")))(s, d).agg(F.count(F.lit(1)).alias("n"), F.count_distinct("seq").alias("k")), "SELECT count(*) AS n, count(*) AS k FROM events"),
     "stream_static_join": (lambda s, d: _stream(lambda a: (stream.with_static(a, load(s, d, "customer").select(F.col("c_custkey").alias("form_id"), "c_mktsegment")), "append"))(s, d).groupBy("c_mktsegment").agg(F.count(F.lit(1)).alias("n")), "SELECT c_mktsegment, count(*) AS n FROM events JOIN customer ON user_id = c_custkey GROUP BY 1"),
-    "stream_stream_join": (lambda s, d: _stream(lambda a: (stream.matched(a.select("seq", F.col("received_at").alias("sent_at")), a), "append"))(s, d).agg(F.count(F.lit(1)).alias("n")), "SELECT count(*) AS n FROM events"),
+    "stream_stream_join": (lambda s, d: _on_disk(_stream(lambda a: (stream.matched(a.select("seq", F.col("received_at").alias("sent_at")), a), "append")))(s, d).agg(F.count(F.lit(1)).alias("n")), "SELECT count(*) AS n FROM events"),
 }

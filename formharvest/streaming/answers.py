@@ -31,13 +31,17 @@ class RecurringCore(StatefulProcessor):
 
     def handleInputRows(self, key, rows, timers):
         pdf = pd.concat(list(rows)).sort_values("seq")
-        out = []
-        for seq, core in zip(pdf["seq"], pdf["core_hash"]):
-            n = self.seen.getValue((core,))[0] if self.seen.containsKey((core,)) else 0
-            out.append((key[0], seq, core, n > self.threshold))
-            if n <= self.threshold:
-                self.seen.updateValue((core,), (n + 1,))
-        yield pd.DataFrame(out, columns=["form_id", "seq", "core_hash", "by_hash"])
+        known, seen, flags = self.seen.exists(), {}, []
+        for core in pdf["core_hash"]:
+            if core not in seen:  # the state is asked once for a core, and written once
+                seen[core] = [self.seen.getValue((core,))[0] if known and self.seen.containsKey((core,)) else 0, 0]
+            before, more = seen[core]
+            flags.append(before + more > self.threshold)
+            seen[core][1] = more + 1
+        for core, (before, more) in seen.items():
+            if before <= self.threshold:
+                self.seen.updateValue((core,), (min(before + more, self.threshold + 1),))
+        yield pd.DataFrame({"form_id": key[0], "seq": pdf["seq"], "core_hash": pdf["core_hash"], "by_hash": flags})
 
     def close(self) -> None:
         pass

@@ -1,5 +1,6 @@
 """The workloads' relations on the smallest tables."""
 
+import pytest
 from pyspark.sql import functions as F
 
 from formharvest.crawl import baseline
@@ -55,3 +56,8 @@ def test_html_files_hold_all_pages(spark, sf):
     pages = spark.read.parquet(f"{sf}/pages.parquet")
     want = pages.filter("html <> ''").agg(F.sum(F.length("html") + 1)).first()[0]  # each file ends with a line feed
     assert registry()["src_html_files"][0](spark, sf).first().chars == want
+
+
+@pytest.mark.parametrize("name", ["stream_error_hash", "stream_sessions", "stream_static_join", "stream_dedup", "stream_stream_join"])
+def test_streams_write_rows_to_files(spark, sf, name):
+    assert registry()[name][0](spark, sf).inputFiles()  # a memory sink holds them on the driver and has none
