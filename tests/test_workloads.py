@@ -61,3 +61,14 @@ def test_html_files_hold_all_pages(spark, sf):
 @pytest.mark.parametrize("name", ["stream_error_hash", "stream_sessions", "stream_static_join", "stream_dedup", "stream_stream_join"])
 def test_streams_write_rows_to_files(spark, sf, name):
     assert registry()[name][0](spark, sf).inputFiles()  # a memory sink holds them on the driver and has none
+
+
+@pytest.mark.parametrize("name", ["block_match", "block_match_chars", "builtin_dates", "builtin_months", "builtin_times", "builtin_weekdays", "domain_kinds", "form_filter", "form_stats", "ignore_reasons", "label_candidates", "label_pick"])
+def test_queries_read_a_given_table(spark, sf, name):
+    assert any(f.startswith(("file:" + sf, "file://" + sf)) for f in registry()[name][0](spark, sf).inputFiles())
+
+
+def test_block_match_finds_types_of_parts(spark, sf):
+    got = {r.label_norm: (r.set_id, r.dist) for r in registry()["block_match"][0](spark, sf).collect()}
+    names = spark.read.parquet(f"{sf}/part.parquet").select(F.lower(F.concat_ws(" ", "p_type", "p_name")).alias("x")).distinct().collect()
+    assert set(got) == {r.x for r in names} and got[names[0].x][0] == "p_type"
