@@ -24,7 +24,7 @@ from ..catalog.store import Catalog
 from ..catalog.weights import POLICIES
 from ..config import HarvestConfig
 from ..fixtures import answers as pages_of
-from ..fixtures.templates import ALIASES, GRADED, TEMPLATES, value_counts, views
+from ..fixtures.templates import ALIASES, GRADED, TEMPLATES, summaries, value_counts
 from ..html import forms as html_forms
 from ..match.matcher import best_match
 from ..response import analyze, core, feedback
@@ -100,18 +100,14 @@ def discover(pages: DataFrame, seeds: DataFrame, cfg: HarvestConfig = HarvestCon
     return found.join(held, "url").select("url", "level", "has_form")
 
 
-def answer_url(template, values: list) -> Column:
-    return F.concat(F.lit("/answer/"), template, F.lit("/"), F.md5(F.concat_ws("|", *values)))
+def answer_url(template, key) -> Column:
+    return F.concat(F.lit("/answer/"), template, F.lit("/"), F.md5(key))
 
 
-def _details(hidden: dict[str, DataFrame], columns: dict[str, list[str]]) -> DataFrame:
-    """(url, target): each record of a database behind the answer that lists it."""
-    parts = []
-    for template, cols in columns.items():
-        v = hidden[submit.form_view(template)]
-        record = F.concat(F.lit(f"/record/{submit.form_view(template)}/"), F.md5(F.concat_ws("|", *[F.coalesce(c, F.lit("")) for c in v.columns])))
-        parts.append(v.select(answer_url(F.lit(template), [F.col(c) for c in cols]).alias("url"), record.alias("target")))
-    return reduce(DataFrame.unionByName, parts)
+def _details(hidden: dict[str, DataFrame], columns: dict[str, list[str]], asked: DataFrame) -> DataFrame:
+    """(url, target): the records behind the answers that list them, for answers asked(template, key)."""
+    found = submit.records(hidden, columns).join(asked, ["template", "key"], "left_semi")
+    return found.select(answer_url(F.col("template"), F.col("key")).alias("url"), "target")
 
 
 def read_answers(done: DataFrame, cfg: HarvestConfig) -> DataFrame:
@@ -131,12 +127,16 @@ def run(
     catalog: Catalog | None = None,
     elements: DataFrame | None = None,
     sources: Sequence[ValueSource] = (),
+    hidden: dict[str, DataFrame] | None = None,
 ) -> Harvest:
-    """Epochs over batches of forms; sources are asked for labels without a set and for more of what was learned."""
+    """Epochs over batches of forms; sources are asked for labels without a set and for more of what was learned.
+
+    hidden: the databases' summaries, for workloads of several runs; they are read again in each wave.
+    """
     began = time.time()
     elements = elements if elements is not None else analyse(fixture["forms_html"], cfg)
     catalog = catalog or first_catalog(spark, sf_dir, cfg)
-    dbs, hidden = fixture["form_db"], views(spark, sf_dir)
+    dbs, hidden = stored(fixture["form_db"], "form-db"), hidden or summaries(spark, sf_dir)
     if cfg.sites:
         dbs = dbs.filter(F.col("host").isin(*cfg.sites))
         elements = elements.join(dbs.select("form_id"), "form_id", "left_semi")
@@ -160,17 +160,18 @@ def run(
         for wave in range(cfg.waves):
             values = catalog.values if blamed is None else feedback.decayed(catalog.values, blamed)
             cands = candidates.build(good, matches, values, cfg.exclude_finite_from_score)
+            cands = stored(topk.cap_values(cands, 2 * cfg.max_submissions), "candidates")  # next_untried asks for no more plans
             cap = -(-cfg.max_submissions * (wave + 1) // cfg.waves)
-            plans = topk.next_untried(cands, tried, cfg.scorer, cap, cfg.min_score)
+            plans = stored(topk.next_untried(cands, tried, cfg.scorer, cap, cfg.min_score), "plans")
             done = submit.execute(plans, dbs, hidden, columns).withColumns({"epoch": F.lit(epoch), "wave": F.lit(wave)})
             done = stored(done.withColumn("seq", (F.col("form_no").cast("long") * cfg.waves + wave) * 1_000_000 + F.col("order_no")), "submissions")
             done = stored(read_answers(done, cfg), "answered") if cfg.analyse else done.withColumns({"verdict": F.when(F.col("n_hits") > 0, "results").otherwise("error"), "ok": F.col("n_hits") > 0})
             submissions = done if submissions is None else submissions.unionByName(done)
             tried = submissions.select("form_id", "plan_hash")
             if cfg.nav_depth > 0 and columns:
-                picks = [F.transform("picks", lambda p: p["value"])]
-                asked = done.filter("ok").select(answer_url(F.col("template"), picks).alias("url")).distinct()
-                found = navigate.follow(asked, _details(hidden, columns), visited.select("url") if visited is not None else asked.limit(0), cfg.nav_depth)
+                asked = done.filter("ok").select("template", submit.plan_key(F.transform("picks", lambda p: p["value"])).alias("key")).distinct()
+                pages = asked.select(answer_url(F.col("template"), F.col("key")).alias("url"))
+                found = navigate.follow(pages, _details(hidden, columns, asked), visited.select("url") if visited is not None else pages.limit(0), cfg.nav_depth)
                 found = stored(found.withColumn("epoch", F.lit(epoch)), "details")
                 visited = found if visited is None else visited.unionByName(found)
             if cfg.feedback and wave + 1 < cfg.waves:

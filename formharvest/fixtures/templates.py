@@ -5,7 +5,7 @@ from __future__ import annotations
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from ..session import load
+from ..session import beside, load, stored
 from ..text.normalize import normalize_col
 
 # Template -> (view, ((column, label, kind), ...)); text boxes have infinite domains.
@@ -35,8 +35,8 @@ def norm(c):
     return normalize_col(c.cast("string"), NORM)
 
 
-def views(spark: SparkSession, sf_dir: str) -> dict[str, DataFrame]:
-    """Hidden databases, one row a record, all searchable columns as normal text."""
+def raw_views(spark: SparkSession, sf_dir: str) -> dict[str, DataFrame]:
+    """Hidden databases, one row a record, with all searchable columns as the tables hold them."""
     t = lambda n: load(spark, sf_dir, n)
     nation = t("nation").join(t("region"), F.col("n_regionkey") == F.col("r_regionkey"))
     cust = t("customer").join(nation, F.col("c_nationkey") == F.col("n_nationkey"))
@@ -55,18 +55,39 @@ def views(spark: SparkSession, sf_dir: str) -> dict[str, DataFrame]:
         "benchmark": t("benchmark").withColumn("item", F.col("text")),
         "wide": line.withColumn("l_year", F.year("l_shipdate")).join(ordr, F.col("l_orderkey") == F.col("o_orderkey")),
     }
-    cols: dict[str, list[str]] = {}
-    for view, elements in TEMPLATES.values():
-        cols.setdefault(view, [])
-        cols[view] += [c for c, _, _ in elements if c not in cols[view]]
-    return {v: df.select(*[norm(F.col(c)).alias(c) for c in cols[v]]) for v, df in out.items()}
+    return {v: df.select(*view_columns(v)) for v, df in out.items()}
+
+
+def view_columns(view: str) -> list[str]:
+    return list(dict.fromkeys(c for v, elements in TEMPLATES.values() if v == view for c, _, _ in elements))
+
+
+def views(spark: SparkSession, sf_dir: str) -> dict[str, DataFrame]:
+    """Hidden databases, one row a record, all searchable columns as normal text."""
+    return {v: df.select(*[norm(F.col(c)).alias(c) for c in df.columns]) for v, df in raw_views(spark, sf_dir).items()}
+
+
+def summaries(spark: SparkSession, sf_dir: str) -> dict[str, DataFrame]:
+    """The same, written once for all that a workload asks of them: equal records are one row, `n` tells how many they are.
+
+    Records are counted before their text is normalised, so rows may repeat where unlike texts have one normal form.
+    """
+    raw = raw_views(spark, sf_dir)
+
+    def write(v: str) -> DataFrame:
+        counted = raw[v].groupBy(*raw[v].columns).agg(F.count(F.lit(1)).alias("n"))
+        return stored(counted.select(*[norm(F.col(c)).alias(c) for c in raw[v].columns], "n"), f"view-{v}")
+
+    names = sorted(raw, key=lambda v: v != "wide")  # the longest one first
+    return dict(zip(names, beside(write, names)))
 
 
 def value_counts(spark: SparkSession, sf_dir: str) -> DataFrame:
-    """(set_id, value_norm, n) of the graded columns."""
+    """(set_id, value_norm, n) of the graded columns; rows are counted before their value is normalised."""
     out = None
     for col, (name, _) in GRADED.items():
-        c = load(spark, sf_dir, name).filter(F.col(col).isNotNull()).groupBy(norm(F.col(col)).alias("value_norm")).agg(F.count(F.lit(1)).alias("n"))
+        c = load(spark, sf_dir, name).filter(F.col(col).isNotNull()).groupBy(col).agg(F.count(F.lit(1)).alias("k"))
+        c = c.groupBy(norm(F.col(col)).alias("value_norm")).agg(F.sum("k").alias("n"))
         c = c.select(F.lit(col).alias("set_id"), "value_norm", "n")
         out = c if out is None else out.unionByName(c)
     return out

@@ -3,7 +3,9 @@
 import pytest
 from pyspark.sql import functions as F
 
-from formharvest.crawl import baseline
+from formharvest.config import HarvestConfig
+from formharvest.crawl import baseline, submit
+from formharvest.fixtures import templates
 from formharvest.queries import registry
 from formharvest.workloads import suite
 
@@ -72,3 +74,34 @@ def test_block_match_finds_types_of_parts(spark, sf):
     got = {r.label_norm: (r.set_id, r.dist) for r in registry()["block_match"][0](spark, sf).collect()}
     names = spark.read.parquet(f"{sf}/part.parquet").select(F.lower(F.concat_ws(" ", "p_type", "p_name")).alias("x")).distinct().collect()
     assert set(got) == {r.x for r in names} and got[names[0].x][0] == "p_type"
+
+
+def test_plans_meet_counted_records(spark):
+    view = spark.createDataFrame([("a", "b c", "d", 2), ("a", "b c", "d", 3), ("a", None, "d", 7), ("a b", "c", "d", 1)], "p_brand string, p_type string, p_name string, n long")
+    plans = [("1:0", 1, ["a", "b c", "d"]), ("1:0", 2, ["a", "", "d"]), ("1:0", 3, ["a", None, "d"]), ("1:0", 4, ["a|b c", "d", None]), ("2:0", 1, ["d", "c", "a b"])]
+    picks = "picks array<struct<idx:int,value:string,weight:double,pos:int>>"
+    df = spark.createDataFrame([(f, o, [(k, v, 1.0, 1) for k, v in enumerate(vs)]) for f, o, vs in plans], f"form_id string, order_no int, {picks}")
+    dbs = spark.createDataFrame([("1:0", "part", "part", 1), ("2:0", "part_text", "part", 2)], "form_id string, template string, view_name string, form_no int")
+    columns = {t: [c for c, _, _ in templates.TEMPLATES[t][1]] for t in ("part", "part_text")}
+    got = {(r.form_id, r.order_no): r.n_hits for r in submit.execute(df, dbs, {"part": view}, columns).collect()}
+    assert got == {("1:0", 1): 5, ("1:0", 2): 0, ("1:0", 3): 0, ("1:0", 4): 0, ("2:0", 1): 1}
+
+
+def test_summaries_hold_every_record(spark, sf):
+    got, want = templates.summaries(spark, sf), templates.views(spark, sf)
+    for v in ("part", "docs", "wide"):
+        total = lambda df, n: {tuple(r)[:-1]: r.n for r in df.groupBy(*want[v].columns).agg(n.alias("n")).collect()}
+        assert total(got[v], F.sum("n")) == total(want[v], F.count(F.lit(1)))
+
+
+ONE_READ = {
+    "w4": lambda spark, sf: suite.w4(spark, sf, HarvestConfig(max_epochs=1), "mini"),
+}
+
+
+@pytest.mark.parametrize("name", ONE_READ)
+def test_databases_are_read_once(spark, sf, monkeypatch, name):
+    asked, load = [], templates.load
+    monkeypatch.setattr(templates, "load", lambda s, d, n: (asked.append(n), load(s, d, n))[1])
+    ONE_READ[name](spark, sf)
+    assert asked.count("lineitem") == 1
