@@ -97,6 +97,7 @@ def test_summaries_hold_every_record(spark, sf):
 ONE_READ = {
     "w4": lambda spark, sf: suite.w4(spark, sf, HarvestConfig(max_epochs=1), "mini"),
     "w2": lambda spark, sf: suite.compare_scorers(spark, sf),
+    "w5": lambda spark, sf: suite.w5(spark, sf, HarvestConfig(max_epochs=1), "mini"),
     "run_invariants": suite.run_invariants,
 }
 
