@@ -79,8 +79,8 @@ def _form_fold(pdf: pd.DataFrame, scorer: str, most: int, key: str) -> pd.DataFr
         values = list(zip(rows["pos"].tolist(), rows["weight"].tolist(), rows.index.tolist()))
         counts = bool(rows["scored"].iloc[0]) if "scored" in rows else True
         grown = []
-        for (stats, at), chosen in prefixes:
-            for pos, w, row in values:
+        for i, ((stats, at), chosen) in enumerate(prefixes, 1):
+            for pos, w, row in values[: most // i]:  # prefixes and values are in order, so i times j - 1 others come before
                 if not counts:  # the element takes part in the plan, its grade not in the score
                     s = -stats[0] if stats else 1.0
                 elif n_scored == 0:

@@ -12,6 +12,7 @@ from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
 from ..fixtures.templates import TEMPLATES, view_columns
+from ..session import stored
 
 
 def plan_key(*values: Column) -> Column:
@@ -33,7 +34,7 @@ def records(views: dict[str, DataFrame], columns: dict[str, list[str]]) -> DataF
 
 
 def execute(plans: DataFrame, form_db: DataFrame, views: dict[str, DataFrame], columns: dict[str, list[str]]) -> DataFrame:
-    """plans(form_id, order_no, score, picks, ...) with n_hits, where plans are cheap to read again.
+    """plans(form_id, order_no, score, picks, ...) with n_hits.
 
     form_db: form_id -> template, view_name; columns: template -> column of each element in order; views: records, or
     equal records as one row with their number `n`.
@@ -42,7 +43,7 @@ def execute(plans: DataFrame, form_db: DataFrame, views: dict[str, DataFrame], c
     sizes = F.create_map(*[F.lit(x) for t, cols in columns.items() for x in (t, len(cols))])
     p = plans.join(of, "form_id").withColumn("__v", F.slice(F.transform("picks", lambda q: q["value"]), F.lit(1), sizes[F.col("template")]))
     whole = (F.size("__v") == sizes[F.col("template")]) & ~F.exists("__v", lambda v: v.isNull())
-    p = p.withColumn("__key", F.when(whole, plan_key(F.col("__v"))))
+    p = stored(p.withColumn("__key", F.when(whole, plan_key(F.col("__v")))).drop("__v"), "asked")  # Spark knows its size
     hits = records(views, columns).withColumnRenamed("key", "__key").join(p.select("template", "__key").distinct(), ["template", "__key"])
     hits = hits.groupBy("template", "__key").agg(F.sum("n").alias("n_hits"))
     return p.join(hits, ["template", "__key"], "left").select(*plans.columns, "template", "view_name", "form_no", F.coalesce("n_hits", F.lit(0)).alias("n_hits"))

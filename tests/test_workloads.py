@@ -1,5 +1,7 @@
 """The workloads' relations on the smallest tables."""
 
+from dataclasses import replace
+
 import pytest
 from pyspark.sql import functions as F
 
@@ -108,3 +110,16 @@ def test_databases_are_read_once(spark, sf, monkeypatch, name):
     monkeypatch.setattr(templates, "load", lambda s, d, n: (asked.append(n), load(s, d, n))[1])
     ONE_READ[name](spark, sf)
     assert asked.count("lineitem") == 1
+
+
+def test_a_shared_first_epoch_changes_nothing(spark, sf, monkeypatch):
+    asked, execute = [], submit.execute
+    monkeypatch.setattr(submit, "execute", lambda *a: (asked.append(a), execute(*a))[1])
+    cfg = HarvestConfig(max_epochs=2, match_threshold=0.45)
+    got = {r.form_no: r.success_off for r in suite.w4(spark, sf, cfg, "mini").collect()}
+    assert len(asked) == 4  # the first epoch once, the second with learning twice, all forms without
+    hidden = templates.summaries(spark, sf)
+    fx = suite.synthesize(spark, sf, "mini", cfg.seed, listed=10, found=hidden)
+    few = suite.loop.first_catalog(spark, sf, cfg, ["p_name", "n_name"], noise=False)
+    apart = suite.loop.run(spark, sf, fx, replace(cfg, learn=False, analyse=False, nav_depth=0), few, hidden=hidden)
+    assert got == {r.form_no: r.cumulative for r in suite.report.success_by_forms(apart.submissions, fx["form_db"]).collect()}
