@@ -123,3 +123,10 @@ def test_a_shared_first_epoch_changes_nothing(spark, sf, monkeypatch):
     few = suite.loop.first_catalog(spark, sf, cfg, ["p_name", "n_name"], noise=False)
     apart = suite.loop.run(spark, sf, fx, replace(cfg, learn=False, analyse=False, nav_depth=0), few, hidden=hidden)
     assert got == {r.form_no: r.cumulative for r in suite.report.success_by_forms(apart.submissions, fx["form_db"]).collect()}
+
+
+def test_scorers_ask_the_databases_together(spark, sf, monkeypatch):
+    asked, execute = [], submit.execute
+    monkeypatch.setattr(submit, "execute", lambda *a: (asked.append(a), execute(*a))[1])
+    got = suite.compare_scorers(spark, sf).groupBy("scorer").count().collect()
+    assert len(asked) == 1 and {r["scorer"] for r in got} == {"min", "mean", "noisy_or"}
