@@ -130,3 +130,26 @@ def test_scorers_ask_the_databases_together(spark, sf, monkeypatch):
     monkeypatch.setattr(submit, "execute", lambda *a: (asked.append(a), execute(*a))[1])
     got = suite.compare_scorers(spark, sf).groupBy("scorer").count().collect()
     assert len(asked) == 1 and {r["scorer"] for r in got} == {"min", "mean", "noisy_or"}
+
+
+def test_codes_stand_for_nulls_and_repeated_keys(spark, sf, tmp_path, monkeypatch):
+    def table(name, change):
+        t = spark.read.parquet(f"{sf}/{name}.parquet")
+        (change(t) if change else t).write.parquet(f"{tmp_path}/{name}.parquet")
+
+    some = lambda c, key: F.when(F.col(key) % 3 != 0, F.col(c)).alias(c)
+    changes = {
+        "part": lambda t: t.withColumns({"p_brand": some("p_brand", "p_partkey"), "p_type": some("p_type", "p_partkey")}).unionByName(t.filter("p_partkey < 9").withColumn("p_brand", F.lit("Brand X"))),
+        "orders": lambda t: t.withColumn("o_orderstatus", some("o_orderstatus", "o_orderkey")).unionByName(t.filter("o_orderkey < 9")),
+        "customer": lambda t: t.withColumns({"c_mktsegment": some("c_mktsegment", "c_custkey"), "c_nationkey": F.when(F.col("c_custkey") % 5 != 0, F.col("c_nationkey"))}),
+        "lineitem": lambda t: t.withColumns({"l_returnflag": some("l_returnflag", "l_orderkey"), "l_shipdate": some("l_shipdate", "l_orderkey")}),
+    }
+    for name in ("region", "nation", "supplier", "events", "documents", "labels", "conversations", "benchmark", *changes):
+        table(name, changes.get(name))
+    reads, stored = [], templates.stored
+    monkeypatch.setattr(templates, "stored", lambda df, tag="step": (reads.append(any("lineitem" in f for f in df.inputFiles())), stored(df, tag))[1])
+    got, want = templates.summaries(spark, str(tmp_path)), templates.views(spark, str(tmp_path))
+    assert sum(reads) == 1  # lines meet parts once for both databases that hold them
+    for v in ("part", "orders", "customer", "ship", "wide"):
+        total = lambda df, n: {tuple(r)[:-1]: r.n for r in df.groupBy(*want[v].columns).agg(n.alias("n")).collect()}
+        assert total(got[v], F.sum("n")) == total(want[v], F.count(F.lit(1)))
