@@ -6,7 +6,7 @@ import random
 import pytest
 
 from formharvest.assign.topk import _form_fold
-from formharvest.match.blockedit import word_block
+from formharvest.match.blockedit import WORD, char_block, char_blocks, unit_cover, word_block
 
 import pandas as pd
 
@@ -66,3 +66,13 @@ def test_word_block_against_all_pairings():
                 c = sum(edits(x[i], y[p]) / max(len(x[i]), len(y[p])) if p >= 0 else 1 for i, p in enumerate(picks)) + len(y) - len(used) + 0.25 * (len(used) - _rising(used))
                 best = min(best, c)
         assert word_block(" ".join(x), " ".join(y), norm="raw") == pytest.approx(best)
+
+
+def test_char_blocks_of_all_pairs_equal_those_of_one():
+    rng = random.Random(11)
+    for most, letters in ((4, "ab"), (12, "abc "), (30, "abcdefgh "), (WORD + 9, "abcé")):
+        xs, ys = (["", "a" * WORD, "a" * (WORD + 1), *("".join(rng.choices(letters, k=rng.randint(0, most))) for _ in range(9))] for _ in "ab")
+        got = char_blocks([*xs, "xyz"], ys)
+        for x, row in zip([*xs, "xyz"], got):
+            assert list(row) == [char_block(x, y) for y in ys] == [max(unit_cover(x, y), unit_cover(y, x)) for y in ys]
+    assert char_blocks([], ["a"]).shape == (0, 1) and char_blocks(["a"], []).shape == (1, 0)

@@ -8,6 +8,7 @@ from pyspark.sql import functions as F
 from formharvest.config import HarvestConfig
 from formharvest.crawl import baseline, submit
 from formharvest.fixtures import templates
+from formharvest.match import matcher
 from formharvest.queries import registry
 from formharvest.workloads import suite
 
@@ -78,6 +79,27 @@ def test_block_match_finds_types_of_parts(spark, sf):
     assert set(got) == {r.x for r in names} and got[names[0].x][0] == "p_type"
 
 
+@pytest.mark.parametrize("model", ["char_block", "word_block", "lev_norm"])
+def test_a_large_catalog_is_compared_as_a_whole(spark, model):
+    labels = spark.createDataFrame([("pambncq",), ("1234",)], "label_norm string")  # shares no gram with the label meant
+    meant = spark.createDataFrame([("uavbwcz", "meant"), (None, "none")], "label_norm string, set_id string")
+    large = spark.range(1, 10_002).select(F.col("id").cast("string").alias("label_norm"), F.lit("number").alias("set_id")).unionByName(meant)
+    pairs = matcher.distances(labels, large, model)
+    assert pairs.filter("label_norm = 'pambncq' and dist is not null").count() == 10_002
+    sigma = 1.0 if model == "word_block" else 0.75
+    few, got = ({(r.label_norm, r.set_id): r.dist for r in matcher.best_match(labels, c, sigma, model).collect()} for c in (large.filter("label_norm in ('1234', 'uavbwcz')"), large))
+    assert got == few and got["pambncq", "meant"] == pytest.approx(4 / 7) and got["1234", "number"] == 0
+
+
+def test_ties_of_a_large_catalog_go_to_the_smaller_label_and_set(spark):
+    labels = spark.createDataFrame([("abcd",)], "label_norm string")
+    cat = [(f"abc{c}", s) for c in "zyxw" for s in ("t", "s")] * 600 + [(f"{k:09d}", "u") for k in range(5_000)]
+    got = matcher.best_match(labels, spark.createDataFrame(cat, "label_norm string, set_id string"), 0.75, "char_block").first()
+    assert (got.set_id, got.dist) == ("s", 0.25)
+    two = matcher.best_match(labels, spark.createDataFrame(cat, "label_norm string, set_id string"), 0.75, "char_block", k=2).collect()
+    assert sorted((r.set_id, r.dist) for r in two) == [("s", 0.25), ("t", 0.25)]
+
+
 def test_plans_meet_counted_records(spark):
     view = spark.createDataFrame([("a", "b c", "d", 2), ("a", "b c", "d", 3), ("a", None, "d", 7), ("a b", "c", "d", 1)], "p_brand string, p_type string, p_name string, n long")
     plans = [("1:0", 1, ["a", "b c", "d"]), ("1:0", 2, ["a", "", "d"]), ("1:0", 3, ["a", None, "d"]), ("1:0", 4, ["a|b c", "d", None]), ("2:0", 1, ["d", "c", "a b"])]
